@@ -8,8 +8,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, packing, simhash
-from .common import table
+from . import decontaminate, packing, secrets, simhash
+from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
 TOKENIZERS = os.environ.get("PUBLIC_TOKENIZERS", "/opt/tokenizers")
@@ -46,3 +46,17 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(table(spark, sf_dir, "documents"), f"{TOKENIZERS}/word_bpe_49k.json")
+
+
+@query
+def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    history = secrets.versions(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    found = secrets.findings(history, cut(secrets.scan(history)))
+    base = F.filter("spans", lambda x: x.place < len(secrets.BASE))
+    many = [F.size(F.filter("spans", lambda x, k=k: x.place == k)).cast("long").alias(f"n_{r.kind}") for k, r in enumerate(secrets.BASE)]
+    return found.select(
+        F.col("path").alias("doc_id"),
+        *many,
+        F.sha2(secrets.joined(base), 256).alias("base_sha256"),
+        secrets.joined(F.col("spans")).alias("spans"),
+    )
