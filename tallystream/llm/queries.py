@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, packing, secrets, simhash
+from . import decontaminate, packing, resharding, secrets, simhash
 from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
@@ -60,3 +60,23 @@ def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.sha2(secrets.joined(base), 256).alias("base_sha256"),
         secrets.joined(F.col("spans")).alias("spans"),
     )
+
+
+#: The layout that op4 starts from: 32 shards by the hash of the id, as before eight are added.
+OLD_SHARDS, SHARDS = 32, 40
+
+
+@query
+def op4_resharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    rows = cut(resharding.sized(docs, F.pmod(F.xxhash64("doc_id"), F.lit(OLD_SHARDS))))
+    placed = resharding.reshard(rows, SHARDS)
+    return placed.select(
+        "doc_id",
+        "size",
+        "text_crc32",
+        F.lit("bytes").alias("law"),
+        "shard",
+        "slot",
+        F.lit(None).cast("int").alias("grown_shard"),
+    )
