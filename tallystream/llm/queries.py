@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, packing, resharding, secrets, simhash
+from . import decontaminate, packing, resharding, secrets, simhash, token_counts
 from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
@@ -80,3 +80,9 @@ def op4_resharding(spark: SparkSession, sf_dir: str) -> DataFrame:
         "slot",
         F.lit(None).cast("int").alias("grown_shard"),
     )
+
+
+@query
+def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = token_counts.token_counts(table(spark, sf_dir, "documents"), f"{TOKENIZERS}/byte_bpe_50k.json")
+    return found.withColumn("n_tokens", F.col("n_tokens").cast("long"))
