@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import re
+import sys
 import tempfile
+import types
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,6 +33,11 @@ def spread(df: DataFrame, least: int = 0) -> DataFrame:
     return df.repartition(max(n, least))
 
 
+def worker_store() -> dict:
+    """What a Python worker keeps from one task to the next, such as models; it may start anew."""
+    return sys.modules.setdefault("_worker_store", types.ModuleType("_worker_store")).__dict__
+
+
 def octets(text: Column) -> Column:
     """UTF-8 bytes of a text, none for null."""
     return F.coalesce(F.octet_length(text), F.lit(0)).cast("long")

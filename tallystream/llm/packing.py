@@ -11,7 +11,9 @@ null ids are packed row by row. An empty table gives no sequence.
 
 from __future__ import annotations
 
+import re
 import struct
+import unicodedata
 import zlib
 from collections.abc import Iterator
 
@@ -21,42 +23,83 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut
+from .common import cut, worker_store
 
 CAPACITY = 2048
 SEPARATOR = 0
 #: Pieces that one task packs at a time.
 GROUP = 200_000
 #: Words of which a worker remembers the ids.
-REMEMBERED = 400_000
+REMEMBERED = 700_000
+
+
+#: Letters of which a word goes to the tokenizer's model as it is: they are no others' parts, and
+#: their lower case is one letter.
+_LETTERS = [c for c in map(chr, range(0x41, 0x250)) if c.isalpha() and len(c.lower()) == 1 and ord(c.lower()) < 0x250 and unicodedata.normalize("NFC", c) == c]
+_STOPS = ".,;:|!?"
+
+
+def _byte_signs() -> dict[int, str]:
+    """The character by which byte-level vocabularies write each byte."""
+    own = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    rest = [b for b in range(256) if b not in set(own)]
+    return {b: chr(b) for b in own} | {b: chr(256 + k) for k, b in enumerate(rest)}
 
 
 class WordIds:
     """Ids of texts by a tokenizer that never joins characters across ASCII white space.
 
     Such a tokenizer gives for a text what it gives for the text's words, one after another, so the
-    ids of words met before are looked up.
+    ids of words met before are looked up. A worker keeps the first words that it met, for all its
+    tasks. A word of plain letters, with or without stops after it, is cut at the stops only, and its
+    letters go to the tokenizer's model in the vocabulary's spelling; other words go the whole way.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.encode = Tokenizer.from_file(path).encode_batch_fast
-        self.known: dict[bytes, bytes] = {}
+        store = worker_store()
+        if ("words", path) not in store:
+            store["words", path] = (Tokenizer.from_file(path), {})
+        self.tokenizer, self.known = store["words", path]
+        signs = _byte_signs()
+        self.spell = {ord(c): "".join(signs[b] for b in c.lower().encode()) for c in _LETTERS}
+        self.plain = re.compile(f"([{''.join(_LETTERS)}]+)([{_STOPS}]*)").fullmatch
+
+    def _learn(self, new: list[bytes]) -> dict[bytes, bytes]:
+        out, whole = {}, []
+        model, plain, spell, pack, stops = self.tokenizer.model.tokenize, self.plain, self.spell, struct.pack, {"": b""}
+        for w in new:
+            m = plain(text := w.decode("utf-8", "replace"))
+            if m is None:
+                whole.append((w, text))
+                continue
+            letters, stop = m.groups()
+            if stop not in stops:
+                stops[stop] = self._whole([stop])[0]
+            ids = [t.id for t in model(letters.translate(spell))]
+            out[w] = pack(f"<{len(ids)}I", *ids) + stops[stop]
+        out.update(zip((w for w, _ in whole), self._whole([t for _, t in whole]), strict=True))
+        return out
+
+    def _whole(self, texts: list[str]) -> list[bytes]:
+        got = []
+        for at in range(0, len(texts), 4096):
+            for e in self.tokenizer.encode_batch_fast(texts[at : at + 4096], add_special_tokens=False):
+                got.append(struct.pack(f"<{len(e.ids)}I", *e.ids))
+        return got
 
     def of(self, texts: list[list[bytes]]) -> Iterator[bytes]:
         """Little-endian 32-bit ids of each list of words."""
         known = self.known
         new = list(set().union(*texts) - known.keys()) if texts else []
-        if len(known) + len(new) > REMEMBERED:
-            known = self.known = {w: known[w] for w in set().union(*texts) & known.keys()}
-        for at in range(0, len(new), 4096):
-            some = new[at : at + 4096]
-            for w, e in zip(some, self.encode([w.decode("utf-8", "replace") for w in some], add_special_tokens=False), strict=True):
-                known[w] = struct.pack(f"<{len(e.ids)}I", *e.ids)
-        look = known.__getitem__
+        learned = self._learn(new)
+        if len(known) + len(new) <= REMEMBERED:
+            known.update(learned)
+            learned = {}
+        first, second = known.get, learned.get
         for t in texts:
-            yield b"".join(map(look, t))
+            yield b"".join([first(w) or second(w, b"") for w in t])
 
 
 def _pieces(path: str, capacity: int):

@@ -40,6 +40,8 @@ def test_ids_of_words_are_ids_of_text():
     rng = random.Random(1)
     bits = ["Word", "word's", "don't", "é", "İx", "é", "́", "12a", "a b", "\x1c", "…!", "<|endoftext|>", "x<|startoftext|>y", " ", "\n", "\t", "\x85", "　", "\x0b", "😀", "#$%", "ΑΣ", "ﬁ", "\x00"]
     texts = ["".join(rng.choice(bits) for _ in range(rng.randrange(60))) for _ in range(300)] + ["", " "]
+    plain = "".join(packing._LETTERS)
+    texts += [" ".join("".join(rng.choice(plain) for _ in range(rng.randint(1, 9))) + rng.choice(["", ".", "!!", "'s", ",;"]) for _ in range(200)) for _ in range(20)]
     ids = packing.WordIds(PATH)
     for text, got in zip(texts, ids.of([x.encode().split() for x in texts]), strict=True):
         assert np.frombuffer(got, "<u4").tolist() == t.encode(text, add_special_tokens=False).ids, repr(text)
