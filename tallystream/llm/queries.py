@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, packing, quality, resharding, secrets, simhash, token_counts
+from . import decontaminate, packing, pseudonyms, quality, resharding, secrets, simhash, token_counts
 from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
@@ -92,3 +92,13 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source")
     return quality.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_words_left")
+
+
+#: The key that a production run gets from its secret store.
+PSEUDONYM_KEY = "pseudonyms of the test tables"
+
+
+@query
+def op8_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pseudonyms.pseudonymise(docs, PSEUDONYM_KEY, count="n_replaced")
