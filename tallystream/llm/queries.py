@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, packing, pseudonyms, quality, resharding, secrets, simhash, token_counts
+from . import decontaminate, licenses, packing, pseudonyms, quality, resharding, secrets, simhash, token_counts
 from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
@@ -102,3 +102,8 @@ PSEUDONYM_KEY = "pseudonyms of the test tables"
 def op8_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return pseudonyms.pseudonymise(docs, PSEUDONYM_KEY, count="n_replaced")
+
+
+@query
+def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents"))
