@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, licenses, packing, pseudonyms, quality, resharding, secrets, simhash, token_counts
+from . import decontaminate, licenses, packing, pseudonyms, quality, repeats, resharding, secrets, simhash, token_counts
 from .common import cut, table
 
 #: Vocabulary files of public tokenizers; they stay outside the repository.
@@ -107,3 +107,16 @@ def op8_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"))
+
+
+@query
+def op2_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    gone = F.aggregate("removed", F.lit(0).cast("long"), lambda s, r: s + r.end - r.start)
+    return repeats.deduplicated(docs).select(
+        "doc_id",
+        (F.octet_length("kept") + gone).alias("n_bytes"),
+        gone.alias("n_removed"),
+        F.size("removed").cast("long").alias("n_spans"),
+        F.sha2("kept", 256).alias("kept_sha256"),
+    )
