@@ -19,8 +19,9 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import cut
+from .common import cut, escaped, free_name
 from .components import connected_components
 
 RADIUS = 3
@@ -55,14 +56,14 @@ def simhash(text: bytes | None, words: int = WORDS, seed: int = 42) -> int:
 
 def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        fp = np.array([simhash(t.as_py()) for t in b.column(1)], np.uint64).view(np.int64)
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp, pa.int64())], ["doc_id", "fp"])
+        fp = np.array([simhash(t.as_py()) for t in b.column(2)], np.uint64).view(np.int64)
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp, pa.int64())], ["doc_id", "th", "fp"])
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """(doc_id, fp long) of every row."""
-    cols = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"))
-    return cols.mapInArrow(_prints, "doc_id long, fp long")
+    """(doc_id, th, fp) of every row; th is a hash of the text that tells rows of one id apart."""
+    cols = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("th"), F.col("text").cast("binary"))
+    return cols.mapInArrow(_prints, "doc_id long, th long, fp long")
 
 
 def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -186,7 +187,7 @@ def links(prints: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFram
 
 
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
-    """(doc_id, fp, component_id) of every row of ``docs(doc_id, text)``."""
+    """(doc_id, th, fp, component_id) of every row of ``docs(doc_id, text)``."""
     prints = cut(fingerprints(docs))
     nodes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("first")))
     roots = connected_components(links(nodes.select("fp"), radius, tile))
@@ -194,4 +195,21 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) ->
     low = linked.groupBy("root").agg(F.min("first").alias("low"))
     of = linked.join(low, "root").select(F.col("node").alias("fp"), "low")
     ids = nodes.join(of, "fp", "left").select("fp", F.coalesce("low", "first").alias("component_id"))
-    return prints.join(ids, "fp").select("doc_id", "fp", "component_id")
+    return prints.join(ids, "fp").select("doc_id", "th", "fp", "component_id")
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """``docs`` with one row of each group of near-duplicates: the one of the smallest id, null ids
+    last and a null group for themselves; of equal ids the smallest text hash, of equal rows any."""
+    did, th = free_name(docs, "s_did"), free_name(docs, "s_th")
+    last = F.lit((1 << 63) - 1)
+    rows = near_duplicates(docs.select("doc_id", "text"))
+    first = F.min(F.struct(F.coalesce("doc_id", last).alias("did"), F.col("th").alias("th")))
+    named = rows.where(F.col("component_id").isNotNull()).groupBy("component_id").agg(first.alias("k"))
+    null = rows.where(F.col("component_id").isNull()).groupBy("fp").agg(first.alias("k"))
+    keep = named.select("k.*").unionByName(null.select("k.*")).select(F.col("did").alias(did), F.col("th").alias(th))
+    keyed = docs.select("*", F.coalesce(F.col("doc_id").cast("long"), last).alias(did), F.xxhash64("text").alias(th))
+    met = keyed.join(keep, [did, th], "left_semi")
+    rank = free_name(docs, "s_rank")
+    met = met.withColumn(rank, F.row_number().over(Window.partitionBy(did, th).orderBy(F.lit(0))))
+    return met.where(F.col(rank) == 1).select(*[F.col(escaped(c)) for c in docs.columns])

@@ -76,3 +76,13 @@ def test_components_of_a_long_chain(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(n)] + [(500, 500), (None, 3)], "u long, v long")
     got = connected_components(edges).collect()
     assert len(got) == n + 1 and {r.root for r in got} == {0}
+
+
+def test_one_row_of_each_group_stays(spark):
+    base = "some words that make a text long enough to be near itself when one word is changed at the end of it"
+    rows = [(5, base), (3, base), (3, base), (None, base), (None, "alone " * 3), (None, "alone " * 3), (9, None), (8, ""), (6, "quite other words here")]
+    df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, S_did string")
+    out = simhash.one_of_each(df)
+    assert out.columns == df.columns
+    assert sorted([(r.doc_id, r.text) for r in out.collect()], key=str) == sorted([(3, base), (None, "alone " * 3), (8, ""), (6, "quite other words here")], key=str)
+    assert simhash.one_of_each(df.limit(0)).count() == 0

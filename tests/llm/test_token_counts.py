@@ -37,6 +37,9 @@ def test_attribution_matches_brute_force(rule):
         sections = list(zip(edges[::2], edges[1::2]))
         got = c.attribute(np.array(tokens).reshape(-1, 2), np.array(sections, np.int64).reshape(-1, 2), rule)
         assert np.allclose(got, brute(tokens, sections, rule)), (tokens, sections)
+        tokens = sorted(tokens + rng.choices(tokens, k=3))  # several tokens of one character
+        got = c.located(len(tokens), tokens.__getitem__, np.array(sections, np.int64).reshape(-1, 2), rule)
+        assert np.allclose(got, brute(tokens, sections, rule)), (tokens, sections)
 
 
 def test_lines_cover_the_text():
