@@ -37,9 +37,19 @@ def test_attribution_matches_brute_force(rule):
         sections = list(zip(edges[::2], edges[1::2]))
         got = c.attribute(np.array(tokens).reshape(-1, 2), np.array(sections, np.int64).reshape(-1, 2), rule)
         assert np.allclose(got, brute(tokens, sections, rule)), (tokens, sections)
-        tokens = sorted(tokens + rng.choices(tokens, k=3))  # several tokens of one character
-        got = c.located(len(tokens), tokens.__getitem__, np.array(sections, np.int64).reshape(-1, 2), rule)
-        assert np.allclose(got, brute(tokens, sections, rule)), (tokens, sections)
+
+
+def test_spans_of_words_are_spans_of_text():
+    t = Tokenizer.from_file(PATH)
+    t.encode_special_tokens = True
+    rng = random.Random(7)
+    bits = ["word", "Don't", "é", "été", "😀", "12ab", "!!", "<|endoftext|>", "\u0301", "x.y", "ß", "\x1c", "\u00a0", "ＡＢ", "'s", "ab"]
+    texts = ["", " ", "\n", "a", "a\nb c", " a", "a ", "a  b", "a\n\nb", "a\tb", "z" * 25000]
+    for _ in range(400):
+        sep = [" ", " ", " ", "\n"] if rng.random() < 0.7 else [" ", "\n", "\t", "  ", "\x85", "\u3000", "\r\n", " \n"]
+        texts.append("".join(rng.choice(bits) + rng.choice(sep) for _ in range(rng.randrange(20))) + rng.choice(bits))
+    for text, got in zip(texts, c.TokenSpans(PATH).of(texts), strict=True):
+        assert [tuple(x) for x in got.tolist()] == t.encode(text, add_special_tokens=False).offsets, repr(text)
 
 
 def test_lines_cover_the_text():
