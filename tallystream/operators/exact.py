@@ -36,10 +36,10 @@ def levels(baskets: DataFrame, keep: Callable[[int, DataFrame], DataFrame], max_
     out: list[DataFrame] = []
     for k in range(1, max_len + 1):
         if k > 1:
-            left = occ.select(*key, "prefix", F.col("items").alias("left"), F.col("last").alias("a"))
-            right = occ.select(*key, "prefix", F.col("last").alias("b"))
-            pairs = left.join(right, [*key, "prefix"]).where(F.col("a") < F.col("b"))
-            occ = pairs.select(*key, F.concat("left", F.array("b")).alias("items"), F.col("left").alias("prefix"), F.col("b").alias("last"))
+            left = occ.select(*key, "prefix", F.col("items").alias("left"), F.col("last").alias("_a"))
+            right = occ.select(*key, "prefix", F.col("last").alias("_b"))
+            pairs = left.join(right, [*key, "prefix"]).where(F.col("_a") < F.col("_b"))
+            occ = pairs.select(*key, F.concat("left", F.array("_b")).alias("items"), F.col("left").alias("prefix"), F.col("_b").alias("last"))
         counts = occ.groupBy(*by, "items").agg(F.count(F.lit(1)).alias("cnt"))
         kept = cut(keep(k, counts))
         size = kept.count()

@@ -217,7 +217,8 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
     def step(acc, x):
         # Buckets that are over before this buffer, at its end, and at the end of the entry's last one.
         before, end = x.b * beta, (x.b + 1) * beta
-        lived = (acc.f > 0) & (acc.f + acc.d > before)  # no count in between: the last gap decides
+        # An entry that is kept at the end of a buffer lives through it; a later gap is decided by its end.
+        lived = (acc.f > 0) & ((acc.b == x.b - 1) | (acc.f + acc.d > before))
         f = F.when(lived, acc.f + x.cnt).when(x.cnt >= beta, x.cnt).otherwise(F.lit(0))
         d = F.when(lived, acc.d).otherwise(end - beta)
         # A new entry of exactly beta has f + d at the bucket number, and is kept until the next buffer.
