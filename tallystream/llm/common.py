@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import re
 import sys
@@ -9,6 +11,7 @@ import tempfile
 import types
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,6 +19,8 @@ from pyspark.sql import functions as F
 TOKENIZERS = os.environ.get("PUBLIC_TOKENIZERS", "/opt/tokenizers")
 #: The key that a production run gets from its secret store.
 PSEUDONYM_KEY = os.environ.get("PSEUDONYM_KEY", "pseudonyms of the test tables")
+#: Bytes of a batch that a Python worker gets.
+ARROW_BYTES = 8 << 20
 #: ASCII white space as Java and Python regular expressions write it.
 SPACE = "\\x20\\x09-\\x0D"
 
@@ -46,15 +51,40 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.parquet(path)
 
 
-def spread(df: DataFrame, least: int = 0) -> DataFrame:
-    """Deals the rows out evenly: a scan of few large files else has few tasks."""
-    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return df.repartition(max(n, least))
-
-
-def worker_store() -> dict:
-    """What a Python worker keeps from one task to the next, such as models; it may start anew."""
-    return sys.modules.setdefault("_worker_store", types.ModuleType("_worker_store")).__dict__
+def released(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of plans that are done and no longer named."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def sent_in_parts(df: DataFrame) -> DataFrame:
+    """``df``, of which Python workers then get at most about ``ARROW_BYTES`` at a time: a batch of
+    so many rows alone has no bound in bytes where texts are long."""
+    conf = df.sparkSession.conf
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    digits = conf.get(name).lower().removesuffix("b")
+    if not digits.isdigit() or int(digits) > ARROW_BYTES:
+        conf.set(name, str(ARROW_BYTES))
+    return df
+
+
+def worker_store(owner: str) -> dict:
+    """What a Python worker keeps for an operator from one task to the next, such as models.
+
+    A worker serves one operator after another: what the last one kept goes when the next one asks.
+    """
+    store = sys.modules.setdefault("_worker_store", types.ModuleType("_worker_store")).__dict__
+    if store.get("owner") != owner:
+        store.clear()
+        store["owner"] = owner
+        gc.collect()
+    # What earlier tasks freed goes back to the machine, which the worker shares with a JVM.
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+    return store
 
 
 def octets(text: Column) -> Column:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import escaped, free_name, octets
+from .common import escaped, free_name, octets, sent_in_parts, worker_store
 
 WINDOW = 13
 #: A document with hits is contaminated if they are one word in so many, or more.
@@ -128,6 +128,7 @@ def _mark(windows: Broadcast, names: list[str]):
     """Adds what the windows hit to the columns n_words, spans, items, which are the last three."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_store("decontaminate")
         w = windows.value
         for b in batches:
             if not b.num_rows:
@@ -177,7 +178,7 @@ def hits(docs: DataFrame, bench: DataFrame, window: int = WINDOW, block_bytes: i
     df = docs.select(F.col("text").cast("binary").alias(first), *[F.col(escaped(c)) for c in docs.columns], *start)
     for items in blocks(bench, block_bytes):
         shared = docs.sparkSession.sparkContext.broadcast(Windows(items, window))
-        df = df.mapInArrow(_mark(shared, df.columns), df.schema)
+        df = sent_in_parts(df).mapInArrow(_mark(shared, df.columns), df.schema)
     df = df.drop(first)
     counted = T.StructType([T.StructField(f.name, T.LongType() if f.name == names[1] else f.dataType) for f in df.schema])
     return df.mapInArrow(_count, counted), names
@@ -222,6 +223,6 @@ def matches(docs: DataFrame, bench: DataFrame, window: int = WINDOW, block_bytes
     out = None
     for items in blocks(bench, block_bytes):
         shared = docs.sparkSession.sparkContext.broadcast(Windows(items, window))
-        part = cols.mapInArrow(run(shared), "doc_id long, item_id string, doc_start long, item_start long, n_words long")
+        part = sent_in_parts(cols).mapInArrow(run(shared), "doc_id long, item_id string, doc_start long, item_start long, n_words long")
         out = part if out is None else out.unionByName(part)
     return out

@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import sent_in_parts
 from .decontaminate import words
 
 SHINGLE = 5
@@ -156,4 +157,4 @@ def scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, contained: floa
     """(doc_id, license, containment, first_word, end_word): the best window for each template that a
     text holds to at least ``contained``."""
     cols = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"))
-    return cols.mapInArrow(_scan(templates, contained), "doc_id long, license string, containment double, first_word long, end_word long")
+    return sent_in_parts(cols).mapInArrow(_scan(templates, contained), "doc_id long, license string, containment double, first_word long, end_word long")

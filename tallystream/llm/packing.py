@@ -23,14 +23,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, worker_store
+from .common import cut, sent_in_parts, worker_store
 
 CAPACITY = 2048
 SEPARATOR = 0
 #: Pieces that one task packs at a time.
 GROUP = 200_000
-#: Words of which a worker remembers the ids.
-REMEMBERED = 700_000
+#: Words of which a worker remembers the ids, at about 200 bytes each.
+REMEMBERED = 500_000
 
 
 #: Letters of which a word goes to the tokenizer's model as it is: they are no others' parts, and
@@ -55,10 +55,11 @@ class WordIds:
     letters go to the tokenizer's model in the vocabulary's spelling; other words go the whole way.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, remember: int = REMEMBERED):
         from tokenizers import Tokenizer
 
-        store = worker_store()
+        self.remember = remember
+        store = worker_store("packing")
         if ("words", path) not in store:
             store["words", path] = (Tokenizer.from_file(path), {})
         self.tokenizer, self.known = store["words", path]
@@ -89,26 +90,27 @@ class WordIds:
                 got.append(struct.pack(f"<{len(e.ids)}I", *e.ids))
         return got
 
-    def of(self, texts: list[list[bytes]]) -> Iterator[bytes]:
+    def of(self, texts: list[list[bytes]]) -> list[bytes]:
         """Little-endian 32-bit ids of each list of words."""
         known = self.known
         new = list(set().union(*texts) - known.keys()) if texts else []
         learned = self._learn(new)
-        if len(known) + len(new) <= REMEMBERED:
-            known.update(learned)
-            learned = {}
-        first, second = known.get, learned.get
-        for t in texts:
-            yield b"".join([first(w) or second(w, b"") for w in t])
+        known.update(learned)
+        look = known.__getitem__
+        got = [b"".join(map(look, t)) for t in texts]
+        if len(known) > self.remember:
+            for w in new:
+                del known[w]
+        return got
 
 
-def _pieces(path: str, capacity: int):
+def _pieces(path: str, capacity: int, remember: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids = WordIds(path)
+        ids = WordIds(path, remember)
         end = struct.pack("<I", SEPARATOR)
         for whole in batches:
-            for at in range(0, whole.num_rows, 1000):
-                b = whole.slice(at, 1000)
+            for at in range(0, whole.num_rows, 500):
+                b = whole.slice(at, 500)
                 rows = []
                 words = [(t.as_py() or b"").split() for t in b.column(0)]
                 for i, got in enumerate(ids.of(words)):
@@ -124,11 +126,11 @@ def _pieces(path: str, capacity: int):
     return run
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
+def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, remember: int = REMEMBERED) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32): every document's ids and the separator, cut only
     where longer than a sequence."""
     cols = docs.select(F.col("text").cast("binary"), F.col("doc_id").cast("long"))
-    return cols.mapInArrow(_pieces(tokenizer, capacity), "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return sent_in_parts(cols).mapInArrow(_pieces(tokenizer, capacity, remember), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 class OpenBins:
@@ -199,9 +201,9 @@ def pack(found: DataFrame, capacity: int = CAPACITY, group: int = GROUP) -> Data
     return dealt.groupBy("grp").applyInArrow(_pack_group(capacity), schema)
 
 
-def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group: int = GROUP) -> DataFrame:
-    """Every piece of every document with its place."""
-    return pack(cut(pieces(docs, tokenizer, capacity)), capacity, group)
+def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group: int = GROUP, remember: int = REMEMBERED) -> DataFrame:
+    """Every piece of every document with its place; ``remember`` words are kept in each worker."""
+    return pack(cut(pieces(docs, tokenizer, capacity, remember)), capacity, group)
 
 
 def sequences(docs: DataFrame, places: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
@@ -219,6 +221,6 @@ def sequences(docs: DataFrame, places: DataFrame, tokenizer: str, capacity: int
             yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.list_(pa.int32()))], ["doc_id", "piece", "ids"])
 
     cols = docs.select(F.col("text").cast("binary"), F.col("doc_id").cast("long"))
-    parts = cols.mapInArrow(cut_ids, "doc_id long, piece int, ids array<int>").join(places, ["doc_id", "piece"])
+    parts = sent_in_parts(cols).mapInArrow(cut_ids, "doc_id long, piece int, ids array<int>").join(places, ["doc_id", "piece"])
     parts = parts.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "ids"))).alias("parts"))
     return parts.select("sequence_id", F.flatten("parts.ids").alias("ids"))

@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import sent_in_parts
 
 
 
@@ -106,7 +107,7 @@ def scan(history: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule,
         todo = todo.select("blob", "text", F.array_except(due, F.coalesce("seen", F.array().cast("array<string>"))).alias("due"))
         todo = todo.where(F.size("due") > 0)
     once = todo.groupBy("blob").agg(F.first("text").alias("text"), F.first("due").alias("due"))
-    return once.mapInArrow(_scan(tuple(rules)), f"blob string, rule string, found {_FOUND}")
+    return sent_in_parts(once).mapInArrow(_scan(tuple(rules)), f"blob string, rule string, found {_FOUND}")
 
 
 def findings(history: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:

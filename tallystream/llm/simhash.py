@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, escaped, free_name
+from .common import cut, escaped, free_name, sent_in_parts, worker_store
 from .components import connected_components
 
 RADIUS = 3
@@ -55,6 +55,7 @@ def simhash(text: bytes | None, words: int = WORDS, seed: int = 42) -> int:
 
 
 def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    worker_store("simhash")
     for b in batches:
         fp = np.array([simhash(t.as_py()) for t in b.column(2)], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp, pa.int64())], ["doc_id", "th", "fp"])
@@ -63,7 +64,7 @@ def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fingerprints(docs: DataFrame) -> DataFrame:
     """(doc_id, th, fp) of every row; th is a hash of the text that tells rows of one id apart."""
     cols = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("th"), F.col("text").cast("binary"))
-    return cols.mapInArrow(_prints, "doc_id long, th long, fp long")
+    return sent_in_parts(cols).mapInArrow(_prints, "doc_id long, th long, fp long")
 
 
 def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import worker_store
+from .common import sent_in_parts, worker_store
 
 #: Words of which a worker remembers the spans.
 REMEMBERED = 500_000
@@ -94,7 +94,7 @@ class TokenSpans:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        store = worker_store()
+        store = worker_store("token_counts")
         if ("spans", path) not in store:
             tok = Tokenizer.from_file(path)
             tok.encode_special_tokens = True  # their strings in a text are text
@@ -164,7 +164,7 @@ def token_counts(docs: DataFrame, tokenizer: str, split: Callable[[str], Spans]
     if rule not in RULES:
         raise ValueError(f"no such rule: {rule}")
     cols = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    return cols.mapInArrow(_count(tokenizer, split, rule), "doc_id long, section long, start long, end long, n_tokens double")
+    return sent_in_parts(cols).mapInArrow(_count(tokenizer, split, rule), "doc_id long, section long, start long, end long, n_tokens double")
 
 
 def field_counts(rows: DataFrame, fields: list[str], tokenizer: str, rule: str = "majority", between: str = "\n") -> DataFrame:
@@ -189,4 +189,4 @@ def field_counts(rows: DataFrame, fields: list[str], tokenizer: str, rule: str =
                     counts.append(float(n))
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(ids, pa.int64())), pa.array(names, pa.string()), pa.array(counts, pa.float64())], ["doc_id", "field", "n_tokens"])
 
-    return cols.mapInArrow(run, "doc_id long, field string, n_tokens double").where(F.col("field").isNotNull() | (F.col("n_tokens") > 0))
+    return sent_in_parts(cols).mapInArrow(run, "doc_id long, field string, n_tokens double").where(F.col("field").isNotNull() | (F.col("n_tokens") > 0))
