@@ -23,12 +23,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import octets
+from .common import octets, released, sent_in_parts, written
 
 LENGTH = 50
 GRAM = 26
@@ -37,7 +38,7 @@ BLOOM_BYTES = 24 << 20
 #: Text bytes for each bucket of anchors or fragments.
 BUCKET_BYTES = 8 << 20
 #: Occurrences beyond which an anchor's group is split by window.
-SPLIT = 4096
+SPLIT = 50_000
 #: Bytes of fragments in one shard's transform.
 SHARD_BYTES = 1 << 18
 LAST = (1 << 63) - 1
@@ -97,7 +98,7 @@ def fragments(data: bytes, start: np.ndarray, end: np.ndarray, length: int = LEN
     return h[own[first]], text[first], at[first], np.diff(np.r_[first, len(at)])
 
 
-def _chunks(b: pa.RecordBatch, most: int = 4 << 20) -> Iterator[tuple[int, bytes, np.ndarray, np.ndarray]]:
+def _chunks(b: pa.RecordBatch, most: int = 1 << 20) -> Iterator[tuple[int, bytes, np.ndarray, np.ndarray]]:
     """Texts of a batch (its last column) joined to about so many bytes: first row, data, starts, ends.
 
     A longer text is cut into parts that overlap by a window less a byte, each with its own row, so a
@@ -130,15 +131,15 @@ def _joined(rows, parts, offsets):
 class Bloom:
     """Membership of 64-bit hashes, split by bucket; two bits for each member."""
 
-    def __init__(self, parts: dict[int, bytes], buckets: int):
-        self.buckets = buckets
+    def __init__(self, parts: dict[int, bytes], buckets: int, by_key: bool = False):
+        self.buckets, self.by_key = buckets, by_key
         bits = [np.unpackbits(np.frombuffer(parts.get(k) or b"\0", np.uint8)) for k in range(buckets)]
         self.size = np.array([len(x) for x in bits], np.int64)
         self.base = np.cumsum(self.size) - self.size
         self.bits = np.packbits(np.concatenate(bits))
 
     def has(self, h: np.ndarray) -> np.ndarray:
-        b = bucket_of(h, self.buckets)
+        b = (_mixed(h) % _U(self.buckets)).astype(np.int64) if self.by_key else bucket_of(h, self.buckets)
         out = np.ones(len(h), bool)
         for at in _bit_places(h, self.size[b]):
             at = at + self.base[b]
@@ -185,6 +186,13 @@ def _count_anchors(buckets: int):
     return run
 
 
+def _bloom_bits(x: np.ndarray, most_bytes: int) -> bytes:
+    bits = np.zeros(8 * min(most_bytes, 1 + 2 * len(x)), bool)
+    for p in _bit_places(x, len(bits)):
+        bits[p] = True
+    return np.packbits(bits).tobytes()
+
+
 def _blooms(most_bytes: int, split: int):
     def run(t: pa.Table) -> pa.Table:
         read = lambda name: np.frombuffer(b"".join(t[name].to_pylist()), "<u8").astype(_U)
@@ -196,13 +204,7 @@ def _blooms(most_bytes: int, split: int):
         np.add.at(total, np.searchsorted(h, extra), np.bincount(at, often[:, 1].astype(np.float64) - 1, len(extra)).astype(np.int64) if len(extra) else 0)
         hot = h[total > split]
 
-        def bloom(x: np.ndarray) -> bytes:
-            bits = np.zeros(8 * min(most_bytes, 1 + 2 * len(x)), bool)
-            for p in _bit_places(x, len(bits)):
-                bits[p] = True
-            return np.packbits(bits).tobytes()
-
-        return pa.table({"bucket": t["bucket"][:1], "shared": pa.array([bloom(twice)], pa.binary()), "hot": pa.array([bloom(hot)], pa.binary())})
+        return pa.table({"bucket": t["bucket"][:1], "shared": pa.array([_bloom_bits(twice, most_bytes)], pa.binary()), "hot": pa.array([_bloom_bits(hot, most_bytes)], pa.binary())})
 
     return run
 
@@ -242,22 +244,34 @@ def _print(frag: bytes) -> int:
     return xxhash.xxh64_intdigest(frag, 3)
 
 
-def _distinct_fragments(shared: Broadcast):
+def _prints(data: bytes, at: np.ndarray, n: np.ndarray) -> np.ndarray:
+    return np.array([_print(data[a : a + m + LENGTH - 1]) for a, m in zip(at.tolist(), n.tolist(), strict=True)], _U).view(np.int64)
+
+
+def _sent_fragments(shared: Broadcast, buckets: int, met: Broadcast | None = None):
+    """Each chunk's distinct fragments of shared anchors, with their smallest and largest document:
+    their hashes only, or, once it is known which anchors have several, those anchors' bytes."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             did = b.column(0).to_numpy()
             for rows, data, start, end, _ in _chunks(b):
                 h, text, at, n = _candidates(data, start, end, shared.value)
-                low: dict[tuple[int, bytes], list[int]] = {}
-                for k, d, a, m in zip(h.view(np.int64).tolist(), did[rows[text]].tolist(), at.tolist(), n.tolist(), strict=True):
-                    got = low.setdefault((k, data[a : a + m + LENGTH - 1]), [d, d])
-                    if d < got[0]:
-                        got[0] = d
-                    elif d > got[1]:
-                        got[1] = d
-                keys, ends = list(low), list(low.values())
-                cols = [pa.array([k for k, _ in keys], pa.int64()), pa.array([f for _, f in keys], pa.binary()), pa.array([x for x, _ in ends], pa.int64()), pa.array([y for _, y in ends], pa.int64())]
-                yield pa.RecordBatch.from_arrays(cols, ["h", "frag", "low", "high"])
+                if met is not None:
+                    keep = met.value.has(h)
+                    h, text, at, n = h[keep], text[keep], at[keep], n[keep]
+                d, fh = did[rows[text]], _prints(data, at, n)
+                h = h.view(np.int64)
+                order = np.lexsort((d, fh, h))
+                first = _starts(h[order], fh[order])
+                last = np.r_[first[1:], len(order)][: len(first)] - 1
+                at_, n_ = at[order[first]], n[order[first]]
+                key = h[order[first]]
+                cols = [_mixed(key.view(_U)) % _U(buckets), key, fh[order[first]], d[order[first]], d[order[last]], n_]
+                out = [pa.array(c.astype(np.int64)) for c in cols]
+                if met is not None:
+                    out.append(pa.array([data[x : x + m + LENGTH - 1] for x, m in zip(at_.tolist(), n_.tolist(), strict=True)], pa.binary()))
+                yield pa.RecordBatch.from_arrays(out, ["bucket", "h", "fh", "low", "high", "n", "frag"][: len(out)])
 
     return run
 
@@ -267,9 +281,8 @@ def _occurrences(shared: Broadcast):
         for b in batches:
             for rows, data, start, end, offset in _chunks(b):
                 h, text, at, n = _candidates(data, start, end, shared.value)
-                fh = [_print(data[a : a + m + LENGTH - 1]) for a, m in zip(at.tolist(), n.tolist(), strict=True)]
                 row = pa.array(rows[text])
-                cols = [pa.array(h.view(np.int64)), pa.array(np.array(fh, _U).view(np.int64)), b.column(0).take(row), b.column(1).take(row), pa.array((at - start[text] + offset[text]).astype(np.int64))]
+                cols = [pa.array(h.view(np.int64)), pa.array(_prints(data, at, n)), b.column(0).take(row), b.column(1).take(row), pa.array((at - start[text] + offset[text]).astype(np.int64))]
                 yield pa.RecordBatch.from_arrays(cols, ["h", "fh", "did", "th", "pos"])
 
     return run
@@ -288,20 +301,20 @@ class Transform:
         last = np.cumsum(size) - 1
         data[last] = 0
         n = len(data)
-        rank = data.copy()
-        # Ends differ from one another: each is its own rank, below all symbols.
-        rank[last] = -np.arange(1, len(last) + 1)
-        rank += len(last) + 1
-        width = 1
-        while width < depth:
-            step = min(width, depth - width)
-            after = np.concatenate([rank[step:], np.zeros(min(step, n), np.int64)])
-            key = rank * (int(rank.max()) + 2) + after
-            order = np.argsort(key, kind="stable")
+        # Seven symbols at once; what stands behind a string's end only settles ties, never a prefix.
+        key, width = data.copy(), min(7, depth)
+        for j in range(1, width):
+            key = (key << 9) | np.concatenate([data[j:], np.zeros(min(j, n), np.int64)])
+        while True:
+            order = np.argsort(key)
             rank = np.empty(n, np.int64)
-            rank[order] = np.cumsum(np.r_[0, key[order][1:] != key[order][:-1]])
+            rank[order] = np.cumsum(np.r_[0, key[order][1:] != key[order][:-1]]) + 1
+            if width >= depth:
+                break
+            step = min(width, depth - width)
+            key = rank * (n + 2) + np.concatenate([rank[step:], np.zeros(min(step, n), np.int64)])
             width += step
-        self.sa = np.argsort(rank, kind="stable")
+        self.sa = np.argsort(rank)
         row = np.empty(n, np.int64)
         row[self.sa] = np.arange(n)
         first = np.zeros(n, bool)
@@ -340,95 +353,149 @@ def merged(shards: list[Transform], depth: int = LENGTH, prefixes: bool = False)
     return (rows, block, sharing) if prefixes else (rows, block)
 
 
-def smallest(frags: list[bytes], low: np.ndarray, depth: int = LENGTH, shard_bytes: int = SHARD_BYTES) -> list[np.ndarray]:
-    """For each fragment, the smallest document of each of its windows."""
+def smallest(frags: list[bytes], low: np.ndarray, depth: int = LENGTH, shard_bytes: int = SHARD_BYTES) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(fragment, window, smallest document) of every window of the fragments, in order."""
+    n = np.maximum(0, np.array([len(f) for f in frags], np.int64) - depth + 1)
+    base = np.cumsum(n) - n
+    owner = np.repeat(np.arange(len(frags)), n)
+    least = low[owner]
     shards, start, size = [], 0, 0
     for i, f in enumerate(frags):
         size += len(f) + 1
         if size >= shard_bytes or i == len(frags) - 1:
             shards.append((start, Transform(frags[start : i + 1], depth)))
             start, size = i + 1, 0
-    out = [np.full(max(0, len(f) - depth + 1), x) for f, x in zip(frags, low.tolist(), strict=True)]
-    if not shards:
-        return out
-    rows, block = merged([t for _, t in shards], depth)
-    if len(rows):
-        string = np.concatenate([t.string + s for s, t in shards])[rows]
-        offset = np.concatenate([t.offset for _, t in shards])[rows]
-        first = np.flatnonzero(np.r_[True, block[1:] != block[:-1]])
-        least = np.repeat(np.minimum.reduceat(low[string], first), np.diff(np.r_[first, len(block)]))
-        for s, o, x in zip(string.tolist(), offset.tolist(), least.tolist(), strict=True):
-            out[s][o] = x
-    return out
+    if shards:
+        rows, block = merged([t for _, t in shards], depth)
+        if len(rows):
+            at = np.concatenate([base[t.string + s] + t.offset for s, t in shards])[rows]
+            first = np.flatnonzero(np.r_[True, block[1:] != block[:-1]])
+            least[at] = np.repeat(np.minimum.reduceat(least[at], first), np.diff(np.r_[first, len(block)]))
+    return owner, np.arange(len(owner)) - base[owner], least
+
+
+def _starts(*columns: np.ndarray) -> np.ndarray:
+    """Where a run of equal rows begins, of sorted columns."""
+    new = np.zeros(len(columns[0]), bool)
+    new[:1] = True
+    for c in columns:
+        new[1:] |= c[1:] != c[:-1]
+    return np.flatnonzero(new)
+
+
+def _grouped(t: pa.Table) -> tuple[np.ndarray, ...]:
+    """(h, fh, low, high, n, row) of the distinct fragments, and which are alone under their key."""
+    h, fh, low, high, n = (t[c].to_numpy() for c in ("h", "fh", "low", "high", "n"))
+    order = np.lexsort((fh, h))
+    h, fh = h[order], fh[order]
+    first = _starts(h, fh)
+    low, high = np.minimum.reduceat(low[order], first), np.maximum.reduceat(high[order], first)
+    h, fh, row = h[first], fh[first], order[first]
+    begin = _starts(h)
+    size = np.diff(np.r_[begin, len(h)])
+    return h, fh, low, high, n[row], row, np.repeat(size == 1, size)
+
+
+def _ranges(h, fh, off, n, low) -> dict:
+    return {k: pa.array(np.asarray(c, np.int64)) for k, c in zip(("h", "fh", "off", "n", "low"), (h, fh, off, n, low), strict=True)}
+
+
+def _sift(most_bytes: int):
+    def run(t: pa.Table) -> pa.Table:
+        """A fragment alone under its key has no other to meet: its own smallest document is its
+        windows'. The keys of the others go into a filter, in a row of its own."""
+        h, fh, low, high, n, _, alone = _grouped(t)
+        bloom = _bloom_bits(np.unique(h[~alone]).view(_U), most_bytes)
+        own = alone & (low < high)
+        zero, k = np.zeros(1, np.int64), int(own.sum())
+        cols = _ranges(*[np.concatenate([c, zero]) for c in (h[own], fh[own], np.zeros(k), n[own], low[own])])
+        bucket = t["bucket"][0].as_py()
+        return pa.table(cols | {"bucket": pa.array([bucket] * (k + 1), pa.int64()), "bloom": pa.array([None] * k + [bloom], pa.binary())})
+
+    return run
 
 
 def _index(t: pa.Table) -> pa.Table:
-    """Ranges of windows with their smallest document, of fragments that can lose any."""
-    t = t.sort_by("h")
-    h, low, high = (t[c].to_numpy() for c in ("h", "low", "high"))
-    frags = t["frag"].to_pylist()
-    # A fragment alone under its key has no other to meet: its own smallest document is its windows'.
-    first = np.r_[True, h[1:] != h[:-1]]
-    alone = first & np.r_[first[1:], True]
+    """(h, fh, off, n, low): ranges of windows with their smallest document, of fragments that share
+    their key with others and can lose any."""
+    h, fh, low, high, _, row, alone = _grouped(t)
     met = np.flatnonzero(~alone)
-    windows = [None] * len(frags)
-    for i, w in zip(met.tolist(), smallest([frags[i] for i in met], low[met]), strict=True):
-        windows[i] = w
-    rows = []
-    for i, f in enumerate(frags):
-        n = len(f) - LENGTH + 1
-        if windows[i] is None:
-            ranges = [(0, n, int(low[i]))]
-        else:
-            w = windows[i]
-            cuts = np.flatnonzero(np.r_[True, w[1:] != w[:-1]])
-            ranges = list(zip(cuts.tolist(), np.diff(np.r_[cuts, n]).tolist(), w[cuts].tolist(), strict=True))
-        ranges = [r for r in ranges if r[2] < high[i]]
-        if ranges:
-            rows.append((int(h[i]), _print(f), ranges))
-    kind = pa.list_(pa.struct([("off", pa.int64()), ("n", pa.int64()), ("low", pa.int64())]))
-    parts = [[{"off": a, "n": b, "low": c} for a, b, c in r] for _, _, r in rows]
-    return pa.table({"h": pa.array([r[0] for r in rows], pa.int64()), "fh": pa.array(np.array([r[1] for r in rows], _U).view(np.int64)), "ranges": pa.array(parts, kind)})
+    own, window, least = smallest(t["frag"].take(pa.array(row[met])).to_pylist(), low[met])
+    own = met[own]
+    lost = least < high[own]
+    own, window, least = own[lost], window[lost], least[lost]
+    runs = _starts(own, least, window - np.arange(len(window)))
+    of = own[runs]
+    return pa.table(_ranges(h[of], fh[of], window[runs], np.diff(np.r_[runs, len(own)]), least[runs]))
+
+
+_FRAGMENT = "bucket long, h long, fh long, low long, high long, n long"
+_RANGE = "h long, fh long, off long, n long, low long"
+
+
+def _alone(rows: DataFrame, shared: Broadcast, buckets: int) -> DataFrame:
+    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, buckets), _FRAGMENT)
+    return written(sent.groupBy("bucket").applyInArrow(_sift(max(64, BLOOM_BYTES // buckets)), f"{_RANGE}, bucket long, bloom binary"))
+
+
+def _met(rows: DataFrame, shared: Broadcast, met: Broadcast, buckets: int) -> DataFrame:
+    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, buckets, met), f"{_FRAGMENT}, frag binary")
+    return written(sent.groupBy("bucket").applyInArrow(_index, _RANGE))
 
 
 def spans(docs: DataFrame, split: int = SPLIT) -> DataFrame:
     """(did, th, spans): the removed windows of each text that loses any, as (start, n) ranges."""
+    spark = docs.sparkSession
     total = docs.agg(F.sum(octets(F.col("text")))).first()[0] or 0
-    rows = _docs(docs)
-    shared = docs.sparkSession.sparkContext.broadcast(anchors(rows, total, split))
-    found = rows.select("did", "text").mapInArrow(_distinct_fragments(shared), "h long, frag binary, low long, high long")
-    found = found.groupBy("h", "frag").agg(F.min("low").alias("low"), F.max("high").alias("high"))
-    buckets = max(1, -(-total // BUCKET_BYTES))
-    dealt = found.withColumn("bucket", F.pmod(F.xxhash64("h"), F.lit(buckets)))
-    index = dealt.groupBy("bucket").applyInArrow(lambda t: _index(t), "h long, fh long, ranges array<struct<off:long,n:long,low:long>>")
+    rows = sent_in_parts(_docs(docs))
+    buckets = max(1, min(1 << 16, -(-total // BUCKET_BYTES)))
+    shared = spark.sparkContext.broadcast(anchors(rows, total, split))
+    released(spark)
+    alone = _alone(rows, shared, buckets)
+    # No more than one filter of BLOOM_BYTES comes to the driver.
+    filters = alone.where(F.col("bloom").isNotNull()).select("bucket", "bloom").collect()
+    met = spark.sparkContext.broadcast(Bloom({r.bucket: bytes(r.bloom) for r in filters}, buckets, by_key=True))
+    released(spark)
+    index = alone.where(F.col("bloom").isNull()).select("h", "fh", "off", "n", "low").unionByName(_met(rows, shared, met, buckets))
+    released(spark)
     at = rows.mapInArrow(_occurrences(shared), "h long, fh long, did long, th long, pos long")
-    lost = at.join(index, ["h", "fh"]).select("did", "th", F.transform(F.filter("ranges", lambda r: r.low < F.col("did")), lambda r: F.struct((F.col("pos") + r.off).alias("start"), r.n.alias("n"))).alias("spans"))
-    return lost.where(F.size("spans") > 0).groupBy("did", "th").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+    lost = at.join(index, ["h", "fh"]).where(F.col("low") < F.col("did"))
+    lost = lost.select("did", "th", F.struct((F.col("pos") + F.col("off")).alias("start"), "n").alias("span"))
+    return lost.groupBy("did", "th").agg(F.collect_list("span").alias("spans"))
 
 
-def _removed(ranges: list[tuple[int, int]], length: int = LENGTH) -> list[tuple[int, int]]:
-    """Maximal removed runs of bytes from ranges of removed windows."""
-    out: list[list[int]] = []
-    for start, n in sorted(ranges):
-        end = start + n + length - 1
-        if out and start <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], end)
-        else:
-            out.append([start, end])
-    return [tuple(x) for x in out]
+def _removed(doc: np.ndarray, start: np.ndarray, n: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, start, end) of the maximal removed runs of bytes, from ranges of removed windows."""
+    order = np.lexsort((start, doc))
+    doc, start = doc[order], start[order]
+    far = np.int64(1) << 40  # documents one behind another, further apart than any text is long
+    reach = np.maximum.accumulate(doc * far + start + n[order] + length - 1)
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc * far + start)[1:] > reach[:-1]
+    first = np.flatnonzero(new)
+    last = np.r_[first[1:], len(doc)][: len(first)] - 1
+    return doc[first], start[first], reach[last] - doc[last] * far
 
 
 def _cut_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        kept, gone = [], []
-        for text, ranges in zip(b.column(1), b.column(2), strict=True):
+        lists = b.column(2)
+        many = np.array(pc.fill_null(pc.list_value_length(lists), 0), np.int64)
+        flat = pc.list_flatten(lists)
+        start, n = (np.array(flat.field(k), np.int64) for k in (0, 1))
+        doc = np.repeat(np.arange(b.num_rows), many)
+        runs = _removed(doc, start, n)
+        cuts = np.searchsorted(runs[0], np.arange(b.num_rows + 1))
+        begin, end, kept = runs[1].tolist(), runs[2].tolist(), []
+        for i, text in enumerate(b.column(1)):
             text = text.as_py()
-            runs = _removed([(r["start"], r["n"]) for r in ranges.as_py() or []])
-            edges = [0, *[x for r in runs for x in r], len(text)]
-            kept.append(b"".join(text[edges[i] : edges[i + 1]] for i in range(0, len(edges), 2)))
-            gone.append([{"start": a, "end": e} for a, e in runs])
-        kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(kept, pa.binary()), pa.array(gone, kind)], ["doc_id", "kept", "removed"])
+            if cuts[i] < cuts[i + 1]:
+                own = slice(cuts[i], cuts[i + 1])
+                text = b"".join(text[x:y] for x, y in zip([0, *end[own]], [*begin[own], len(text)], strict=True))
+            kept.append(text)
+        spans_ = pa.StructArray.from_arrays([pa.array(runs[1]), pa.array(runs[2])], ["start", "end"])
+        removed = pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), spans_)
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(kept, pa.binary()), removed], ["doc_id", "kept", "removed"])
 
 
 def deduplicated(docs: DataFrame, split: int = SPLIT) -> DataFrame:
