@@ -9,12 +9,12 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 
-from . import decontaminate, licenses, packing, pseudonyms, quality, repeats, resharding, secrets, simhash, token_counts
+from . import decontaminate, licenses, oracles, packing, pseudonyms, quality, repeats, resharding, secrets, simhash, token_counts
 from .common import PSEUDONYM_KEY, TOKENIZERS, cut, table
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = dict(oracles.SQL)
 
 
 def query(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
