@@ -24,8 +24,27 @@ FOLDS = ("merge", "eager", "sequential")
 # ---- mining one segment -------------------------------------------------------------------------
 
 
-def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN) -> Iterator[tuple[list[str], int]]:
-    """Itemsets in at least ``floor`` of the baskets, depth first over bit rows of the items."""
+def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN, steps: list[tuple[int, int]] = ()) -> Iterator[tuple[list[str], int]]:
+    """Itemsets in at least ``floor`` of the baskets, depth first over bit rows of the items.
+
+    ``steps`` holds (baskets so far, floor) of prunes inside the segment: a set below one begins anew
+    after it, and must still end at the floor.
+    """
+    masks = []
+    for (lo, _), (hi, least) in zip([(0, 0), *steps], steps, strict=False):
+        mask = np.zeros(-(-len(baskets) // 64) * 64, bool)
+        mask[lo:hi] = True
+        masks.append((np.packbits(mask, bitorder="little").view(np.uint64), least))
+
+    def counted(row: np.ndarray) -> int:
+        if not masks:
+            return int(np.bitwise_count(row).sum())
+        c = 0
+        for mask, least in masks:
+            c += int(np.bitwise_count(row & mask).sum())
+            c = c if c >= least else 0
+        return c
+
     at: dict[str, list[int]] = {}
     for i, b in enumerate(baskets):
         for x in b:
@@ -38,8 +57,10 @@ def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN) -
 
     def deeper(prefix: list[str], rows: np.ndarray, items: np.ndarray) -> Iterator[tuple[list[str], int]]:
         for j in range(len(items)):
-            count = int(np.bitwise_count(rows[j]).sum())
+            count = counted(rows[j])
             new = [*prefix, names[items[j]]]
+            if count < floor:  # so are all that hold it
+                continue
             yield new, count
             if len(new) < max_len and j + 1 < len(items):
                 both = rows[j + 1 :] & rows[j]
@@ -50,19 +71,27 @@ def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN) -
     yield from deeper([], bits, np.arange(len(names)))
 
 
-def _mine_in_task(s: float, delta: float, max_len: int):
+def _mine_in_task(s: float, delta: float, max_len: int, inner_prune: str):
     def run(t: pa.Table) -> pa.Table:
         seg, n = t["seg"][0].as_py(), t["n_seg"][0].as_py()
-        found = list(mine_segment(t["items"].to_pylist(), prune_floor(n, s, delta), max_len))
+        steps = []
+        if inner_prune == "running":
+            t = t.sort_by("seq")
+            ends = [*range(pool_size(s, delta), n, pool_size(s, delta)), n]
+            steps = [(e, prune_floor(e, s, delta)) for e in ends]
+        found = list(mine_segment(t["items"].to_pylist(), prune_floor(n, s, delta), max_len, steps))
         k = len(found)
         return pa.table({"seg": [seg] * k, "n_seg": [n] * k, "items": pa.array([x for x, _ in found], pa.list_(pa.string())), "cnt": pa.array([c for _, c in found], pa.int64())})
 
     return run
 
 
-def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, max_len: int = MAX_LEN, local: str = "levelwise", tail: str = "merge", segment_size: int | None = None, total: int | None = None, budget: int | None = BUDGET) -> DataFrame:
+def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, max_len: int = MAX_LEN, local: str = "levelwise", tail: str = "merge", segment_size: int | None = None, total: int | None = None, budget: int | None = BUDGET, inner_prune: str = "end") -> DataFrame:
     """(seg, n_seg, items, cnt): what each segment keeps.
 
+    ``inner_prune`` is ``end``, one prune at the segment's end, or ``running``, one after every pool
+    size of baskets inside it as well (``arrow`` only).
+
     A segment's floor must be 2 or more: at 1 every set that occurs would be kept. ``levelwise`` stays
     in the engine and splits a segment's work; ``arrow`` mines one segment in one task, so memory is
     bounded by the segment size.
@@ -72,8 +101,10 @@ def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, m
     if prune_floor(min(size, max(n, 1)), s, delta) < 2:
         raise ValueError("segments are too short: their floor is below 2; take a larger k")
     cut_ = with_segments(baskets.select("seq", "items"), size, tail, n)
+    if inner_prune not in ("end", "running") or (inner_prune == "running" and local != "arrow"):
+        raise ValueError(f"no such prune inside segments: {inner_prune} with {local}")
     if local == "arrow":
-        return cut_.groupBy("seg").applyInArrow(_mine_in_task(s, delta, max_len), "seg long, n_seg long, items array<string>, cnt long")
+        return cut_.groupBy("seg").applyInArrow(_mine_in_task(s, delta, max_len, inner_prune), "seg long, n_seg long, items array<string>, cnt long")
     if local != "levelwise":
         raise ValueError(f"no such local miner: {local}")
     floor = floor_column(F.col("n_seg"), s, delta)
@@ -192,7 +223,15 @@ def candidate_counts(baskets: DataFrame, candidates: list[DataFrame], by: tuple[
     return stacked(found, none).select(*by, "items", "cnt")
 
 
-def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int = MAX_LEN, total: int | None = None, budget: int | None = BUDGET) -> DataFrame:
+def _mine_buffer(beta: int, max_len: int):
+    def run(t: pa.Table) -> pa.Table:
+        found = list(mine_segment(t["items"].to_pylist(), beta, max_len))
+        return pa.table({"b": pa.array([t["b"][0].as_py()] * len(found), pa.int64()), "items": pa.array([x for x, _ in found], pa.list_(pa.string())), "cnt": pa.array([c for _, c in found], pa.int64())})
+
+    return run
+
+
+def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int = MAX_LEN, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
     """(items, cnt, delta): entries of lossy counting over itemsets, a buffer of beta buckets at a time.
 
     In each buffer the sets with at least beta occurrences are found by level-wise search; only they
@@ -204,7 +243,12 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
     n = baskets.count() if total is None else total
     size = beta * w
     rows = baskets.select("seq", "items", F.floor((F.col("seq") - 1) / size).cast("long").alias("b"))
-    entered = levels(rows, lambda _, c: c.where(F.col("cnt") >= beta), max_len, ("b",), budget)
+    if local == "arrow":  # a buffer in one task
+        mined = cut(rows.groupBy("b").applyInArrow(_mine_buffer(beta, max_len), "b long, items array<string>, cnt long"))
+        longest = mined.agg(F.max(F.size("items"))).first()[0] or 0
+        entered = [mined.where(F.size("items") == k) for k in range(1, longest + 1)]
+    else:
+        entered = levels(rows, lambda _, c: c.where(F.col("cnt") >= beta), max_len, ("b",), budget)
     if not entered:
         return _none(baskets).limit(0).withColumn("delta", F.lit(0).cast("long"))
     named = [cut(p.select("items").distinct()) for p in entered]
@@ -231,7 +275,7 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
     return done.where(alive).select("items", F.col("l.f").alias("cnt"), F.col("l.d").alias("delta"))
 
 
-def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int = MAX_LEN, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET) -> DataFrame:
+def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int = MAX_LEN, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
     """(items, k, cnt) that the batch miner reports; ``buffer`` is in baskets.
 
     ``raise_threshold`` turns it into a miner without false positives: ``strict`` reports only what
@@ -240,7 +284,7 @@ def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int =
     MiningParams(s, 0.5, eps)
     n = baskets.count() if total is None else total
     beta = max(2, buffer // width(eps))
-    entries = batch_lossy_entries(baskets, s, eps, beta, max_len, n, budget)
+    entries = batch_lossy_entries(baskets, s, eps, beta, max_len, n, budget, local)
     least = {None: reported(s, eps, n), "deficient": min_count(s, n), "strict": min_count(s + eps, n)}[raise_threshold]
     return entries.where(F.col("cnt") >= least).select("items", F.size("items").alias("k"), "cnt")
 

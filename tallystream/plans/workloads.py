@@ -101,11 +101,11 @@ def itemset_runs(spark: SparkSession, workload: str, source: DataFrame, supports
             for delta in deltas:
                 for m in methods:
                     if m == "chernoff":
-                        pools = cut(itemsets.segment_itemsets(source, at, delta, k, max_len, total=n))
+                        pools = cut(itemsets.segment_itemsets(source, at, delta, k, max_len, "arrow", total=n))
                         pool = pools.groupBy("items").agg(F.sum("cnt").alias("cnt"))
                         mined, held = pool.where(F.col("cnt") >= itemsets.min_count(at, n)), pool.count()
                     else:
-                        entries = cut(itemsets.batch_lossy_entries(source, s, eps, max(2, buffer // lossy_items.width(eps)), max_len, n))
+                        entries = cut(itemsets.batch_lossy_entries(source, s, eps, max(2, buffer // lossy_items.width(eps)), max_len, n, local="arrow"))
                         least = {None: lossy_items.reported(s, eps, n), "deficient": itemsets.min_count(s, n), "strict": itemsets.min_count(s + eps, n)}[raise_threshold]
                         mined, held = entries.where(F.col("cnt") >= least), entries.count()
                     rows.append(_row(workload, m, at, eps, delta, n, truth, mined, "items", held))
@@ -236,7 +236,7 @@ def pool_bounds(spark, d, supports=(0.05, 0.02, 0.01), deltas=(0.1, 0.01), k=5,
         for delta in deltas:
             found = []
             for s in supports:
-                trace = itemsets.pool_trace(cut(itemsets.segment_itemsets(source, s, delta, k, max_len, total=n)))
+                trace = itemsets.pool_trace(cut(itemsets.segment_itemsets(source, s, delta, k, max_len, "arrow", total=n)))
                 found.append((s, trace.agg(F.max("f_size")).first()[0] or 0))
             fitted.setdefault(delta, fit_c_max(found)[0])
             _, exponent = fit_c_max([x for x in found if x[1]], "regression")

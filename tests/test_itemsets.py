@@ -101,8 +101,9 @@ def naive_batch_lossy(rows, eps, beta, max_len):
 def test_batch_lossy_matches_a_pass(spark, eps, beta):
     rows = random_rows(1130, 5)
     df = baskets(spark, rows)
-    got = {"".join(r["items"]): (r.cnt, r.delta) for r in m.batch_lossy_entries(df, 0.2, eps, beta, 3).collect()}
-    assert got == naive_batch_lossy(rows, eps, beta, 3)
+    for local in m.LOCAL:
+        got = {"".join(r["items"]): (r.cnt, r.delta) for r in m.batch_lossy_entries(df, 0.2, eps, beta, 3, local=local).collect()}
+        assert got == naive_batch_lossy(rows, eps, beta, 3)
 
 
 def test_batch_lossy_reports_all_and_some_more(spark):
@@ -149,3 +150,17 @@ def test_generated_baskets(spark):
     again = streams.pattern_baskets(spark, 2000, 10, 4, n_items=500, n_patterns=50)
     assert df.exceptAll(again).count() == 0
     assert exact.exact_itemsets(df, 0.05, 3).where("k > 1").count() > 0
+
+
+def test_running_prune_inside_a_segment(spark):
+    rows = ["ab"] * 5 + ["cd"] * 40 + ["ab"] * 25
+    steps = [(20, 6), (40, 8), (70, 15)]
+    got = {"".join(x): c for x, c in m.mine_segment([sorted(r) for r in rows], 15, 3, steps)}
+    assert got == {"a": 25, "b": 25, "ab": 25, "c": 40, "d": 40, "cd": 40}
+    assert {"".join(x): c for x, c in m.mine_segment([sorted(r) for r in rows], 15, 3)}["ab"] == 30
+    df = baskets(spark, random_rows(3000, 2))
+    end = sets(m.segment_itemsets(df, 0.05, 0.5, 6, local="arrow", tail="own").groupBy("items").agg(F.sum("cnt").alias("cnt")))
+    run = sets(m.segment_itemsets(df, 0.05, 0.5, 6, local="arrow", tail="own", inner_prune="running").groupBy("items").agg(F.sum("cnt").alias("cnt")))
+    assert set(run) <= set(end) and all(v <= end[x] for x, v in run.items()) and len(run) > 0.8 * len(end)
+    with pytest.raises(ValueError):
+        m.segment_itemsets(df, 0.05, 0.5, 6, inner_prune="running")
