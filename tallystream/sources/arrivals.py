@@ -55,7 +55,9 @@ def with_seq(df: DataFrame, order: list[Column | str]) -> DataFrame:
 
 def item_stream(df: DataFrame, item: Column, order: list[Column | str]) -> DataFrame:
     """(seq, item) of the rows with an item, in the given order."""
-    return with_seq(df.withColumn("item", item.cast("string")).where(F.col("item").isNotNull()), order).select("seq", "item")
+    keys = [(F.col(c) if isinstance(c, str) else c).alias(f"_o{k}") for k, c in enumerate(order)]
+    rows = df.select(*keys, item.cast("string").alias("item")).where(F.col("item").isNotNull())
+    return with_seq(rows, [f"_o{k}" for k in range(len(keys))]).select("seq", "item")
 
 
 def with_segments(df: DataFrame, size: int, tail: str = "own", total: int | None = None) -> DataFrame:
