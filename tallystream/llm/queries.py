@@ -52,7 +52,8 @@ def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     history = secrets.versions(table(spark, sf_dir, "documents").select("doc_id", "text"))
     found = secrets.findings(history, cut(secrets.scan(history)))
     base = F.filter("spans", lambda x: x.place < len(secrets.BASE))
-    many = [F.size(F.filter("spans", lambda x, k=k: x.place == k)).cast("long").alias(f"n_{r.kind}") for k, r in enumerate(secrets.BASE)]
+    places = F.transform("spans", lambda x: x.place)
+    many = [(F.size(places) - F.size(F.array_remove(places, k))).cast("long").alias(f"n_{r.kind}") for k, r in enumerate(secrets.BASE)]
     return found.select(
         F.col("path").alias("doc_id"),
         *many,
