@@ -68,18 +68,30 @@ class WordIds:
         self.plain = re.compile(f"([{''.join(_LETTERS)}]+)([{_STOPS}]*)").fullmatch
 
     def _learn(self, new: list[bytes]) -> dict[bytes, bytes]:
-        out, whole = {}, []
-        model, plain, spell, pack, stops = self.tokenizer.model.tokenize, self.plain, self.spell, struct.pack, {"": b""}
+        out, whole, known = {}, [], self.known
+        model, plain, spell, pack, stops = self.tokenizer.model.tokenize, self.plain, self.spell, struct.pack, {"": b"", b"": b""}
+
+        def of(letters: str) -> bytes:
+            ids = [t.id for t in model(letters)]
+            return pack(f"<{len(ids)}I", *ids)
+
         for w in new:
-            m = plain(text := w.decode("utf-8", "replace"))
-            if m is None:
-                whole.append((w, text))
-                continue
-            letters, stop = m.groups()
+            base = w.rstrip(_STOPS.encode())
+            if base.isalpha():  # ASCII letters, of which the lower case is often known
+                low, stop = base.lower(), w[len(base) :]
+                got = known.get(low) or out.get(low)
+                if got is None:
+                    got = out[low] = of(low.decode())
+            else:
+                m = plain(text := w.decode("utf-8", "replace"))
+                if m is None:
+                    whole.append((w, text))
+                    continue
+                letters, stop = m.groups()
+                got = of(letters.translate(spell))
             if stop not in stops:
-                stops[stop] = self._whole([stop])[0]
-            ids = [t.id for t in model(letters.translate(spell))]
-            out[w] = pack(f"<{len(ids)}I", *ids) + stops[stop]
+                stops[stop] = self._whole([stop if isinstance(stop, str) else stop.decode()])[0]
+            out[w] = got + stops[stop]
         out.update(zip((w for w, _ in whole), self._whole([t for _, t in whole]), strict=True))
         return out
 
@@ -99,7 +111,7 @@ class WordIds:
         look = known.__getitem__
         got = [b"".join(map(look, t)) for t in texts]
         if len(known) > self.remember:
-            for w in new:
+            for w in learned:
                 del known[w]
         return got
 
