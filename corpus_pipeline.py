@@ -37,7 +37,7 @@ def pii(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every piece of every document with its place in a training sequence."""
     # Workers share their machines with what the JVM has grown to in the stages before.
-    return packing.packed(docs, f"{TOKENIZERS}/word_bpe_49k.json", remember=100_000)
+    return packing.packed(docs, f"{TOKENIZERS}/word_bpe_49k.json", remember=20_000, at_once=100)
 
 
 STAGES = [

@@ -31,6 +31,8 @@ SEPARATOR = 0
 GROUP = 200_000
 #: Words of which a worker remembers the ids, at about 200 bytes each.
 REMEMBERED = 500_000
+#: Documents of which a worker learns the words together.
+AT_ONCE = 500
 
 
 #: Letters of which a word goes to the tokenizer's model as it is: they are no others' parts, and
@@ -116,13 +118,13 @@ class WordIds:
         return got
 
 
-def _pieces(path: str, capacity: int, remember: int):
+def _pieces(path: str, capacity: int, remember: int, at_once: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids = WordIds(path, remember)
         end = struct.pack("<I", SEPARATOR)
         for whole in batches:
-            for at in range(0, whole.num_rows, 500):
-                b = whole.slice(at, 500)
+            for at in range(0, whole.num_rows, at_once):
+                b = whole.slice(at, at_once)
                 rows = []
                 words = [(t.as_py() or b"").split() for t in b.column(0)]
                 for i, got in enumerate(ids.of(words)):
@@ -138,11 +140,11 @@ def _pieces(path: str, capacity: int, remember: int):
     return run
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, remember: int = REMEMBERED) -> DataFrame:
+def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, remember: int = REMEMBERED, at_once: int = AT_ONCE) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32): every document's ids and the separator, cut only
     where longer than a sequence."""
     cols = docs.select(F.col("text").cast("binary"), F.col("doc_id").cast("long"))
-    return sent_in_parts(cols).mapInArrow(_pieces(tokenizer, capacity, remember), "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return sent_in_parts(cols).mapInArrow(_pieces(tokenizer, capacity, remember, at_once), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 class OpenBins:
@@ -213,9 +215,10 @@ def pack(found: DataFrame, capacity: int = CAPACITY, group: int = GROUP) -> Data
     return dealt.groupBy("grp").applyInArrow(_pack_group(capacity), schema)
 
 
-def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group: int = GROUP, remember: int = REMEMBERED) -> DataFrame:
-    """Every piece of every document with its place; ``remember`` words are kept in each worker."""
-    return pack(cut(pieces(docs, tokenizer, capacity, remember)), capacity, group)
+def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group: int = GROUP, remember: int = REMEMBERED, at_once: int = AT_ONCE) -> DataFrame:
+    """Every piece of every document with its place; ``remember`` words are kept in each worker, and
+    the words of ``at_once`` documents are learned together."""
+    return pack(cut(pieces(docs, tokenizer, capacity, remember, at_once)), capacity, group)
 
 
 def sequences(docs: DataFrame, places: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
