@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -21,20 +22,21 @@ def exact_items(stream: DataFrame, s: float, total: int | None = None) -> DataFr
     return item_counts(stream).where(F.col("cnt") >= min_count(s, n))
 
 
-def levels(baskets: DataFrame, keep: Callable[[int, DataFrame], DataFrame], max_len: int = 5, by: tuple[str, ...] = (), budget: int | None = None) -> list[DataFrame]:
+def levels(baskets: DataFrame, keep: Callable[[int, DataFrame], DataFrame], max_len: int | None = None, by: tuple[str, ...] = (), budget: int | None = None) -> list[DataFrame]:
     """Level-wise search: the kept (``by``..., items, cnt) of each length.
 
     ``keep(k, counts)`` gets the counts of the candidates of length k, with the columns ``by`` and
     items, and returns those that stay. An occurrence of a set of length k + 1 is a pair of
     occurrences of kept sets of length k in one basket that differ in their last item, so only sets
-    whose two halves were kept are ever counted. ``budget`` bounds the candidates of a level in all;
-    beyond it the search fails instead of dropping any.
+    whose two halves were kept are ever counted. It ends at the first length that keeps none, or at
+    ``max_len`` if there is one. ``budget`` bounds the kept sets of a level in all; beyond it the
+    search fails instead of dropping any.
     """
     key = [*by, "seq"]
     rows = baskets.select(*key, F.explode("items").alias("last"))
     occ = rows.select(*key, F.array("last").alias("items"), F.array().cast("array<string>").alias("prefix"), "last")
     out: list[DataFrame] = []
-    for k in range(1, max_len + 1):
+    for k in count(1) if max_len is None else range(1, max_len + 1):
         if k > 1:
             left = occ.select(*key, "prefix", F.col("items").alias("left"), F.col("last").alias("_a"))
             right = occ.select(*key, "prefix", F.col("last").alias("_b"))
@@ -44,11 +46,11 @@ def levels(baskets: DataFrame, keep: Callable[[int, DataFrame], DataFrame], max_
         kept = cut(keep(k, counts))
         size = kept.count()
         if budget is not None and size > budget:
-            raise RuntimeError(f"{size} itemsets of length {k} are over the budget of {budget}; raise the support or lower max_len")
+            raise RuntimeError(f"{size} itemsets of length {k} are over the budget of {budget}; raise the support or set max_len")
         if not size:
             break
         out.append(kept)
-        if k < max_len:
+        if k != max_len:
             occ = cut(occ.join(kept.select(*by, "items"), [*by, "items"], "left_semi").select(*key, "items", "prefix", "last"))
     return out
 
@@ -63,8 +65,8 @@ def stacked(parts: list[DataFrame], like: DataFrame) -> DataFrame:
     return out
 
 
-def exact_itemsets(baskets: DataFrame, s: float, max_len: int = 5, total: int | None = None, budget: int | None = 2_000_000) -> DataFrame:
-    """(items, k, cnt) of the itemsets of up to max_len items in at least s of all baskets."""
+def exact_itemsets(baskets: DataFrame, s: float, max_len: int | None = None, total: int | None = None, budget: int | None = 2_000_000) -> DataFrame:
+    """(items, k, cnt) of the itemsets, of every length or of up to max_len items, in at least s of all baskets."""
     n = baskets.count() if total is None else total
     found = levels(baskets, lambda k, c: c.where(F.col("cnt") >= min_count(s, n)), max_len, (), budget)
     return stacked(found, _none(baskets)).select("items", F.size("items").alias("k"), "cnt")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -15,7 +16,6 @@ from ..sources.arrivals import cut, reservoir, with_segments
 from .exact import _none, levels, stacked
 from .lossy_items import reported, width
 
-MAX_LEN = 5
 BUDGET = 5_000_000
 LOCAL = ("levelwise", "arrow")
 FOLDS = ("merge", "eager", "sequential")
@@ -24,7 +24,7 @@ FOLDS = ("merge", "eager", "sequential")
 # ---- mining one segment -------------------------------------------------------------------------
 
 
-def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN, steps: list[tuple[int, int]] = ()) -> Iterator[tuple[list[str], int]]:
+def mine_segment(baskets: list[list[str]], floor: int, max_len: int | None = None, steps: list[tuple[int, int]] = ()) -> Iterator[tuple[list[str], int]]:
     """Itemsets in at least ``floor`` of the baskets, depth first over bit rows of the items.
 
     ``steps`` holds (baskets so far, floor) of prunes inside the segment: a set below one begins anew
@@ -62,7 +62,7 @@ def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN, s
             if count < floor:  # so are all that hold it
                 continue
             yield new, count
-            if len(new) < max_len and j + 1 < len(items):
+            if len(new) != max_len and j + 1 < len(items):
                 both = rows[j + 1 :] & rows[j]
                 stay = np.bitwise_count(both).sum(1) >= floor
                 if stay.any():
@@ -71,7 +71,14 @@ def mine_segment(baskets: list[list[str]], floor: int, max_len: int = MAX_LEN, s
     yield from deeper([], bits, np.arange(len(names)))
 
 
-def _mine_in_task(s: float, delta: float, max_len: int, inner_prune: str):
+def _within(found: Iterator[tuple[list[str], int]], budget: int | None) -> list[tuple[list[str], int]]:
+    out = list(found if budget is None else islice(found, budget + 1))
+    if budget is not None and len(out) > budget:
+        raise RuntimeError(f"the itemsets of a segment are over the budget of {budget}; raise the support or set max_len")
+    return out
+
+
+def _mine_in_task(s: float, delta: float, max_len: int | None, inner_prune: str, budget: int | None):
     def run(t: pa.Table) -> pa.Table:
         seg, n = t["seg"][0].as_py(), t["n_seg"][0].as_py()
         steps = []
@@ -79,14 +86,14 @@ def _mine_in_task(s: float, delta: float, max_len: int, inner_prune: str):
             t = t.sort_by("seq")
             ends = [*range(pool_size(s, delta), n, pool_size(s, delta)), n]
             steps = [(e, prune_floor(e, s, delta)) for e in ends]
-        found = list(mine_segment(t["items"].to_pylist(), prune_floor(n, s, delta), max_len, steps))
+        found = _within(mine_segment(t["items"].to_pylist(), prune_floor(n, s, delta), max_len, steps), budget)
         k = len(found)
         return pa.table({"seg": [seg] * k, "n_seg": [n] * k, "items": pa.array([x for x, _ in found], pa.list_(pa.string())), "cnt": pa.array([c for _, c in found], pa.int64())})
 
     return run
 
 
-def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, max_len: int = MAX_LEN, local: str = "levelwise", tail: str = "merge", segment_size: int | None = None, total: int | None = None, budget: int | None = BUDGET, inner_prune: str = "end") -> DataFrame:
+def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, max_len: int | None = None, local: str = "levelwise", tail: str = "merge", segment_size: int | None = None, total: int | None = None, budget: int | None = BUDGET, inner_prune: str = "end") -> DataFrame:
     """(seg, n_seg, items, cnt): what each segment keeps.
 
     ``inner_prune`` is ``end``, one prune at the segment's end, or ``running``, one after every pool
@@ -94,7 +101,7 @@ def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, m
 
     A segment's floor must be 2 or more: at 1 every set that occurs would be kept. ``levelwise`` stays
     in the engine and splits a segment's work; ``arrow`` mines one segment in one task, so memory is
-    bounded by the segment size.
+    bounded by the segment size and the budget, which is there one for each segment.
     """
     size = max(1, round(k * pool_size(s, delta))) if segment_size is None else segment_size
     n = baskets.count() if total is None else total
@@ -104,7 +111,7 @@ def segment_itemsets(baskets: DataFrame, s: float, delta: float, k: float = 5, m
     if inner_prune not in ("end", "running") or (inner_prune == "running" and local != "arrow"):
         raise ValueError(f"no such prune inside segments: {inner_prune} with {local}")
     if local == "arrow":
-        return cut_.groupBy("seg").applyInArrow(_mine_in_task(s, delta, max_len, inner_prune), "seg long, n_seg long, items array<string>, cnt long")
+        return cut_.groupBy("seg").applyInArrow(_mine_in_task(s, delta, max_len, inner_prune, budget), "seg long, n_seg long, items array<string>, cnt long")
     if local != "levelwise":
         raise ValueError(f"no such local miner: {local}")
     floor = floor_column(F.col("n_seg"), s, delta)
@@ -153,7 +160,7 @@ def chernoff_itemsets(
     s: float,
     delta: float = 0.1,
     k: float = 5,
-    max_len: int = MAX_LEN,
+    max_len: int | None = None,
     local: str = "levelwise",
     fold: str = "merge",
     c_max: float | None = None,
@@ -223,15 +230,15 @@ def candidate_counts(baskets: DataFrame, candidates: list[DataFrame], by: tuple[
     return stacked(found, none).select(*by, "items", "cnt")
 
 
-def _mine_buffer(beta: int, max_len: int):
+def _mine_buffer(beta: int, max_len: int | None, budget: int | None):
     def run(t: pa.Table) -> pa.Table:
-        found = list(mine_segment(t["items"].to_pylist(), beta, max_len))
+        found = _within(mine_segment(t["items"].to_pylist(), beta, max_len), budget)
         return pa.table({"b": pa.array([t["b"][0].as_py()] * len(found), pa.int64()), "items": pa.array([x for x, _ in found], pa.list_(pa.string())), "cnt": pa.array([c for _, c in found], pa.int64())})
 
     return run
 
 
-def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int = MAX_LEN, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
+def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
     """(items, cnt, delta): entries of lossy counting over itemsets, a buffer of beta buckets at a time.
 
     In each buffer the sets with at least beta occurrences are found by level-wise search; only they
@@ -244,7 +251,7 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
     size = beta * w
     rows = baskets.select("seq", "items", F.floor((F.col("seq") - 1) / size).cast("long").alias("b"))
     if local == "arrow":  # a buffer in one task
-        mined = cut(rows.groupBy("b").applyInArrow(_mine_buffer(beta, max_len), "b long, items array<string>, cnt long"))
+        mined = cut(rows.groupBy("b").applyInArrow(_mine_buffer(beta, max_len, budget), "b long, items array<string>, cnt long"))
         longest = mined.agg(F.max(F.size("items"))).first()[0] or 0
         entered = [mined.where(F.size("items") == k) for k in range(1, longest + 1)]
     else:
@@ -275,7 +282,7 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
     return done.where(alive).select("items", F.col("l.f").alias("cnt"), F.col("l.d").alias("delta"))
 
 
-def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int = MAX_LEN, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
+def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int | None = None, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
     """(items, k, cnt) that the batch miner reports; ``buffer`` is in baskets.
 
     ``raise_threshold`` turns it into a miner without false positives: ``strict`` reports only what
@@ -292,7 +299,7 @@ def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int =
 # ---- two scans ----------------------------------------------------------------------------------
 
 
-def two_scan_sample(baskets: DataFrame, s: float, eps: float, delta: float = 0.1, max_len: int = 3, sample: int | None = None, seed: str = "two-scan", total: int | None = None) -> DataFrame:
+def two_scan_sample(baskets: DataFrame, s: float, eps: float, delta: float = 0.1, max_len: int | None = 3, sample: int | None = None, seed: str = "two-scan", total: int | None = None) -> DataFrame:
     """(items, k, cnt, border): sets mined from a sample at a lower support, then counted exactly.
 
     ``border`` marks sets that are not frequent in the sample while all their subsets are: one that
@@ -310,7 +317,7 @@ def two_scan_sample(baskets: DataFrame, s: float, eps: float, delta: float = 0.1
         borders.append(counts.where(F.col("cnt") < low).select("items"))
         return counts.where(F.col("cnt") >= low)
 
-    found = levels(part, keep, max_len)
+    found = levels(part, keep, max_len, (), BUDGET)
     named = []
     for k in range(len(borders)):
         own = borders[k].withColumn("border", F.lit(True))

@@ -233,24 +233,25 @@ _BASKETS: dict[str, tuple[Query, str, float]] = {
     "days": (baskets.user_days, SQL_DAYS, 0.1),
 }
 for _n, (_make, _sql, _s) in _BASKETS.items():
-    add(f"exact_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(exact.exact_itemsets(cut(make(spark, d)), s, 3)), f"WITH {_sql}, {sql_sets(_s)} {_SETS}")
-    add(f"chernoff_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(itemsets.chernoff_itemsets(cut(make(spark, d)), s, DELTA, max_len=3)), f"WITH {_sql}, {sql_sets(_s, _segment(_s))} {_SETS}")
+    add(f"exact_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(exact.exact_itemsets(cut(make(spark, d)), s)), f"WITH {_sql}, {sql_sets(_s)} {_SETS}")
+    add(f"chernoff_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(itemsets.chernoff_itemsets(cut(make(spark, d)), s, DELTA)), f"WITH {_sql}, {sql_sets(_s, _segment(_s))} {_SETS}")
+# Every page has the same 18 tags: all 2**18 - 1 sets of them are frequent.
 add("exact_itemsets_tags", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.page_tags(spark, d)), 0.5, 2)))
-add("exact_itemsets_turns", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.turns(spark, d)), 0.1, 2)))
-add("exact_itemsets_dims", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.active_dims(spark, d)), 0.2, 2)))
-add("exact_itemsets_types", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.order_types(spark, d)), 0.002, 2)))
-add("exact_itemsets_customers", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.customer_parts(spark, d)), 0.02, 2)))
-add("exact_itemsets_sessions", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.user_sessions(spark, d)), 0.05, 3)))
-add("exact_itemsets_labelled", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.labelled_sentences(spark, d)), 0.02, 2)))
+add("exact_itemsets_turns", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.turns(spark, d)), 0.1)))
+add("exact_itemsets_dims", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.active_dims(spark, d)), 0.2)))
+add("exact_itemsets_types", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.order_types(spark, d)), 0.002)))
+add("exact_itemsets_customers", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.customer_parts(spark, d)), 0.02)))
+add("exact_itemsets_sessions", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.user_sessions(spark, d)), 0.05)))
+add("exact_itemsets_labelled", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.labelled_sentences(spark, d)), 0.02)))
 add("fp_growth_brands", lambda spark, d: keyed(exact.fp_growth_itemsets(baskets.order_brands(spark, d), 0.02)), f"WITH {SQL_BRANDS}, {sql_sets(0.02)} {_SETS}")
-add("chernoff_itemsets_arrow", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, max_len=3, local="arrow")), f"WITH {SQL_SENTENCES}, {sql_sets(0.02, _segment(0.02))} {_SETS}")
-add("chernoff_itemsets_eager", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, max_len=3, fold="eager")))
-add("chernoff_itemsets_fold", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, max_len=2, fold="sequential", c_max=0.01)))
-add("chernoff_itemsets_reserve", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, max_len=2, reserve=200)))
-add("batch_lossy_sentences", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000, 3)))
-add("batch_lossy_raised", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000, 3, "strict")))
-add("two_scan_sentences", lambda spark, d: itemsets.two_scan_sample(cut(baskets.sentences(spark, d)), 0.02, 0.005, sample=8000).select(exact.itemset_key(F.col("items")).alias("itemset"), "k", "cnt", "border"))
-_FOUND = lambda spark, d: exact.exact_itemsets(cut(baskets.order_brands(spark, d)), 0.02, 2)
+add("chernoff_itemsets_arrow", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, local="arrow")), f"WITH {SQL_SENTENCES}, {sql_sets(0.02, _segment(0.02))} {_SETS}")
+add("chernoff_itemsets_eager", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, fold="eager")))
+add("chernoff_itemsets_fold", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, fold="sequential", c_max=0.01)))
+add("chernoff_itemsets_reserve", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, reserve=200)))
+add("batch_lossy_sentences", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000)))
+add("batch_lossy_raised", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000, raise_threshold="strict")))
+add("two_scan_sentences", lambda spark, d: itemsets.two_scan_sample(cut(baskets.sentences(spark, d)), 0.02, 0.005, max_len=None, sample=8000).select(exact.itemset_key(F.col("items")).alias("itemset"), "k", "cnt", "border"))
+_FOUND = lambda spark, d: exact.exact_itemsets(cut(baskets.order_brands(spark, d)), 0.02)
 
 
 def _rules(spark: SparkSession, d: str) -> DataFrame:
@@ -321,7 +322,7 @@ add(
 
 def _levels(spark: SparkSession, d: str) -> DataFrame:
     source = cut(baskets.sentences(spark, d))
-    return measures.by_level(exact.exact_itemsets(source, 0.02, 3), itemsets.chernoff_itemsets(source, 0.02, DELTA, max_len=3))
+    return measures.by_level(exact.exact_itemsets(source, 0.02), itemsets.chernoff_itemsets(source, 0.02, DELTA))
 
 
 add("accuracy_by_level", _levels)
@@ -520,6 +521,6 @@ for _name, _run in workloads.WORKLOADS.items():
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Itemsets of sentence baskets, mined by segments."""
-    return keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, sf_dir)), 0.02, DELTA, max_len=3))
+    return keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, sf_dir)), 0.02, DELTA))
 
 

@@ -88,7 +88,7 @@ def item_runs(spark: SparkSession, workload: str, stream: DataFrame, supports: I
     return rows
 
 
-def itemset_runs(spark: SparkSession, workload: str, source: DataFrame, supports: Iterable[float], methods: Iterable[str] = ("chernoff", "batch_lossy"), shares: Iterable[float] = (SHARE,), deltas: Iterable[float] = (DELTA,), k: float = 5, max_len: int = 3, buffer: int = 8000, raise_threshold: str | None = None, lowered: bool = False) -> list[tuple]:
+def itemset_runs(spark: SparkSession, workload: str, source: DataFrame, supports: Iterable[float], methods: Iterable[str] = ("chernoff", "batch_lossy"), shares: Iterable[float] = (SHARE,), deltas: Iterable[float] = (DELTA,), k: float = 5, max_len: int | None = None, buffer: int = 8000, raise_threshold: str | None = None, lowered: bool = False) -> list[tuple]:
     """Runs of the itemset miners over one stream of baskets."""
     source = cut(source.select("seq", "items"))
     n = source.count()
@@ -200,7 +200,7 @@ def vary_domain(spark, d, s=0.02, domains=(1000, 5000, 10_000)):
     source = cut(baskets.sentences(spark, d).select("seq", "items"))
     rows = []
     for m in domains:
-        rows += itemset_runs(spark, f"domain-{m}", baskets.fold_domain(source, m), (s,), max_len=2)
+        rows += itemset_runs(spark, f"domain-{m}", baskets.fold_domain(source, m), (s,))
     return _report(spark, rows)
 
 
@@ -227,7 +227,7 @@ def dependent_data(spark, d, s=0.001):
     return _report(spark, rows + item_runs(spark, "words-random", arrivals.reorder(words, "RO"), (s,), ("chernoff", "lossy"), mode="scheduled"))
 
 
-def pool_bounds(spark, d, supports=(0.05, 0.02, 0.01), deltas=(0.1, 0.01), k=5, max_len=3) -> DataFrame:
+def pool_bounds(spark, d, supports=(0.05, 0.02, 0.01), deltas=(0.1, 0.01), k=5, max_len=None) -> DataFrame:
     """Largest pools against the bound fitted on the longer baskets, which stand for all."""
     rows, fitted = [], {}
     for name, source in (("pairs", baskets.sentence_pairs(spark, d)), ("sentences", baskets.sentences(spark, d))):

@@ -14,6 +14,7 @@ from ..functions.bounds import min_count, pool_bound, pool_size, prune_floor
 from ..functions.hashing import uint32
 from ..operators.chernoff_items import Pool
 from ..operators.exact import _none, levels, stacked
+from ..operators.itemsets import BUDGET
 
 
 def stream_items(df: DataFrame, s: float, delta: float = 0.1, shards: int = 8) -> DataFrame:
@@ -51,7 +52,7 @@ class SegmentFold:
     failure finds the version before it and writes its own anew, so nothing is counted twice.
     """
 
-    def __init__(self, spark: SparkSession, folder: str, s: float, delta: float = 0.1, max_len: int = 3, most: float | None = None):
+    def __init__(self, spark: SparkSession, folder: str, s: float, delta: float = 0.1, max_len: int | None = None, most: float | None = None):
         self.spark, self.folder = spark, folder
         self.s, self.delta, self.max_len, self.most = s, delta, max_len, most
 
@@ -82,7 +83,7 @@ class SegmentFold:
 
     def _mine(self, rows: DataFrame, n: int) -> DataFrame:
         floor = max(2, prune_floor(n, self.s, self.delta))
-        found = levels(rows, lambda _, c: c.where(F.col("cnt") >= floor), self.max_len)
+        found = levels(rows, lambda _, c: c.where(F.col("cnt") >= floor), self.max_len, (), BUDGET)
         return stacked(found, _none(rows)).select("items", "cnt")
 
     def result(self, batch_id: int) -> DataFrame:

@@ -164,3 +164,30 @@ def test_running_prune_inside_a_segment(spark):
     assert set(run) <= set(end) and all(v <= end[x] for x, v in run.items()) and len(run) > 0.8 * len(end)
     with pytest.raises(ValueError):
         m.segment_itemsets(df, 0.05, 0.5, 6, inner_prune="running")
+
+
+def test_sets_of_every_length_are_mined(spark):
+    rows = ["abcdefg", "abcdefg", "abcdefg", "ab", "fgh"] * 200
+    df = baskets(spark, rows)
+    truth = brute(rows, b.min_count(0.3, 1000))
+    assert max(map(len, truth)) == 7
+    assert sets(exact.exact_itemsets(df, 0.3)) == truth
+    for local in m.LOCAL:
+        assert sets(m.chernoff_itemsets(df, 0.3, 0.1, local=local)) == truth
+        assert sets(m.batch_lossy_itemsets(df, 0.3, 0.03, 200, local=local)).keys() == truth.keys()
+    assert sets(m.two_scan_sample(df, 0.3, 0.05, max_len=None, sample=1000)) == truth
+    with pytest.raises(Exception, match="over the budget of 20"):
+        m.segment_itemsets(df, 0.3, 0.1, local="arrow", budget=20).count()
+
+
+def test_queries_and_runs_do_not_stop_at_a_length(spark, tmp_path):
+    from tallystream.plans import queries, workloads
+
+    line = "five words of one line"
+    spark.createDataFrame([(i, f"{line}\nx{i}") for i in range(400)], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(i, 1, "user", line) for i in range(20)], "conv_id long, turn int, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    for name in ("exact_itemsets_turns", "exact_itemsets_pairs"):
+        assert "five|line|of|one|words" in {r.itemset for r in queries.QUERIES[name](spark, str(tmp_path)).collect()}, name
+    source = spark.createDataFrame([(i + 1, line.split()) for i in range(2000)], "seq long, items array<string>").withColumn("items", F.array_sort("items"))
+    for r in workloads.itemset_runs(spark, "whole", source, (0.1,), ("chernoff",)):
+        assert r[6] == r[7] == r[8] == 31

@@ -45,6 +45,12 @@ def test_segment_fold_survives_a_replay(spark, tmp_path):
     assert all(v >= min_count(0.1, 900) for v in got.values()) and len(got) >= 0.8 * len(truth)
 
 
+def test_segment_fold_mines_every_length(spark, tmp_path):
+    fold = live.SegmentFold(spark, str(tmp_path / "fold"), 0.1)
+    fold(spark.createDataFrame([(list("abcde"),)] * 300, "items array<string>"), 0)
+    assert {len(r["items"]) for r in fold.result(0).collect()} == {1, 2, 3, 4, 5}
+
+
 def test_late_rows_do_not_open_closed_windows(spark, tmp_path):
     kinds = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
     row = lambda i, ts: spark.createDataFrame([(i, ts, 1, "click", 1.0, "{}")], "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
