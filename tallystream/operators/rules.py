@@ -35,9 +35,9 @@ def maximal_itemsets(itemsets: DataFrame) -> DataFrame:
 
 def itemset_lookup(baskets: DataFrame, wanted: DataFrame) -> DataFrame:
     """(qid, cnt): baskets that hold all items of ``wanted(qid, items)``; each item is found by a join,
-    and a basket counts if it matched all of them."""
-    asked = wanted.select("qid", F.explode("items").alias("item"))
+    and a basket counts if it matched all of them. Baskets smaller than a set are not tried for it."""
+    asked = wanted.select("qid", F.size("items").alias("least"), F.explode("items").alias("item"))
     need = wanted.select("qid", F.size("items").alias("need"))
-    rows = baskets.select("seq", F.explode("items").alias("item")).join(asked, "item")
+    rows = baskets.select("seq", F.size("items").alias("size"), F.explode("items").alias("item")).join(asked, "item").where("size >= least")
     full = rows.groupBy("qid", "seq").agg(F.count(F.lit(1)).alias("got")).join(need, "qid").where(F.col("got") == F.col("need"))
     return need.select("qid").join(full.groupBy("qid").agg(F.count(F.lit(1)).alias("cnt")), "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).alias("cnt"))

@@ -274,7 +274,7 @@ add("maximal_itemsets_brands", lambda spark, d: keyed(rules.maximal_itemsets(cut
 
 
 def _lookup(spark: SparkSession, d: str) -> DataFrame:
-    asked = table(spark, d, "benchmark").select(F.col("item_id").alias("qid"), F.slice(baskets.canonical(streams.tokens(F.col("text"))), 1, 2).alias("items"))
+    asked = table(spark, d, "benchmark").select(F.col("item_id").alias("qid"), baskets.canonical(streams.tokens(F.col("text"))).alias("items"))
     return rules.itemset_lookup(baskets.sentences(spark, d), asked).select("qid", F.col("cnt").cast("long").alias("cnt"))
 
 

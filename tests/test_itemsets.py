@@ -191,3 +191,12 @@ def test_queries_and_runs_do_not_stop_at_a_length(spark, tmp_path):
     source = spark.createDataFrame([(i + 1, line.split()) for i in range(2000)], "seq long, items array<string>").withColumn("items", F.array_sort("items"))
     for r in workloads.itemset_runs(spark, "whole", source, (0.1,), ("chernoff",)):
         assert r[6] == r[7] == r[8] == 31
+
+
+def test_benchmark_support_asks_for_all_words(spark, tmp_path):
+    from tallystream.plans import queries
+
+    lines = ["alpha beta", "alpha beta gamma delta", "delta x gamma beta alpha", "beta gamma delta"]
+    spark.createDataFrame([(i, t) for i, t in enumerate(lines)], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(1, "Delta gamma, beta alpha."), (2, "beta"), (3, "alpha beta omega")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    assert {r.qid: r.cnt for r in queries.QUERIES["benchmark_support"](spark, str(tmp_path)).collect()} == {1: 2, 2: 4, 3: 0}
