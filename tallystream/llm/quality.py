@@ -2,8 +2,8 @@
 
 Lines are normalised (words in lower case, one space between them) and hashed. For each host the
 distinct documents that hold a line are counted, equal texts being one document; a line that more
-than ``LINE_DOCS`` of a host's documents and more than ``LINE_SHARE`` of them hold is removed. A
-document that fails a base rule, or that removal leaves depleted, is rejected. Everything runs in
+than ``LINE_DOCS`` of a host's documents hold is removed if they are more than ``LINE_SHARE`` of them
+or more than ``LINE_MOST``, so the limit stops growing with the host. A document that fails a base rule, or that removal leaves depleted, is rejected. Everything runs in
 DataFrame functions: texts never leave the scan, only hashes of lines are counted, summed before they
 are shuffled, so a hot host or line is spread over all tasks.
 
@@ -23,9 +23,11 @@ SYMBOLS = "#*$%&|<>"
 WINDOW = 8
 LEAST_WORDS = 20
 MOST_REPEATED = 30
-#: A line is removed above both: so many documents of its host, and such a part of them.
+#: A line is removed above so many documents of its host, and above such a part of them or so many in
+#: any host, whichever is less.
 LINE_DOCS = 20
 LINE_SHARE = 0.05
+LINE_MOST = 200
 #: A document is depleted if fewer words than this are left, or a smaller part than this.
 LEFT_WORDS = 20
 LEFT_SHARE = 0.3
@@ -86,12 +88,12 @@ def measures(docs: DataFrame) -> tuple[DataFrame, dict[str, str]]:
     return df.withColumn(names["base_failed"], (n < LEAST_WORDS) | (100 * rep > MOST_REPEATED * n)), names
 
 
-def frequent_lines(lines: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE) -> DataFrame:
+def frequent_lines(lines: DataFrame, line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE, line_most: int = LINE_MOST) -> DataFrame:
     """(host, h) of the lines above the limits, from rows of distinct texts (host, ..., lines)."""
     n = lines.groupBy("host").agg(F.count(F.lit(1)).alias("docs"))
     held = lines.select("host", F.explode(F.array_distinct(F.transform("lines", lambda x: x.h))).alias("h"))
     held = held.groupBy("host", "h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > line_docs)
-    return held.join(n, "host").where(F.col("n") > F.col("docs") * line_share).select("host", "h")
+    return held.join(n, "host").where((F.col("n") > F.col("docs") * line_share) | (F.col("n") > line_most)).select("host", "h")
 
 
 def _key(df: DataFrame, host: str) -> list[Column]:
@@ -99,7 +101,7 @@ def _key(df: DataFrame, host: str) -> list[Column]:
     return [F.coalesce(F.col(escaped(host)).cast("string"), F.lit("\0")).alias("host"), F.xxhash64(text).alias("t1"), F.crc32(text.cast("binary")).alias("t2")]
 
 
-def judged(docs: DataFrame, host: str = "source", line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE) -> DataFrame:
+def judged(docs: DataFrame, host: str = "source", line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE, line_most: int = LINE_MOST) -> DataFrame:
     """One row for each row of ``docs``: doc_id, the measures, n_words_left, kept, the key of its
     text (host, t1, t2) and gone, the hashes of its removed lines (null if none)."""
     cols = docs.select(F.col("doc_id"), F.col("text"), *_key(docs, host))
@@ -107,7 +109,7 @@ def judged(docs: DataFrame, host: str = "source", line_docs: int = LINE_DOCS, li
     keep = ["doc_id", "host", "t1", "t2"]
     df = cut(df.select(*keep, *[F.col(v).alias(k) for k, v in names.items()]))
     texts = df.select("host", "t1", "t2", "lines").where(F.size("lines") > 0).dropDuplicates(["host", "t1", "t2"])
-    often = frequent_lines(texts, line_docs, line_share)
+    often = frequent_lines(texts, line_docs, line_share, line_most)
     lines = texts.select("host", "t1", "t2", F.explode("lines").alias("l")).select("host", "t1", "t2", F.col("l.h").alias("h"), F.col("l.n").alias("n"))
     hit = lines.join(often, ["host", "h"]).groupBy("host", "t1", "t2").agg(F.sum("n").alias("n_gone"), F.collect_set("h").alias("gone"))
     out = df.drop("lines").join(hit, ["host", "t1", "t2"], "left")

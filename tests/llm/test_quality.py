@@ -71,3 +71,12 @@ def test_clean_takes_lines_out(spark):
     assert len(out) == 31 and not any("ommon" in r.text for r in out)
     assert all(r.n_chars == len(r.text) for r in out if r.doc_id != 99)
     assert {r.n_chars for r in out if r.doc_id == 99} == {5}
+
+
+def test_a_line_in_one_of_a_hundred_texts_of_a_hot_host_goes(spark):
+    body = "concat_ws(' ', transform(sequence(1, 25), x -> concat('w', id, 'x', x)))"
+    line = "case when id % 100 = 0 then 'read more about us here\n' when id % 200 = 1 then 'seen less often\n' else '' end"
+    docs = spark.range(21_000).selectExpr("id AS doc_id", f"concat({line}, {body}) AS text", "'hot' AS source")
+    rows = q.judged(docs).where("n_words_left < n_words").collect()
+    assert sorted(r.doc_id for r in rows) == list(range(0, 21_000, 100)) and all(r.n_words_left == 25 for r in rows)
+    assert q.judged(docs.where("doc_id < 19000")).where("n_words_left < n_words").count() == 0
