@@ -19,12 +19,12 @@ remove from each other; equal rows get equal results. Texts of any length are sc
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-import xxhash
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -42,7 +42,10 @@ SPLIT = 50_000
 #: Bytes of fragments in one shard's transform.
 SHARD_BYTES = 1 << 18
 LAST = (1 << 63) - 1
+#: Bytes hashed at a time: places in a block have 16 bits.
+BLOCK = 1 << 15
 _U = np.uint64
+_ODD = _U(0x9E3779B97F4A7C15)
 
 
 def _mixed(h: np.ndarray) -> np.ndarray:
@@ -50,23 +53,26 @@ def _mixed(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> _U(29))
 
 
-def _gram_hashes(data: np.ndarray, size: int) -> np.ndarray:
-    """64-bit hash of each run of ``size`` bytes, by doubling."""
-    c = 0x9E3779B97F4A7C15 | 1
-    level, width = _mixed(data.astype(_U) + _U(0x1234567)), 1
-    out, done = None, 0
-    while True:
-        if size & width:
-            if out is None:
-                out, done = level, width
-            else:
-                n = min(len(out), len(level) - done)
-                out, done = out[:n] * _U(pow(c, width, 1 << 64)) + level[done : done + n], done + width
-        if 2 * width > size:
-            break
-        n = len(level) - width
-        level, width = level[: max(0, n)] * _U(pow(c, width, 1 << 64)) + level[width:], 2 * width
-    return _mixed(out)
+@functools.cache
+def _powers(gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd number for a block of places, and their inverses."""
+    up, down = np.full(BLOCK + gram, _ODD, _U), np.full(BLOCK, _U(pow(int(_ODD), -1, 1 << 64)))
+    up[0], down[0] = 1, 0xD6E8FEB86659FD93
+    return np.multiply.accumulate(up), np.multiply.accumulate(down)
+
+
+def _starts(*columns: np.ndarray) -> np.ndarray:
+    """Where a run of equal rows begins, of sorted columns."""
+    new = np.zeros(len(columns[0]), bool)
+    new[:1] = True
+    for c in columns:
+        new[1:] |= c[1:] != c[:-1]
+    return np.flatnonzero(new)
+
+
+def _distinct(x: np.ndarray) -> np.ndarray:
+    x = np.sort(x)
+    return x[_starts(x)]
 
 
 def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
@@ -76,26 +82,71 @@ def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(x[: len(x) - (width - have)], x[width - have :]) if width > have else x
 
 
+def _anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hash of each run of ``gram`` bytes, the windows at which the anchor's place changes, and those places.
+
+    Blocks that stay in a processor's cache: differences of sums of powers hash the grams, whose first
+    16 bits above their place find the least, and the leftmost of equals, in every window.
+    """
+    up, down = _powers(gram)
+    span, many = length - gram + 1, len(data) - gram + 1
+    hashes, at, to = np.empty(many, _U), [], []
+    places = np.arange(BLOCK, dtype=np.uint32)
+    for lo in range(0, many - span + 1, BLOCK - span + 1):
+        m = min(BLOCK, many - lo)
+        sums = np.zeros(m + gram, _U)
+        part = data[lo : lo + m + gram - 1].astype(_U)
+        part += _U(1)
+        part *= up[: len(part)]
+        np.cumsum(part, out=sums[1 : len(part) + 1])
+        h = hashes[lo : lo + m]
+        np.subtract(sums[gram : m + gram], sums[:m], out=h)
+        h *= down[:m]
+        key = (h >> _U(48)).astype(np.uint32)
+        key <<= np.uint32(16)
+        key |= places[:m]
+        low = _sliding_min(key, span).astype(np.uint16)
+        new = np.flatnonzero(low[1:] != low[:-1])
+        new += 1
+        at.append(np.r_[0, new] + lo)
+        to.append(low[np.r_[0, new]].astype(np.int64) + lo)
+    at, to = np.concatenate(at), np.concatenate(to)
+    new = np.r_[True, to[1:] != to[:-1]]
+    return hashes, at[new], to[new]
+
+
+def _print(hashes: np.ndarray, at: np.ndarray, n: np.ndarray, length: int, gram: int) -> np.ndarray:
+    """64-bit hash of the bytes under ``n`` windows from ``at`` on: three grams cover them all."""
+    out = _mixed(hashes[at]) * _ODD + _mixed(hashes[at + length - gram] + _U(0x1234567))
+    out = _mixed(out) * _ODD + _mixed(hashes[at + n + (length - gram - 1)] + n.astype(_U))
+    return _mixed(out)
+
+
 def fragments(data: bytes, start: np.ndarray, end: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
     """(anchor hash, text, first byte, windows) of the fragments of the texts data[start:end], in order.
 
     A fragment is the longest run of windows with one anchor; it spans windows + length - 1 bytes.
     """
-    none = np.empty(0, _U), *(np.empty(0, np.int64),) * 3
-    if len(data) < length:
-        return none
-    h = _gram_hashes(np.frombuffer(data, np.uint8), gram)
-    place = np.arange(len(h), dtype=_U)
-    low = _sliding_min((h & _U(0xFFFFFFFFFF000000)) | place, length - gram + 1)
-    anchor = (low & _U(0xFFFFFF)).astype(np.int64)
-    room = np.maximum(0, end - start - length + 1)
-    text = np.repeat(np.arange(len(start)), room)
-    at = np.arange(room.sum()) - np.repeat(np.cumsum(room) - room, room) + np.repeat(start, room)
-    if not len(at):
+    return _fragments(data, start, end, length, gram)[:4]
+
+
+def _fragments(data: bytes, start: np.ndarray, end: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """What ``fragments`` gives, and the hashes of all grams of the data."""
+    if not gram < length <= 2 * gram:
+        raise ValueError("two grams must cover a window")
+    long = np.flatnonzero(end - start >= length)
+    none = np.empty(0, _U), *(np.empty(0, np.int64),) * 3, np.empty(0, _U)
+    if not len(long):
         return none
-    own = anchor[at]
-    first = np.flatnonzero(np.r_[True, (own[1:] != own[:-1]) | (text[1:] != text[:-1])])
-    return h[own[first]], text[first], at[first], np.diff(np.r_[first, len(at)])
+    hashes, at, anchor = _anchors(np.frombuffer(data, np.uint8), length, gram)
+    begin, behind = start[long], end[long] - length + 1
+    under = np.searchsorted(at, begin, "right") - 1
+    new = at[under] != begin
+    both, anchor = np.insert(at, under[new] + 1, begin[new]), np.insert(anchor, under[new] + 1, anchor[under[new]])
+    of = np.searchsorted(begin, both, "right") - 1
+    n = np.minimum(np.r_[both[1:], behind[-1]], behind[of]) - both
+    keep = (of >= 0) & (n > 0)
+    return _mixed(hashes[anchor[keep]]), long[of[keep]], both[keep], n[keep], hashes
 
 
 def _chunks(b: pa.RecordBatch, most: int = 1 << 20) -> Iterator[tuple[int, bytes, np.ndarray, np.ndarray]]:
@@ -128,32 +179,55 @@ def _joined(rows, parts, offsets):
     return np.array(rows), b"".join(parts), end - n, end, np.array(offsets, np.int64)
 
 
-class Bloom:
-    """Membership of 64-bit hashes, split by bucket; two bits for each member."""
+def bucket_of(h: np.ndarray, buckets: int) -> np.ndarray:
+    return (((h >> _U(40)) * _U(buckets)) >> _U(24)).astype(np.int64)
 
-    def __init__(self, parts: dict[int, bytes], buckets: int, by_key: bool = False):
-        self.buckets, self.by_key = buckets, by_key
-        bits = [np.unpackbits(np.frombuffer(parts.get(k) or b"\0", np.uint8)) for k in range(buckets)]
-        self.size = np.array([len(x) for x in bits], np.int64)
-        self.base = np.cumsum(self.size) - self.size
-        self.bits = np.packbits(np.concatenate(bits))
 
-    def has(self, h: np.ndarray) -> np.ndarray:
-        b = (_mixed(h) % _U(self.buckets)).astype(np.int64) if self.by_key else bucket_of(h, self.buckets)
-        out = np.ones(len(h), bool)
-        for at in _bit_places(h, self.size[b]):
-            at = at + self.base[b]
-            out &= (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 == 1
-        return out
+def shape(total_bytes: int) -> dict:
+    """Buckets of work for so many bytes of text, and the parts of a filter and the bytes of each."""
+    buckets = max(1, -(-total_bytes // BUCKET_BYTES))
+    parts = min(buckets, 1024)
+    return {"buckets": buckets, "parts": parts, "size": max(64, min(BLOOM_BYTES, total_bytes // 6) // parts)}
 
 
-def _bit_places(h: np.ndarray, size) -> list[np.ndarray]:
-    size = np.asarray(size, _U)
-    return [(((h >> _U(s)) & _U(0xFFFFFFFF)) % size).astype(np.int64) for s in (0, 13)]
+def _bit_places(h: np.ndarray, of: dict) -> list[np.ndarray]:
+    """The two bits of each hash, in the part of its bucket."""
+    part = bucket_of(h, of["buckets"]) * of["parts"] // of["buckets"] * (8 * of["size"])
+    return [part + (((h >> _U(s)) & _U(0xFFFFFFFF)) % _U(8 * of["size"])).astype(np.int64) for s in (0, 13)]
 
 
-def bucket_of(h: np.ndarray, buckets: int) -> np.ndarray:
-    return (((h >> _U(40)) * _U(buckets)) >> _U(24)).astype(np.int64)
+def among(members: dict, h: np.ndarray) -> np.ndarray:
+    """Which hashes may be members of a filter; members always are."""
+    one, two = (members["bits"][at >> 3] >> (7 - (at & 7)).astype(np.uint8) for at in _bit_places(h, members))
+    return (one & two & 1).astype(bool)
+
+
+def _bits(h: np.ndarray, of: dict, bucket: int) -> tuple[int, bytes]:
+    """The part of a filter that hashes of one bucket fall into, with their bits set."""
+    part = bucket * of["parts"] // of["buckets"]
+    out = np.zeros(8 * of["size"], bool)
+    for at in _bit_places(h, of):
+        out[at - part * 8 * of["size"]] = True
+    return part, np.packbits(out).tobytes()
+
+
+def _or(t: pa.Table) -> pa.Table:
+    out = {"part": t["part"][:1]}
+    for name in t.column_names[1:]:
+        bits = np.zeros(len(t[name][0].as_py()), np.uint8)
+        for x in t[name]:
+            bits |= np.frombuffer(x.as_buffer(), np.uint8)
+        out[name] = pa.array([bits.tobytes()], pa.binary())
+    return pa.table(out)
+
+
+def filters(bits: DataFrame, of: dict) -> list[dict]:
+    """Whole filters from the bits of their parts, one for each column behind ``part``: plain arrays,
+    as what is broadcast must load where this package is not installed."""
+    schema = ", ".join(f"{n} {t}" for n, t in bits.dtypes)
+    rows = {r.part: r for r in bits.groupBy("part").applyInArrow(_or, schema).collect()}  # BLOOM_BYTES for each column
+    none = b"\0" * of["size"]
+    return [of | {"bits": np.frombuffer(b"".join(bytes(rows[k][n]) if k in rows else none for k in range(of["parts"])), np.uint8)} for n in bits.columns[1:]]
 
 
 def _count_anchors(buckets: int):
@@ -162,49 +236,41 @@ def _count_anchors(buckets: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows, data, start, end, _ in _chunks(b):
-                h, text, _, _ = fragments(data, start, end)
-                order = np.lexsort((rows[text], h))
+                h, text, _, _, _ = _fragments(data, start, end)
+                if not len(h):
+                    continue
+                order = np.argsort(h)
                 h, doc = h[order], rows[text][order]
-                new = np.r_[True, h[1:] != h[:-1]] if len(h) else np.empty(0, bool)
-                first = np.flatnonzero(new)
-                last = np.r_[first[1:], len(h)] - 1
-                many, count = doc[first] != doc[last], last - first + 1
-                u = h[first]
+                first = _starts(h)
+                many = np.minimum.reduceat(doc, first) != np.maximum.reduceat(doc, first)
+                count, u = np.diff(np.r_[first, len(h)]), h[first]
                 k = bucket_of(u, buckets)
-                cuts = np.searchsorted(k, np.arange(buckets + 1))
-                keep = [i for i in range(buckets) if cuts[i] < cuts[i + 1]]
+                cuts = _starts(k)
                 packed = lambda x: x.astype("<u8").tobytes()
                 cols = [[], [], []]
-                for i in keep:
-                    s = slice(cuts[i], cuts[i + 1])
+                for x, y in zip(cuts, np.r_[cuts[1:], len(k)], strict=True):
+                    s = slice(x, y)
                     cols[0].append(packed(u[s][~many[s]]))
                     cols[1].append(packed(u[s][many[s]]))
                     often = count[s] > 1
                     cols[2].append(packed(np.stack([u[s][often], count[s][often].astype(_U)], 1)))
-                yield pa.RecordBatch.from_arrays([pa.array(keep, pa.int32()), *[pa.array(c, pa.binary()) for c in cols]], ["bucket", "once", "shared", "often"])
+                yield pa.RecordBatch.from_arrays([pa.array(k[cuts], pa.int32()), *[pa.array(c, pa.binary()) for c in cols]], ["bucket", "once", "shared", "often"])
 
     return run
 
 
-def _bloom_bits(x: np.ndarray, most_bytes: int) -> bytes:
-    bits = np.zeros(8 * min(most_bytes, 1 + 2 * len(x)), bool)
-    for p in _bit_places(x, len(bits)):
-        bits[p] = True
-    return np.packbits(bits).tobytes()
-
-
-def _blooms(most_bytes: int, split: int):
+def _shared_and_hot(of: dict, split: int):
     def run(t: pa.Table) -> pa.Table:
         read = lambda name: np.frombuffer(b"".join(t[name].to_pylist()), "<u8").astype(_U)
         once, shared, often = read("once"), read("shared"), read("often").reshape(-1, 2)
         h, n = np.unique(np.concatenate([once, shared]), return_counts=True)
-        twice = np.union1d(h[n > 1], shared)
+        twice = _distinct(np.concatenate([h[n > 1], shared]))
         total = n.astype(np.int64)
         extra, at = np.unique(often[:, 0], return_inverse=True)
         np.add.at(total, np.searchsorted(h, extra), np.bincount(at, often[:, 1].astype(np.float64) - 1, len(extra)).astype(np.int64) if len(extra) else 0)
-        hot = h[total > split]
-
-        return pa.table({"bucket": t["bucket"][:1], "shared": pa.array([_bloom_bits(twice, most_bytes)], pa.binary()), "hot": pa.array([_bloom_bits(hot, most_bytes)], pa.binary())})
+        bucket = t["bucket"][0].as_py()
+        part, one = _bits(twice, of, bucket)
+        return pa.table({"part": pa.array([part], pa.int32()), "shared": pa.array([one], pa.binary()), "hot": pa.array([_bits(h[total > split], of, bucket)[1]], pa.binary())})
 
     return run
 
@@ -214,38 +280,28 @@ def _docs(docs: DataFrame) -> DataFrame:
     return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("did"), F.xxhash64(text).alias("th"), text.alias("text"))
 
 
-def anchors(docs: DataFrame, total_bytes: int, split: int = SPLIT) -> tuple[Bloom, Bloom]:
-    """Bloom filters of the anchors that two documents share, and of those to split."""
-    buckets = max(1, min(1 << 16, -(-total_bytes // BUCKET_BYTES)))
-    sent = docs.mapInArrow(_count_anchors(buckets), "bucket int, once binary, shared binary, often binary")
-    made = sent.groupBy("bucket").applyInArrow(_blooms(max(64, BLOOM_BYTES // buckets), split), "bucket int, shared binary, hot binary")
-    rows = made.collect()  # no more than two filters of BLOOM_BYTES
-    return tuple(Bloom({r.bucket: bytes(r[k]) for r in rows}, buckets) for k in ("shared", "hot"))
+def anchors(docs: DataFrame, of: dict, split: int = SPLIT) -> dict[str, dict]:
+    """Filters of the anchors that two documents share, and of those to split."""
+    sent = docs.mapInArrow(_count_anchors(of["buckets"]), "bucket int, once binary, shared binary, often binary")
+    made = sent.groupBy("bucket").applyInArrow(_shared_and_hot(of, split), "part int, shared binary, hot binary")
+    return dict(zip(("shared", "hot"), filters(made, of), strict=True))
 
 
-def _candidates(data: bytes, start: np.ndarray, end: np.ndarray, blooms: tuple[Bloom, Bloom]) -> tuple:
-    """(key, text, first byte, windows) of the fragments that may repeat, split ones by window."""
-    shared, hot = blooms
-    h, text, at, n = fragments(data, start, end)
-    keep = shared.has(h)
+def _candidates(data: bytes, start: np.ndarray, end: np.ndarray, known: dict[str, dict]) -> tuple:
+    """(key, hash, text, first byte, windows) of the fragments that may repeat, split ones by window."""
+    h, text, at, n, hashes = _fragments(data, start, end)
+    keep = among(known["shared"], h)
     h, text, at, n = h[keep], text[keep], at[keep], n[keep]
-    wide = hot.has(h)
+    wide = among(known["hot"], h)
     if wide.any():
         m = n[wide]
         each = np.repeat(at[wide], m) + np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
-        key = np.array([xxhash.xxh64_intdigest(data[a : a + LENGTH], 7) for a in each.tolist()], _U)
+        one = np.ones(len(each), np.int64)
+        key = _mixed(_print(hashes, each, one, LENGTH, GRAM) + _ODD)
         h = np.concatenate([h[~wide], key])
         text = np.concatenate([text[~wide], np.repeat(text[wide], m)])
-        at, n = np.concatenate([at[~wide], each]), np.concatenate([n[~wide], np.ones(len(each), np.int64)])
-    return h, text, at, n
-
-
-def _print(frag: bytes) -> int:
-    return xxhash.xxh64_intdigest(frag, 3)
-
-
-def _prints(data: bytes, at: np.ndarray, n: np.ndarray) -> np.ndarray:
-    return np.array([_print(data[a : a + m + LENGTH - 1]) for a, m in zip(at.tolist(), n.tolist(), strict=True)], _U).view(np.int64)
+        at, n = np.concatenate([at[~wide], each]), np.concatenate([n[~wide], one])
+    return h, _print(hashes, at, n, LENGTH, GRAM), text, at, n
 
 
 def _sent_fragments(shared: Broadcast, buckets: int, met: Broadcast | None = None):
@@ -256,33 +312,36 @@ def _sent_fragments(shared: Broadcast, buckets: int, met: Broadcast | None = Non
         for b in batches:
             did = b.column(0).to_numpy()
             for rows, data, start, end, _ in _chunks(b):
-                h, text, at, n = _candidates(data, start, end, shared.value)
+                h, fh, text, at, n = _candidates(data, start, end, shared.value)
                 if met is not None:
-                    keep = met.value.has(h)
-                    h, text, at, n = h[keep], text[keep], at[keep], n[keep]
-                d, fh = did[rows[text]], _prints(data, at, n)
-                h = h.view(np.int64)
-                order = np.lexsort((d, fh, h))
-                first = _starts(h[order], fh[order])
-                last = np.r_[first[1:], len(order)][: len(first)] - 1
-                at_, n_ = at[order[first]], n[order[first]]
-                key = h[order[first]]
-                cols = [_mixed(key.view(_U)) % _U(buckets), key, fh[order[first]], d[order[first]], d[order[last]], n_]
-                out = [pa.array(c.astype(np.int64)) for c in cols]
+                    keep = among(met.value, h)
+                    h, fh, text, at, n = h[keep], fh[keep], text[keep], at[keep], n[keep]
+                if not len(h):
+                    continue
+                order = np.argsort(fh)
+                h, fh, d = h[order], fh[order], did[rows[text[order]]]
+                first = _starts(h, fh)
+                at, n = at[order[first]], n[order[first]]
+                cols = [bucket_of(h[first], buckets), h[first].view(np.int64), fh[first].view(np.int64), np.minimum.reduceat(d, first), np.maximum.reduceat(d, first), n]
+                out = [pa.array(c, t) for c, t in zip(cols, [pa.int32(), *[pa.int64()] * 4, pa.int16()], strict=True)]
                 if met is not None:
-                    out.append(pa.array([data[x : x + m + LENGTH - 1] for x, m in zip(at_.tolist(), n_.tolist(), strict=True)], pa.binary()))
+                    out.append(pa.array([data[x : x + m + LENGTH - 1] for x, m in zip(at.tolist(), n.tolist(), strict=True)], pa.binary()))
                 yield pa.RecordBatch.from_arrays(out, ["bucket", "h", "fh", "low", "high", "n", "frag"][: len(out)])
 
     return run
 
 
-def _occurrences(shared: Broadcast):
+def _occurrences(shared: Broadcast, lost: Broadcast):
+    """Where the fragments are that lose a window in some document."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows, data, start, end, offset in _chunks(b):
-                h, text, at, n = _candidates(data, start, end, shared.value)
+                h, fh, text, at, _ = _candidates(data, start, end, shared.value)
+                keep = among(lost.value, h ^ fh)
+                h, fh, text, at = h[keep], fh[keep], text[keep], at[keep]
                 row = pa.array(rows[text])
-                cols = [pa.array(h.view(np.int64)), pa.array(_prints(data, at, n)), b.column(0).take(row), b.column(1).take(row), pa.array((at - start[text] + offset[text]).astype(np.int64))]
+                cols = [pa.array(h.view(np.int64)), pa.array(fh.view(np.int64)), b.column(0).take(row), b.column(1).take(row), pa.array((at - start[text] + offset[text]).astype(np.int64))]
                 yield pa.RecordBatch.from_arrays(cols, ["h", "fh", "did", "th", "pos"])
 
     return run
@@ -291,8 +350,9 @@ def _occurrences(shared: Broadcast):
 class Transform:
     """Burrows-Wheeler transform of a shard of strings, each with an end of its own.
 
-    Rows are the suffixes in order of their first ``depth`` symbols; ``before`` is the symbol before
-    each (0 at a string's start) and ``to`` the row of the suffix that begins with it.
+    Rows are the suffixes in order of their first ``depth`` symbols; ``before`` is the byte before
+    each and ``to`` the row of the suffix that begins with it. ``ends`` are the rows of the suffixes
+    that stand right behind a run of ``depth`` symbols of their string.
     """
 
     def __init__(self, strings: list[bytes], depth: int = LENGTH):
@@ -305,48 +365,59 @@ class Transform:
         key, width = data.copy(), min(7, depth)
         for j in range(1, width):
             key = (key << 9) | np.concatenate([data[j:], np.zeros(min(j, n), np.int64)])
+        bits = n.bit_length()
         while True:
             order = np.argsort(key)
             rank = np.empty(n, np.int64)
-            rank[order] = np.cumsum(np.r_[0, key[order][1:] != key[order][:-1]]) + 1
+            of = key[order]
+            rank[order] = np.cumsum(np.r_[0, of[1:] != of[:-1]]) + 1
             if width >= depth:
                 break
-            step = min(width, depth - width)
-            key = rank * (n + 2) + np.concatenate([rank[step:], np.zeros(min(step, n), np.int64)])
-            width += step
-        self.sa = np.argsort(rank)
+            # As many ranks side by side as a key has room for.
+            key, have = rank, width
+            for k in range(1, 63 // bits):
+                step = min(k * width, depth - width)
+                key = (key << bits) | np.concatenate([rank[step:], np.zeros(min(step, n), np.int64)])
+                have = width + step
+                if have >= depth:
+                    break
+            width = have
+        self.sa = order
         row = np.empty(n, np.int64)
-        row[self.sa] = np.arange(n)
-        first = np.zeros(n, bool)
-        first[np.r_[0, last[:-1] + 1]] = True
-        self.before = np.where(first[self.sa], 0, data[self.sa - 1]).astype(np.uint16)
-        self.to = row[self.sa - 1]
-        self.string = np.searchsorted(last, self.sa)
-        self.offset = self.sa - (last - size + 1)[self.string]
+        row[order] = np.arange(n)
+        self.before = (data[order - 1] - 1).astype(np.uint8)
+        self.to = row[order - 1]
+        self.string = np.repeat(np.arange(len(size)), size)[order]
+        self.offset = order - (last - size + 1)[self.string]
+        self.ends = np.flatnonzero(self.offset >= depth)
 
 
 def merged(shards: list[Transform], depth: int = LENGTH, prefixes: bool = False):
     """Repeated intervals of the merged transform: (rows, interval) of all rows that share their first
     ``depth`` symbols with another, rows counted through the shards one after another.
 
-    Round t holds the merged order of the suffixes by their first t symbols, but for those that are
-    already unique: what extends a unique suffix to the left is unique as well. With ``prefixes``, the
-    number of rows still sharing t symbols is returned too, for each t.
+    Round t holds the merged order, by their first t symbols, of the suffixes that lie ``depth`` - t
+    symbols right of one that has ``depth`` symbols; those already unique are retired, as what
+    extends a unique suffix to the left is unique as well. Two symbols are taken at a time. With
+    ``prefixes``, the number of rows still sharing a prefix is returned too, for each round.
     """
     base = np.cumsum([0] + [len(s.sa) for s in shards])
     before = np.concatenate([s.before for s in shards])
     to = np.concatenate([s.to + b for s, b in zip(shards, base[:-1], strict=True)])
-    rows, block, sharing = np.arange(len(before)), np.zeros(len(before), np.int64), []
-    for _ in range(depth):
-        symbol = before[rows]
+    rows = np.concatenate([s.ends + b for s, b in zip(shards, base[:-1], strict=True)])
+    block, sharing = np.zeros(len(rows), np.int32), []
+    # Of two bytes the one next to the suffix weighs less: the other begins what is sorted.
+    pair, over = before.astype(np.uint16) | before[to].astype(np.uint16) << 8, to[to]
+    for left in range(depth, 0, -2):
+        symbol = pair[rows] if left > 1 else before[rows]
         order = np.argsort(symbol, kind="stable")
-        order = order[np.searchsorted(symbol[order], 1) :]
         symbol, block = symbol[order], block[order]
-        rows = to[rows[order]]
-        new = np.r_[True, (symbol[1:] != symbol[:-1]) | (block[1:] != block[:-1])] if len(rows) else np.empty(0, bool)
-        alone = new & np.r_[new[1:], True] if len(rows) else new
-        block = np.cumsum(new)[~alone]
-        rows = rows[~alone]
+        rows = (over if left > 1 else to)[rows[order]]
+        new = np.ones(len(rows) + 1, bool)
+        new[1:-1] = (symbol[1:] != symbol[:-1]) | (block[1:] != block[:-1])
+        kept = ~(new[:-1] & new[1:])
+        block = np.cumsum(new[:-1], dtype=np.int32)[kept]
+        rows = rows[kept]
         sharing.append(len(rows))
         if not len(rows):
             break
@@ -374,15 +445,6 @@ def smallest(frags: list[bytes], low: np.ndarray, depth: int = LENGTH, shard_byt
     return owner, np.arange(len(owner)) - base[owner], least
 
 
-def _starts(*columns: np.ndarray) -> np.ndarray:
-    """Where a run of equal rows begins, of sorted columns."""
-    new = np.zeros(len(columns[0]), bool)
-    new[:1] = True
-    for c in columns:
-        new[1:] |= c[1:] != c[:-1]
-    return np.flatnonzero(new)
-
-
 def _grouped(t: pa.Table) -> tuple[np.ndarray, ...]:
     """(h, fh, low, high, n, row) of the distinct fragments, and which are alone under their key."""
     h, fh, low, high, n = (t[c].to_numpy() for c in ("h", "fh", "low", "high", "n"))
@@ -400,17 +462,16 @@ def _ranges(h, fh, off, n, low) -> dict:
     return {k: pa.array(np.asarray(c, np.int64)) for k, c in zip(("h", "fh", "off", "n", "low"), (h, fh, off, n, low), strict=True)}
 
 
-def _sift(most_bytes: int):
+def _sift(of: dict):
     def run(t: pa.Table) -> pa.Table:
         """A fragment alone under its key has no other to meet: its own smallest document is its
         windows'. The keys of the others go into a filter, in a row of its own."""
         h, fh, low, high, n, _, alone = _grouped(t)
-        bloom = _bloom_bits(np.unique(h[~alone]).view(_U), most_bytes)
+        part, bits = _bits(_distinct(h[~alone]).view(_U), of, t["bucket"][0].as_py())
         own = alone & (low < high)
         zero, k = np.zeros(1, np.int64), int(own.sum())
         cols = _ranges(*[np.concatenate([c, zero]) for c in (h[own], fh[own], np.zeros(k), n[own], low[own])])
-        bucket = t["bucket"][0].as_py()
-        return pa.table(cols | {"bucket": pa.array([bucket] * (k + 1), pa.int64()), "bloom": pa.array([None] * k + [bloom], pa.binary())})
+        return pa.table(cols | {"part": pa.array([part] * (k + 1), pa.int32()), "met": pa.array([None] * k + [bits], pa.binary())})
 
     return run
 
@@ -429,39 +490,61 @@ def _index(t: pa.Table) -> pa.Table:
     return pa.table(_ranges(h[of], fh[of], window[runs], np.diff(np.r_[runs, len(own)]), least[runs]))
 
 
-_FRAGMENT = "bucket long, h long, fh long, low long, high long, n long"
+_FRAGMENT = "bucket int, h long, fh long, low long, high long, n short"
 _RANGE = "h long, fh long, off long, n long, low long"
 
 
-def _alone(rows: DataFrame, shared: Broadcast, buckets: int) -> DataFrame:
-    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, buckets), _FRAGMENT)
-    return written(sent.groupBy("bucket").applyInArrow(_sift(max(64, BLOOM_BYTES // buckets)), f"{_RANGE}, bucket long, bloom binary"))
+def _alone(rows: DataFrame, shared: Broadcast, of: dict) -> DataFrame:
+    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, of["buckets"]), _FRAGMENT)
+    return written(sent.groupBy("bucket").applyInArrow(_sift(of), f"{_RANGE}, part int, met binary"))
 
 
-def _met(rows: DataFrame, shared: Broadcast, met: Broadcast, buckets: int) -> DataFrame:
-    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, buckets, met), f"{_FRAGMENT}, frag binary")
+def _met(rows: DataFrame, shared: Broadcast, met: Broadcast, of: dict) -> DataFrame:
+    sent = rows.select("did", "text").mapInArrow(_sent_fragments(shared, of["buckets"], met), f"{_FRAGMENT}, frag binary")
     return written(sent.groupBy("bucket").applyInArrow(_index, _RANGE))
 
 
+def _dealt(buckets: int):
+    """For each bucket the batch's fragments, as one hash each."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            h = _distinct((b.column(0).to_numpy() ^ b.column(1).to_numpy()).view(_U))
+            first = _starts(bucket_of(h, buckets))
+            own = [h[x:y].astype("<u8").tobytes() for x, y in zip(first, np.r_[first[1:], len(h)], strict=False)]
+            yield pa.RecordBatch.from_arrays([pa.array(bucket_of(h[first], buckets), pa.int32()), pa.array(own, pa.binary())], ["bucket", "own"])
+
+    return run
+
+
+def _losing(of: dict):
+    def run(t: pa.Table) -> pa.Table:
+        h = _distinct(np.frombuffer(b"".join(t["own"].to_pylist()), "<u8").astype(_U))
+        part, bits = _bits(h, of, t["bucket"][0].as_py())
+        return pa.table({"part": pa.array([part], pa.int32()), "lost": pa.array([bits], pa.binary())})
+
+    return run
+
+
 def spans(docs: DataFrame, split: int = SPLIT) -> DataFrame:
     """(did, th, spans): the removed windows of each text that loses any, as (start, n) ranges."""
     spark = docs.sparkSession
-    total = docs.agg(F.sum(octets(F.col("text")))).first()[0] or 0
+    send = spark.sparkContext.broadcast
+    of = shape(docs.agg(F.sum(octets(F.col("text")))).first()[0] or 0)
     rows = sent_in_parts(_docs(docs))
-    buckets = max(1, min(1 << 16, -(-total // BUCKET_BYTES)))
-    shared = spark.sparkContext.broadcast(anchors(rows, total, split))
+    shared = send(anchors(rows, of, split))
     released(spark)
-    alone = _alone(rows, shared, buckets)
-    # No more than one filter of BLOOM_BYTES comes to the driver.
-    filters = alone.where(F.col("bloom").isNotNull()).select("bucket", "bloom").collect()
-    met = spark.sparkContext.broadcast(Bloom({r.bucket: bytes(r.bloom) for r in filters}, buckets, by_key=True))
+    alone = _alone(rows, shared, of)
+    met = send(filters(alone.where(F.col("met").isNotNull()).select("part", "met"), of)[0])
     released(spark)
-    index = alone.where(F.col("bloom").isNull()).select("h", "fh", "off", "n", "low").unionByName(_met(rows, shared, met, buckets))
+    index = alone.where(F.col("met").isNull()).select("h", "fh", "off", "n", "low").unionByName(_met(rows, shared, met, of))
+    dealt = index.select("h", "fh").mapInArrow(_dealt(of["buckets"]), "bucket int, own binary")
+    lost = send(filters(dealt.groupBy("bucket").applyInArrow(_losing(of), "part int, lost binary"), of)[0])
     released(spark)
-    at = rows.mapInArrow(_occurrences(shared), "h long, fh long, did long, th long, pos long")
-    lost = at.join(index, ["h", "fh"]).where(F.col("low") < F.col("did"))
-    lost = lost.select("did", "th", F.struct((F.col("pos") + F.col("off")).alias("start"), "n").alias("span"))
-    return lost.groupBy("did", "th").agg(F.collect_list("span").alias("spans"))
+    at = rows.mapInArrow(_occurrences(shared, lost), "h long, fh long, did long, th long, pos long")
+    gone = at.join(index, ["h", "fh"]).where(F.col("low") < F.col("did"))
+    gone = gone.select("did", "th", F.struct((F.col("pos") + F.col("off")).alias("start"), "n").alias("span"))
+    return gone.groupBy("did", "th").agg(F.collect_list("span").alias("spans"))
 
 
 def _removed(doc: np.ndarray, start: np.ndarray, n: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
