@@ -187,7 +187,7 @@ def shape(total_bytes: int) -> dict:
     """Buckets of work for so many bytes of text, and the parts of a filter and the bytes of each."""
     buckets = max(1, -(-total_bytes // BUCKET_BYTES))
     parts = min(buckets, 1024)
-    return {"buckets": buckets, "parts": parts, "size": max(64, min(BLOOM_BYTES, total_bytes // 6) // parts)}
+    return {"buckets": buckets, "parts": parts, "size": max(64, min(BLOOM_BYTES, total_bytes // 32) // parts)}
 
 
 def _bit_places(h: np.ndarray, of: dict) -> list[np.ndarray]:
@@ -225,7 +225,8 @@ def filters(bits: DataFrame, of: dict) -> list[dict]:
     """Whole filters from the bits of their parts, one for each column behind ``part``: plain arrays,
     as what is broadcast must load where this package is not installed."""
     schema = ", ".join(f"{n} {t}" for n, t in bits.dtypes)
-    rows = {r.part: r for r in bits.groupBy("part").applyInArrow(_or, schema).collect()}  # BLOOM_BYTES for each column
+    whole = bits if of["parts"] == of["buckets"] else bits.groupBy("part").applyInArrow(_or, schema)
+    rows = {r.part: r for r in whole.collect()}  # BLOOM_BYTES for each column
     none = b"\0" * of["size"]
     return [of | {"bits": np.frombuffer(b"".join(bytes(rows[k][n]) if k in rows else none for k in range(of["parts"])), np.uint8)} for n in bits.columns[1:]]
 
@@ -526,6 +527,12 @@ def _losing(of: dict):
     return run
 
 
+def _lost(index: DataFrame, of: dict) -> dict:
+    """A filter of the fragments in the index."""
+    dealt = index.select("h", "fh").mapInArrow(_dealt(of["buckets"]), "bucket int, own binary")
+    return filters(dealt.groupBy("bucket").applyInArrow(_losing(of), "part int, lost binary"), of)[0]
+
+
 def spans(docs: DataFrame, split: int = SPLIT) -> DataFrame:
     """(did, th, spans): the removed windows of each text that loses any, as (start, n) ranges."""
     spark = docs.sparkSession
@@ -538,8 +545,7 @@ def spans(docs: DataFrame, split: int = SPLIT) -> DataFrame:
     met = send(filters(alone.where(F.col("met").isNotNull()).select("part", "met"), of)[0])
     released(spark)
     index = alone.where(F.col("met").isNull()).select("h", "fh", "off", "n", "low").unionByName(_met(rows, shared, met, of))
-    dealt = index.select("h", "fh").mapInArrow(_dealt(of["buckets"]), "bucket int, own binary")
-    lost = send(filters(dealt.groupBy("bucket").applyInArrow(_losing(of), "part int, lost binary"), of)[0])
+    lost = send(_lost(index, of))
     released(spark)
     at = rows.mapInArrow(_occurrences(shared, lost), "h long, fh long, did long, th long, pos long")
     gone = at.join(index, ["h", "fh"]).where(F.col("low") < F.col("did"))
