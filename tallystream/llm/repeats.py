@@ -190,15 +190,17 @@ def shape(total_bytes: int) -> dict:
     return {"buckets": buckets, "parts": parts, "size": max(64, min(BLOOM_BYTES, total_bytes // 32) // parts)}
 
 
-def _bit_places(h: np.ndarray, of: dict) -> list[np.ndarray]:
-    """The two bits of each hash, in the part of its bucket."""
-    part = bucket_of(h, of["buckets"]) * of["parts"] // of["buckets"] * (8 * of["size"])
-    return [part + (((h >> _U(s)) & _U(0xFFFFFFFF)) % _U(8 * of["size"])).astype(np.int64) for s in (0, 13)]
+def _bit_places(low: np.ndarray, bucket: np.ndarray | int, of: dict) -> list[np.ndarray]:
+    """The two bits of each hash, in the part of its bucket: of the hash only the last 32 bits count,
+    which are enough to tell the anchors of one bucket apart."""
+    part = np.asarray(bucket, np.int64) * of["parts"] // of["buckets"] * (8 * of["size"])
+    low = low.astype(_U)
+    return [part + (x % _U(8 * of["size"])).astype(np.int64) for x in (low, _mixed(low * _ODD) >> _U(32))]
 
 
 def among(members: dict, h: np.ndarray) -> np.ndarray:
     """Which hashes may be members of a filter; members always are."""
-    one, two = (members["bits"][at >> 3] >> (7 - (at & 7)).astype(np.uint8) for at in _bit_places(h, members))
+    one, two = (members["bits"][at >> 3] >> (7 - (at & 7)).astype(np.uint8) for at in _bit_places(h & _U(0xFFFFFFFF), bucket_of(h, members["buckets"]), members))
     return (one & two & 1).astype(bool)
 
 
@@ -206,7 +208,7 @@ def _bits(h: np.ndarray, of: dict, bucket: int) -> tuple[int, bytes]:
     """The part of a filter that hashes of one bucket fall into, with their bits set."""
     part = bucket * of["parts"] // of["buckets"]
     out = np.zeros(8 * of["size"], bool)
-    for at in _bit_places(h, of):
+    for at in _bit_places(h.astype(np.uint32), bucket, of):
         out[at - part * 8 * of["size"]] = True
     return part, np.packbits(out).tobytes()
 
@@ -247,22 +249,26 @@ def _count_anchors(buckets: int):
                 count, u = np.diff(np.r_[first, len(h)]), h[first]
                 k = bucket_of(u, buckets)
                 cuts = _starts(k)
-                packed = lambda x: x.astype("<u8").tobytes()
-                cols = [[], [], []]
+                packed = lambda x: x.astype("<u4").tobytes()
+                u, cols = u.astype(np.uint32), [[], [], []]
                 for x, y in zip(cuts, np.r_[cuts[1:], len(k)], strict=True):
                     s = slice(x, y)
                     cols[0].append(packed(u[s][~many[s]]))
                     cols[1].append(packed(u[s][many[s]]))
                     often = count[s] > 1
-                    cols[2].append(packed(np.stack([u[s][often], count[s][often].astype(_U)], 1)))
+                    cols[2].append(packed(np.stack([u[s][often], count[s][often].astype(np.uint32)], 1)))
                 yield pa.RecordBatch.from_arrays([pa.array(k[cuts], pa.int32()), *[pa.array(c, pa.binary()) for c in cols]], ["bucket", "once", "shared", "often"])
 
     return run
 
 
+def _read(t: pa.Table, name: str, kind: str) -> np.ndarray:
+    return np.frombuffer(b"".join(t[name].to_pylist()), kind)
+
+
 def _shared_and_hot(of: dict, split: int):
     def run(t: pa.Table) -> pa.Table:
-        read = lambda name: np.frombuffer(b"".join(t[name].to_pylist()), "<u8").astype(_U)
+        read = lambda name: _read(t, name, "<u4")
         once, shared, often = read("once"), read("shared"), read("often").reshape(-1, 2)
         h, n = np.unique(np.concatenate([once, shared]), return_counts=True)
         twice = _distinct(np.concatenate([h[n > 1], shared]))
@@ -306,8 +312,9 @@ def _candidates(data: bytes, start: np.ndarray, end: np.ndarray, known: dict[str
 
 
 def _sent_fragments(shared: Broadcast, buckets: int, met: Broadcast | None = None):
-    """Each chunk's distinct fragments of shared anchors, with their smallest and largest document:
-    their hashes only, or, once it is known which anchors have several, those anchors' bytes."""
+    """For each bucket the distinct fragments of a chunk's shared anchors, side by side, with their
+    smallest and largest document: their hashes only, or, once it is known which anchors have
+    several, those anchors' bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -323,10 +330,20 @@ def _sent_fragments(shared: Broadcast, buckets: int, met: Broadcast | None = Non
                 h, fh, d = h[order], fh[order], did[rows[text[order]]]
                 first = _starts(h, fh)
                 at, n = at[order[first]], n[order[first]]
-                cols = [bucket_of(h[first], buckets), h[first].view(np.int64), fh[first].view(np.int64), np.minimum.reduceat(d, first), np.maximum.reduceat(d, first), n]
-                out = [pa.array(c, t) for c, t in zip(cols, [pa.int32(), *[pa.int64()] * 4, pa.int16()], strict=True)]
+                cols = [h[first].view(np.int64), fh[first].view(np.int64), np.minimum.reduceat(d, first), np.maximum.reduceat(d, first), n.astype(np.uint8)]
+                bucket = bucket_of(h[first], buckets)
+                order = np.argsort(bucket, kind="stable")
+                bucket, at, n = bucket[order], at[order], n[order]
+                cuts = _starts(bucket)
+                ends = np.r_[cuts[1:], len(bucket)]
+                out = [pa.array(bucket[cuts], pa.int32())]
+                for c in cols:
+                    c = c[order].tobytes()
+                    w = len(c) // len(order)
+                    out.append(pa.array([c[w * x : w * y] for x, y in zip(cuts.tolist(), ends.tolist(), strict=True)], pa.binary()))
                 if met is not None:
-                    out.append(pa.array([data[x : x + m + LENGTH - 1] for x, m in zip(at.tolist(), n.tolist(), strict=True)], pa.binary()))
+                    one = [data[x : x + m + LENGTH - 1] for x, m in zip(at.tolist(), n.tolist(), strict=True)]
+                    out.append(pa.array([b"".join(one[x:y]) for x, y in zip(cuts.tolist(), ends.tolist(), strict=True)], pa.binary()))
                 yield pa.RecordBatch.from_arrays(out, ["bucket", "h", "fh", "low", "high", "n", "frag"][: len(out)])
 
     return run
@@ -448,7 +465,8 @@ def smallest(frags: list[bytes], low: np.ndarray, depth: int = LENGTH, shard_byt
 
 def _grouped(t: pa.Table) -> tuple[np.ndarray, ...]:
     """(h, fh, low, high, n, row) of the distinct fragments, and which are alone under their key."""
-    h, fh, low, high, n = (t[c].to_numpy() for c in ("h", "fh", "low", "high", "n"))
+    h, fh, low, high = (_read(t, c, "<i8") for c in ("h", "fh", "low", "high"))
+    n = _read(t, "n", "u1").astype(np.int64)
     order = np.lexsort((fh, h))
     h, fh = h[order], fh[order]
     first = _starts(h, fh)
@@ -480,9 +498,12 @@ def _sift(of: dict):
 def _index(t: pa.Table) -> pa.Table:
     """(h, fh, off, n, low): ranges of windows with their smallest document, of fragments that share
     their key with others and can lose any."""
-    h, fh, low, high, _, row, alone = _grouped(t)
+    h, fh, low, high, n, row, alone = _grouped(t)
     met = np.flatnonzero(~alone)
-    own, window, least = smallest(t["frag"].take(pa.array(row[met])).to_pylist(), low[met])
+    frags, end = b"".join(t["frag"].to_pylist()), np.cumsum(_read(t, "n", "u1").astype(np.int64) + LENGTH - 1)
+    end = end[row[met]]
+    begin = end - n[met] - LENGTH + 1
+    own, window, least = smallest([frags[x:y] for x, y in zip(begin.tolist(), end.tolist(), strict=True)], low[met])
     own = met[own]
     lost = least < high[own]
     own, window, least = own[lost], window[lost], least[lost]
@@ -491,7 +512,7 @@ def _index(t: pa.Table) -> pa.Table:
     return pa.table(_ranges(h[of], fh[of], window[runs], np.diff(np.r_[runs, len(own)]), least[runs]))
 
 
-_FRAGMENT = "bucket int, h long, fh long, low long, high long, n short"
+_FRAGMENT = "bucket int, h binary, fh binary, low binary, high binary, n binary"
 _RANGE = "h long, fh long, off long, n long, low long"
 
 
@@ -520,7 +541,7 @@ def _dealt(buckets: int):
 
 def _losing(of: dict):
     def run(t: pa.Table) -> pa.Table:
-        h = _distinct(np.frombuffer(b"".join(t["own"].to_pylist()), "<u8").astype(_U))
+        h = _distinct(_read(t, "own", "<u8"))
         part, bits = _bits(h, of, t["bucket"][0].as_py())
         return pa.table({"part": pa.array([part], pa.int32()), "lost": pa.array([bits], pa.binary())})
 
