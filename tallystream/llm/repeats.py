@@ -571,7 +571,10 @@ def spans(docs: DataFrame, split: int = SPLIT) -> DataFrame:
     at = rows.mapInArrow(_occurrences(shared, lost), "h long, fh long, did long, th long, pos long")
     gone = at.join(index, ["h", "fh"]).where(F.col("low") < F.col("did"))
     gone = gone.select("did", "th", F.struct((F.col("pos") + F.col("off")).alias("start"), "n").alias("span"))
-    return gone.groupBy("did", "th").agg(F.collect_list("span").alias("spans"))
+    found = written(gone.groupBy("did", "th").agg(F.collect_list("span").alias("spans")))
+    del at, gone
+    released(spark)
+    return found
 
 
 def _removed(doc: np.ndarray, start: np.ndarray, n: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
