@@ -4,8 +4,9 @@ Each Arrow batch of documents is a shard: its words become numbers of the benchm
 other words are 0 and match nothing), and the suffixes that could start a test window are sorted into
 the shard's suffix array, down to the window's length. Every test suffix is then found by binary
 search in every shard; runs of neighbouring windows give the longest verbatim matches and their
-places. The benchmark is taken in blocks of bounded bytes, each broadcast to all tasks in turn, so
-neither its size nor the documents' number meets a limit.
+places. The benchmark is taken in blocks of bounded bytes, each broadcast as plain rows to all tasks in
+turn, with a table written between two blocks, so neither its size nor the documents' number meets a
+limit; a block holds one item at least, whatever its length.
 
 A document or item without words (null, empty, junk) is in no window. An item shorter than the window
 is one window of all its words. Null item ids count as items named by the empty string; repeated items
@@ -15,6 +16,7 @@ own shard only.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,13 +26,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import escaped, free_name, octets, sent_in_parts, worker_store
+from .common import escaped, free_name, octets, sent_in_parts, worker_store, written
 
 WINDOW = 13
 #: A document with hits is contaminated if they are one word in so many, or more.
 ONE_IN = 20
 #: UTF-8 bytes of benchmark text that are broadcast at a time.
-BLOCK_BYTES = 32 << 20
+BLOCK_BYTES = 8 << 20
 
 #: A-Z to lower case, and all that is no ASCII letter or digit nor above ASCII to a space.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
@@ -46,24 +48,39 @@ class Windows:
     def __init__(self, items: list[tuple[str, bytes | None]], window: int = WINDOW):
         self.window = window
         self.vocabulary: dict[bytes, int] = {}
-        number = self.vocabulary.setdefault
-        found: dict[tuple[int, ...], set[tuple[str, int]]] = {}
+        self.names = sorted({item for item, _ in items})
+        place = {name: k for k, name in enumerate(self.names)}
+        number, ids = self.vocabulary.setdefault, []
         for item, text in items:
-            ids = [number(w, len(self.vocabulary) + 1) for w in words(text)]
-            for i in range(max(1, len(ids) - window + 1) if ids else 0):
-                found.setdefault(tuple(ids[i : i + window]), set()).add((item, i))
-        self.places = [sorted(found[w]) for w in sorted(found)]
-        self.items = [sorted({item for item, _ in at}) for at in self.places]
-        self.size = np.array([len(w) for w in sorted(found)], np.int64)
-        self.least = int(self.size.min(initial=window))
+            ids.append(np.array([number(w, len(self.vocabulary) + 1) for w in words(text)], np.int32))
         self.bits = max(1, len(self.vocabulary).bit_length())
         self.each = 63 // self.bits
-        full = np.zeros((len(found), window), np.int64)
-        for k, w in enumerate(sorted(found)):
-            full[k, : len(w)] = w
-        past = np.arange(window)[None, :] >= self.size[:, None]
-        self.low = self.packed(full)
-        self.high = self.packed(np.where(past, (1 << self.bits) - 1, full))
+        n = np.array([len(x) for x in ids], np.int64)
+        many = np.where(n > 0, np.maximum(1, n - window + 1), 0)
+        of = np.repeat(np.arange(len(ids)), many)
+        offset = np.arange(len(of)) - np.repeat(np.cumsum(many) - many, many)
+        size = np.minimum(n, window)[of]
+        flat = np.concatenate([*ids, np.zeros(window, np.int32)])
+        begin = (np.cumsum(n) - n)[of] + offset
+        keys = np.empty(len(of), f"S{8 * -(-window // self.each)}")
+        for i in range(0, len(of), 1 << 18):
+            s = slice(i, i + (1 << 18))
+            keys[s] = self.packed(np.where(np.arange(window) < size[s, None], flat[begin[s, None] + np.arange(window)], 0))
+        item = np.array([place[name] for name, _ in items], np.int64)[of] if len(of) else of
+        order = np.argsort(keys, kind="stable")
+        keys, size = keys[order], size[order]
+        first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.empty(0, np.int64)
+        #: Where the window of each number stands: items and offsets of places[k] to places[k + 1].
+        self.places, self.item, self.offset = np.r_[first, len(keys)], item[order], offset[order]
+        self.low, self.size = keys[first], size[first]
+        self.least = int(self.size.min(initial=window))
+        short = np.flatnonzero(self.size < window)
+        full = np.zeros((len(short), window), np.int64)
+        for row, k in enumerate(short):
+            at = int(begin[order[first[k]]])
+            full[row] = np.r_[flat[at : at + self.size[k]], np.full(window - self.size[k], (1 << self.bits) - 1)]
+        self.high = self.low.copy()
+        self.high[short] = self.packed(full)
 
     def packed(self, ids: np.ndarray) -> np.ndarray:
         """Rows of word numbers as strings of bytes that sort like them."""
@@ -124,29 +141,44 @@ def _spans(start: np.ndarray, end: np.ndarray) -> np.ndarray:
     return np.stack([start[first], end[last]], 1)
 
 
-def _mark(windows: Broadcast, names: list[str]):
+def _sent(spark, items: list[tuple[str, bytes | None]]) -> Broadcast:
+    return spark.sparkContext.broadcast((uuid.uuid4().hex, items))
+
+
+def _windows(items: Broadcast, window: int) -> Windows:
+    """What a worker builds once of the items that it was sent: plain rows travel, not objects of
+    this package, and the driver holds no more than the rows."""
+    store = worker_store("decontaminate")
+    name, rows = items.value
+    if store.get("of") != (name, window):
+        store.pop("windows", None)
+        store.update(of=(name, window), windows=Windows(rows, window))
+    return store["windows"]
+
+
+def _mark(sent: Broadcast, window: int, names: list[str]):
     """Adds what the windows hit to the columns n_words, spans, items, which are the last three."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        worker_store("decontaminate")
-        w = windows.value
+        w = _windows(sent, window)
         for b in batches:
             if not b.num_rows:
                 continue
             ids, start, n = w.numbers(b.column(0))
-            at, window = w.search(ids)
+            at, window_ = w.search(ids)
             doc = np.searchsorted(start, at, "right") - 1
             spans, items = b.column(b.num_columns - 2).to_pylist(), b.column(b.num_columns - 1).to_pylist()
             order = np.argsort(doc, kind="stable")
-            at, window, doc = at[order], window[order], doc[order]
+            at, window_, doc = at[order], window_[order], doc[order]
             cuts = np.flatnonzero(np.diff(doc)) + 1
             for lo, hi in zip(np.r_[0, cuts], np.r_[cuts, len(doc)], strict=True) if len(doc) else ():
                 d = int(doc[lo])
                 had = np.frombuffer(spans[d], np.int64).reshape(-1, 2)
                 begin = at[lo:hi] - start[d]
-                ends = begin + w.size[window[lo:hi]]
+                ends = begin + w.size[window_[lo:hi]]
                 spans[d] = _spans(np.r_[had[:, 0], begin], np.r_[had[:, 1], ends]).tobytes()
-                items[d] = sorted(set(items[d]).union(*(w.items[k] for k in set(window[lo:hi].tolist()))))
+                held = {int(x) for k in set(window_[lo:hi].tolist()) for x in w.item[w.places[k] : w.places[k + 1]]}
+                items[d] = sorted({*items[d], *(w.names[x] for x in held)})
             new = [pa.array(n), pa.array(spans, pa.binary()), pa.array(items, pa.list_(pa.string()))]
             yield pa.RecordBatch.from_arrays(b.columns[:-3] + new, names)
 
@@ -176,9 +208,11 @@ def hits(docs: DataFrame, bench: DataFrame, window: int = WINDOW, block_bytes: i
     first = free_name(docs, "folded")
     start = [F.lit(0).cast("long").alias(names[0]), F.lit(b"").alias(names[1]), F.array().cast("array<string>").alias(names[2])]
     df = docs.select(F.col("text").cast("binary").alias(first), *[F.col(escaped(c)) for c in docs.columns], *start)
-    for items in blocks(bench, block_bytes):
-        shared = docs.sparkSession.sparkContext.broadcast(Windows(items, window))
-        df = sent_in_parts(df).mapInArrow(_mark(shared, df.columns), df.schema)
+    for k, items in enumerate(blocks(bench, block_bytes)):
+        if k:  # a task holds the windows of one block
+            df = written(df)
+        sent = _sent(docs.sparkSession, items)
+        df = sent_in_parts(df).mapInArrow(_mark(sent, window, df.columns), df.schema)
     df = df.drop(first)
     counted = T.StructType([T.StructField(f.name, T.LongType() if f.name == names[1] else f.dataType) for f in df.schema])
     return df.mapInArrow(_count, counted), names
@@ -198,31 +232,35 @@ def matches(docs: DataFrame, bench: DataFrame, window: int = WINDOW, block_bytes
     """(doc_id, item_id, doc_start, item_start, n_words): the longest verbatim matches, in words,
     of ``window`` words or whole shorter items; none lies inside another along the same diagonal."""
 
-    def run(shared: Broadcast):
+    def run(sent: Broadcast):
         def locate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            w = shared.value
+            w = _windows(sent, window)
             for b in batches:
                 ids, start, _ = w.numbers(b.column(1))
                 at, win = w.search(ids)
-                doc = np.searchsorted(start, at, "right") - 1
-                rows = sorted((item, int(d), int(p) - int(start[d]) - i, i, int(w.size[k])) for p, d, k in zip(at, doc, win, strict=True) for item, i in w.places[k])
-                runs: list[list] = []
-                for item, d, diagonal, i, size in rows:
-                    if runs and runs[-1][:3] == [item, d, diagonal] and i == runs[-1][5] + 1:
-                        runs[-1][4:] = [i + size - runs[-1][3], i]
-                    else:
-                        runs.append([item, d, diagonal, i, size, i])
-                cols = list(zip(*runs, strict=True)) if runs else [()] * 6
-                ids_ = b.column(0).take(pa.array(cols[1], pa.int64()))
-                begins = [a + c for a, c in zip(cols[2], cols[3], strict=True)]
-                yield pa.RecordBatch.from_arrays([ids_, pa.array(cols[0], pa.string()), pa.array(begins, pa.int64()), pa.array(cols[3], pa.int64()), pa.array(cols[4], pa.int64())], ["doc_id", "item_id", "doc_start", "item_start", "n_words"])
+                many = w.places[win + 1] - w.places[win]
+                of = np.repeat(np.arange(len(win)), many)
+                place = np.arange(len(of)) - np.repeat(np.cumsum(many) - many, many) + w.places[win[of]]
+                doc = np.searchsorted(start, at[of], "right") - 1
+                item, offset, size = w.item[place], w.offset[place], w.size[win[of]]
+                diagonal = at[of] - start[doc] - offset
+                order = np.lexsort((offset, diagonal, doc, item))
+                item, doc, diagonal, offset, size = (x[order] for x in (item, doc, diagonal, offset, size))
+                # Equal items meet a place more than once.
+                step = np.ones(len(item), bool)
+                step[1:] = (item[1:] != item[:-1]) | (doc[1:] != doc[:-1]) | (diagonal[1:] != diagonal[:-1]) | (offset[1:] > offset[:-1] + 1)
+                first = np.flatnonzero(step)
+                last = np.r_[first[1:], len(item)][: len(first)] - 1
+                cols = [diagonal[first] + offset[first], offset[first], offset[last] + size[last] - offset[first]]
+                names = pa.array([w.names[k] for k in item[first]], pa.string())
+                yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc[first])), names, *[pa.array(c.astype(np.int64)) for c in cols]], ["doc_id", "item_id", "doc_start", "item_start", "n_words"])
 
         return locate
 
     cols = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"))
     out = None
     for items in blocks(bench, block_bytes):
-        shared = docs.sparkSession.sparkContext.broadcast(Windows(items, window))
-        part = sent_in_parts(cols).mapInArrow(run(shared), "doc_id long, item_id string, doc_start long, item_start long, n_words long")
+        sent = _sent(docs.sparkSession, items)
+        part = sent_in_parts(cols).mapInArrow(run(sent), "doc_id long, item_id string, doc_start long, item_start long, n_words long")
         out = part if out is None else out.unionByName(part)
     return out

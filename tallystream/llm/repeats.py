@@ -19,7 +19,6 @@ remove from each other; equal rows get equal results. Texts of any length are sc
 
 from __future__ import annotations
 
-import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -53,7 +52,6 @@ def _mixed(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> _U(29))
 
 
-@functools.cache
 def _powers(gram: int) -> tuple[np.ndarray, np.ndarray]:
     """Powers of an odd number for a block of places, and their inverses."""
     up, down = np.full(BLOCK + gram, _ODD, _U), np.full(BLOCK, _U(pow(int(_ODD), -1, 1 << 64)))
