@@ -16,6 +16,7 @@ from ..sources import arrivals, baskets, streams
 from ..sources.arrivals import checkpoint_folder, cut
 from ..sources.tables import stream_table, table
 from ..streaming import live
+from . import set_sql
 from . import sql as sql_surface
 from . import workloads
 
@@ -189,7 +190,18 @@ for _z in (0.5, 1.0, 1.5):
 add("chernoff_items_words_seg", lambda spark, d: chernoff_items.chernoff_items(streams.words(spark, d), 0.01, DELTA), f"WITH {SQL_WORDS} {sql_segmented('words', 0.01)}")
 _RESERVOIR = "res AS (SELECT row_number() OVER (ORDER BY key, seq) AS seq, item FROM (SELECT seq, item, md5('reservoir:' || CAST(seq AS VARCHAR)) AS key FROM words ORDER BY key, seq LIMIT 50000))"
 add("chernoff_items_reservoir", lambda spark, d: chernoff_items.chernoff_items(streams.words(spark, d), S_WORDS, DELTA, "scheduled", presample=50_000), f"WITH {SQL_WORDS}, {_RESERVOIR} {sql_scheduled('res', S_WORDS)}")
-add("inplace_topk_items", lambda spark, d: chernoff_items.inplace_topk_items(cut(streams.words(spark, d)), 2000, 100_000))
+SQL_INPLACE = """seen AS MATERIALIZED (SELECT (seq - 1) // 100000 AS r, item, count(*) AS cnt, min(seq) AS first FROM words GROUP BY ALL),
+  held AS (
+    SELECT r, item, CAST(cnt AS HUGEINT) AS cnt FROM (SELECT * FROM seen WHERE r = 0 ORDER BY first LIMIT 2000) QUALIFY row_number() OVER (ORDER BY cnt DESC, item) <= 1000
+    UNION ALL
+    SELECT r, item, cnt FROM (
+      SELECT max(r) AS r, item, CAST(sum(cnt) AS HUGEINT) AS cnt FROM (
+        SELECT r + 1 AS r, item, cnt FROM held
+        UNION ALL SELECT r, item, cnt FROM (
+          SELECT s.r, s.item, CAST(s.cnt AS HUGEINT) AS cnt, h.item IS NOT NULL AS known, row_number() OVER (PARTITION BY h.item IS NULL ORDER BY s.first) AS place
+          FROM seen s JOIN (SELECT max(r) AS r FROM held) l ON s.r = l.r + 1 LEFT JOIN held h ON h.item = s.item) WHERE known OR place <= 1000)
+      GROUP BY item) WHERE r <= (SELECT max(r) FROM seen) QUALIFY row_number() OVER (ORDER BY cnt DESC, item) <= 1000)"""
+add("inplace_topk_items", lambda spark, d: chernoff_items.inplace_topk_items(cut(streams.words(spark, d)), 2000, 100_000), f"WITH RECURSIVE {SQL_WORDS}, {SQL_INPLACE} SELECT item, CAST(cnt AS BIGINT) AS cnt FROM held WHERE r = (SELECT max(r) FROM seen)")
 add("lossy_items_words", lambda spark, d: lossy_items.lossy_items(streams.words(spark, d), S_WORDS, 0.0001), f"WITH {SQL_WORDS} {sql_lossy('words', S_WORDS, 0.0001)}")
 add("lossy_items_zipf15", lambda spark, d: lossy_items.lossy_items(streams.zipf(spark, d, 1.5), S_ZIPF, 0.0001), f"WITH {sql_zipf(1.5)} {sql_lossy('zipf', S_ZIPF, 0.0001)}")
 add("lossy_items_customers", lambda spark, d: lossy_items.lossy_items(streams.customers(spark, d), 0.001, 0.0004), "WITH cust AS (SELECT row_number() OVER (ORDER BY o_orderdate, o_orderkey) AS seq, CAST(o_custkey AS VARCHAR) AS item FROM orders) " + sql_lossy("cust", 0.001, 0.0004))
@@ -219,8 +231,9 @@ def sql_group_test(view: str, s: float, bits: int, width: int, depth: int) -> st
 
 
 add("group_test_zipf", lambda spark, d: sketches.group_test_items(cut(streams.zipf(spark, d, 1.5)), 0.01, 15), f"WITH {sql_zipf(1.5)}, {sql_group_test('zipf', 0.01, 15, 2048, 3)}")
-add("builtin_freq_items", lambda spark, d: sketches.builtin_freq_items(streams.event_types(spark, d), 0.05))
-add("builtin_top_items", lambda spark, d: sketches.approx_top(streams.event_types(spark, d), 5))
+# There are five types: fewer than either sketch has counters.
+add("builtin_freq_items", lambda spark, d: sketches.builtin_freq_items(streams.event_types(spark, d), 0.05), "SELECT DISTINCT event_type AS item FROM events")
+add("builtin_top_items", lambda spark, d: sketches.approx_top(streams.event_types(spark, d), 5), "SELECT event_type AS item, count(*) AS est FROM events GROUP BY event_type")
 add("domain_size", lambda spark, d: sketches.domain_size(streams.parts(spark, d)).select("exact"), "SELECT count(DISTINCT l_partkey) AS exact FROM lineitem")
 
 # ---- itemsets ------------------------------------------------------------------------------------
@@ -235,22 +248,46 @@ _BASKETS: dict[str, tuple[Query, str, float]] = {
 for _n, (_make, _sql, _s) in _BASKETS.items():
     add(f"exact_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(exact.exact_itemsets(cut(make(spark, d)), s)), f"WITH {_sql}, {sql_sets(_s)} {_SETS}")
     add(f"chernoff_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(itemsets.chernoff_itemsets(cut(make(spark, d)), s, DELTA)), f"WITH {_sql}, {sql_sets(_s, _segment(_s))} {_SETS}")
+# The SQL above ends at three items; under these names the pairs have that of every length.
+for _n, _run in (("exact_itemsets_pairs", set_sql.exact(0.05, "found")), ("chernoff_itemsets_pairs", set_sql.merged(0.05, _segment(0.05), DELTA))):
+    add(f"{_n}_all_lengths", QUERIES[_n], f"WITH RECURSIVE {SQL_PAIRS}, {_run} {set_sql.shown('found')}")
+SQL_TAGS = """baskets AS (SELECT row_number() OVER (ORDER BY page_id) AS seq, items FROM (SELECT page_id, list_sort(list_distinct(regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1))) AS items FROM pages) WHERE len(items) > 0)"""
+SQL_TURNS = f"""baskets AS (SELECT row_number() OVER (ORDER BY conv_id, turn) AS seq, items FROM (SELECT conv_id, turn, list_sort(list_distinct(regexp_extract_all(lower(text), {_W}))) AS items FROM conversations) WHERE len(items) > 0)"""
+SQL_DIMS = """baskets AS (SELECT row_number() OVER (ORDER BY vec_id) AS seq, items FROM (
+  SELECT vec_id, list_sort(list('d' || CAST(i AS VARCHAR)) FILTER (x > CAST(0.1 AS FLOAT))) AS items FROM (SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) - 1 AS i FROM embeddings) GROUP BY vec_id) WHERE len(items) > 0)"""
+SQL_ORDER_TYPES = """baskets AS (SELECT row_number() OVER (ORDER BY l_orderkey) AS seq, items FROM (
+  SELECT l_orderkey, list_sort(list_distinct(list(concat_ws(chr(31), p_brand, p_type)))) AS items FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY l_orderkey))"""
+SQL_CUSTOMERS = """baskets AS (SELECT row_number() OVER (ORDER BY o_custkey) AS seq, items FROM (
+  SELECT o_custkey, list_sort(list_distinct(list(CAST(l_partkey AS VARCHAR)))) AS items FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY o_custkey))"""
+SQL_SESSIONS = """baskets AS (SELECT row_number() OVER (ORDER BY user_id, session) AS seq, items FROM (
+  SELECT user_id, session, list_sort(list_distinct(list(event_type))) AS items FROM (
+    SELECT user_id, event_type, sum(far) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM (
+      SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS far FROM events))
+  WHERE event_type IS NOT NULL GROUP BY user_id, session))"""
+SQL_LABELLED = SQL_SENTENCE_ROWS + ", baskets AS (SELECT row_number() OVER (ORDER BY doc_id, pos) AS seq, items FROM srows WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0))"
 # Every page has the same 18 tags: all 2**18 - 1 sets of them are frequent.
-add("exact_itemsets_tags", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.page_tags(spark, d)), 0.5, 2)))
-add("exact_itemsets_turns", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.turns(spark, d)), 0.1)))
-add("exact_itemsets_dims", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.active_dims(spark, d)), 0.2)))
-add("exact_itemsets_types", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.order_types(spark, d)), 0.002)))
-add("exact_itemsets_customers", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.customer_parts(spark, d)), 0.02)))
-add("exact_itemsets_sessions", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.user_sessions(spark, d)), 0.05)))
-add("exact_itemsets_labelled", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.labelled_sentences(spark, d)), 0.02)))
+add("exact_itemsets_tags", lambda spark, d: keyed(exact.exact_itemsets(cut(baskets.page_tags(spark, d)), 0.5, 2)), f"WITH {SQL_TAGS}, {sql_sets(0.5, None, 2)} {_SETS}")
+for _n, (_make, _sql, _s) in {
+    "turns": (baskets.turns, SQL_TURNS, 0.1),
+    "dims": (baskets.active_dims, SQL_DIMS, 0.2),
+    "types": (baskets.order_types, SQL_ORDER_TYPES, 0.002),
+    "customers": (baskets.customer_parts, SQL_CUSTOMERS, 0.02),
+    "sessions": (baskets.user_sessions, SQL_SESSIONS, 0.05),
+    "labelled": (baskets.labelled_sentences, SQL_LABELLED, 0.02),
+}.items():
+    add(f"exact_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(exact.exact_itemsets(cut(make(spark, d)), s)), f"WITH RECURSIVE {_sql}, {set_sql.exact(_s, 'found')} {set_sql.shown('found')}")
 add("fp_growth_brands", lambda spark, d: keyed(exact.fp_growth_itemsets(baskets.order_brands(spark, d), 0.02)), f"WITH {SQL_BRANDS}, {sql_sets(0.02)} {_SETS}")
 add("chernoff_itemsets_arrow", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, local="arrow")), f"WITH {SQL_SENTENCES}, {sql_sets(0.02, _segment(0.02))} {_SETS}")
-add("chernoff_itemsets_eager", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, fold="eager")))
-add("chernoff_itemsets_fold", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, fold="sequential", c_max=0.01)))
-add("chernoff_itemsets_reserve", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, reserve=200)))
-add("batch_lossy_sentences", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000)))
-add("batch_lossy_raised", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000, raise_threshold="strict")))
-add("two_scan_sentences", lambda spark, d: itemsets.two_scan_sample(cut(baskets.sentences(spark, d)), 0.02, 0.005, max_len=None, sample=8000).select(exact.itemset_key(F.col("items")).alias("itemset"), "k", "cnt", "border"))
+add("chernoff_itemsets_eager", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, fold="eager")), f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.eager(0.02, _segment(0.02), DELTA)} {set_sql.shown('found')}")
+add("chernoff_itemsets_fold", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, fold="sequential", c_max=0.01)), f"WITH RECURSIVE {SQL_BRANDS}, {set_sql.in_turn(0.1, _segment(0.1, 50), DELTA, most=b.itemset_pool_bound(0.1, DELTA, 0.01)[1])} {set_sql.shown('found')}")
+add("chernoff_itemsets_reserve", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, reserve=200)), f"WITH RECURSIVE {SQL_BRANDS}, {set_sql.in_turn(0.1, _segment(0.1, 50), DELTA, reserve=200)} {set_sql.shown('found')}")
+add("batch_lossy_sentences", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000)), f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.batches(0.02, 0.002, 8000)} {set_sql.shown('found')}")
+add("batch_lossy_raised", lambda spark, d: keyed(itemsets.batch_lossy_itemsets(cut(baskets.sentences(spark, d)), 0.02, 0.002, 8000, raise_threshold="strict")), f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.batches(0.02, 0.002, 8000, b.min_count_sql('(SELECT count(*) FROM baskets)', 0.02 + 0.002))} {set_sql.shown('found')}")
+add(
+    "two_scan_sentences",
+    lambda spark, d: itemsets.two_scan_sample(cut(baskets.sentences(spark, d)), 0.02, 0.005, max_len=None, sample=8000).select(exact.itemset_key(F.col("items")).alias("itemset"), "k", "cnt", "border"),
+    f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.two_scans(0.02, 0.005, 8000)} SELECT replace(itemset, chr(30), '|') AS itemset, CAST(k AS INTEGER) AS k, CAST(cnt AS BIGINT) AS cnt, border FROM found",
+)
 _FOUND = lambda spark, d: exact.exact_itemsets(cut(baskets.order_brands(spark, d)), 0.02)
 
 
@@ -325,9 +362,50 @@ def _levels(spark: SparkSession, d: str) -> DataFrame:
     return measures.by_level(exact.exact_itemsets(source, 0.02), itemsets.chernoff_itemsets(source, 0.02, DELTA))
 
 
-add("accuracy_by_level", _levels)
-add("undercount_lossy", lambda spark, d: measures.max_undercount(exact.item_counts(streams.words(spark, d)), lossy_items.lossy_items(streams.words(spark, d), S_WORDS, 0.0001), streams.words(spark, d).count()))
-add("exact_counts_chernoff", lambda spark, d: measures.exact_count_rate(exact.item_counts(streams.words(spark, d)), chernoff_items.chernoff_items(streams.words(spark, d), S_WORDS)))
+add("accuracy_by_level", _levels, f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.exact(0.02)}, {set_sql.merged(0.02, _segment(0.02), DELTA)} {set_sql.by_level()}")
+_SQL_ALL = "c AS (SELECT item, count(*) AS true_cnt FROM words GROUP BY item)"
+add(
+    "undercount_lossy",
+    lambda spark, d: measures.max_undercount(exact.item_counts(streams.words(spark, d)), lossy_items.lossy_items(streams.words(spark, d), S_WORDS, 0.0001), streams.words(spark, d).count()),
+    f"WITH {SQL_WORDS}, {_SQL_ALL}, m AS ({sql_lossy('words', S_WORDS, 0.0001)}) SELECT round(max((true_cnt - cnt) / CAST((SELECT count(*) FROM words) AS DOUBLE)), 9) AS max_undercount FROM m JOIN c USING (item)",
+)
+add(
+    "exact_counts_chernoff",
+    lambda spark, d: measures.exact_count_rate(exact.item_counts(streams.words(spark, d)), chernoff_items.chernoff_items(streams.words(spark, d), S_WORDS)),
+    f"WITH {SQL_WORDS}, {_SQL_ALL}, m AS ({sql_segmented('words', S_WORDS)}) SELECT round(avg(CASE WHEN true_cnt = cnt THEN 1.0::DOUBLE ELSE 0 END), 6) AS exact_count_rate FROM m JOIN c USING (item)",
+)
+
+
+def _region_errors(spark: SparkSession, d: str) -> DataFrame:
+    words = cut(streams.words(spark, d))
+    return measures.region_errors(exact.item_counts(words), lossy_items.lossy_items(words, S_WORDS, 0.0001), words.count(), S_WORDS, 0.0001)
+
+
+_AT = [b.min_count_sql("(SELECT count(*) FROM words)", x) for x in (S_WORDS - 0.0001, S_WORDS, S_WORDS + 0.0001)]
+add(
+    "region_errors_lossy",
+    _region_errors,
+    f"""WITH {SQL_WORDS}, {_SQL_ALL}, m AS ({sql_lossy('words', S_WORDS, 0.0001)}) SELECT CAST(count(*) FILTER (true_cnt >= {_AT[0]} AND true_cnt < {_AT[1]} AND cnt IS NOT NULL) AS BIGINT) AS false_pos_near,
+    CAST(count(*) FILTER (true_cnt >= {_AT[1]} AND true_cnt <= {_AT[2]} AND cnt IS NULL) AS BIGINT) AS false_neg_near FROM c LEFT JOIN m USING (item)""",
+)
+
+
+def _predicted(spark: SparkSession, d: str) -> DataFrame:
+    """Precision foretold from the region beside that of the miner."""
+    words = cut(streams.words(spark, d))
+    region = measures.critical_region(exact.item_counts(words), words.count(), S_WORDS, 0.0001)
+    seen = measures.accuracy(exact.exact_items(words, S_WORDS), lossy_items.lossy_items(words, S_WORDS, 0.0001))
+    foretold = F.round(F.col("above") / (F.col("above") + F.col("in_region")), 6).alias("predicted")
+    return region.select(foretold).crossJoin(seen.select(F.col("precision").alias("measured")))  # one row each
+
+
+add(
+    "predicted_precision_lossy",
+    _predicted,
+    f"""WITH {SQL_WORDS}, t AS ({sql_exact('words', S_WORDS)}), m AS ({sql_lossy('words', S_WORDS, 0.0001)}), r AS ({sql_region('words', S_WORDS, 0.0001)})
+    SELECT round(above / CAST(above + in_region AS DOUBLE), 6) AS predicted, round((SELECT count(*) FROM t JOIN m USING (item)) / CAST((SELECT count(*) FROM m) AS DOUBLE), 6) AS measured FROM r""",
+)
+add("naive_itemsets_days", lambda spark, d: exact.naive_itemsets(baskets.user_days(spark, d)).select(exact.itemset_key(F.col("items")).alias("itemset"), F.size("items").alias("k"), "cnt"), f"WITH RECURSIVE {SQL_DAYS}, {set_sql.grown('every', '0', '1')} {set_sql.shown('every')}")
 
 # ---- arrival orders ------------------------------------------------------------------------------
 
@@ -349,7 +427,11 @@ for _kind, _key in {
     "FL": "CASE WHEN item IN (SELECT item FROM often) THEN 1 ELSE 0 END, seq",
 }.items():
     add(f"reorder_{_kind}", _order(_kind), f"WITH {SQL_PARTS}, {_OFTEN} SELECT row_number() OVER (ORDER BY {_key}) AS seq, item FROM parts")
-add("shift_region_zipf", lambda spark, d: exact.exact_items(arrivals.shift_into_region(cut(streams.zipf(spark, d, 1.5)), 0.001, 0.0001, 10), 0.001))
+_LOW, _HIGH = (b.min_count_sql("(SELECT count(*) FROM zipf)", x) for x in (0.001 - 0.0001, 0.001))
+SQL_SHIFTED = f"""shifted AS (WITH c AS (SELECT item, count(*) AS n FROM zipf GROUP BY item HAVING count(*) >= {_HIGH}),
+  want AS (SELECT item, {_LOW} + {uint32_sql('item', 'shift')} % greatest(1, {_HIGH} - {_LOW}) AS want FROM (SELECT * FROM c ORDER BY n, item LIMIT 10))
+  SELECT seq, CASE WHEN want IS NULL OR row_number() OVER (PARTITION BY item ORDER BY md5('shift:' || CAST(seq AS VARCHAR))) <= want THEN item ELSE 'fresh-' || CAST(seq AS VARCHAR) END AS item FROM zipf LEFT JOIN want USING (item))"""
+add("shift_region_zipf", lambda spark, d: exact.exact_items(arrivals.shift_into_region(cut(streams.zipf(spark, d, 1.5)), 0.001, 0.0001, 10), 0.001), f"WITH {sql_zipf(1.5)}, {SQL_SHIFTED} {sql_exact('shifted', 0.001)}")
 
 # ---- operators around ----------------------------------------------------------------------------
 
@@ -437,7 +519,8 @@ def _udtf(spark: SparkSession, d: str) -> DataFrame:
     return sql_surface.mine_by_group(spark, view, "event_type", "user_id", "event_id", 0.001)
 
 
-add("udtf_frequent_items", _udtf)
+# A group has fewer users than the pool has room for, so nothing is ever pruned.
+add("udtf_frequent_items", _udtf, f"SELECT CAST(user_id AS VARCHAR) AS item, count(*) AS cnt FROM events JOIN (SELECT event_type, count(*) AS n FROM events GROUP BY event_type) USING (event_type) GROUP BY event_type, user_id, n HAVING count(*) >= {b.min_count_sql('n', 0.001)}")
 
 # ---- streams -------------------------------------------------------------------------------------
 
