@@ -205,8 +205,8 @@ add("inplace_topk_items", lambda spark, d: chernoff_items.inplace_topk_items(cut
 add("lossy_items_words", lambda spark, d: lossy_items.lossy_items(streams.words(spark, d), S_WORDS, 0.0001), f"WITH {SQL_WORDS} {sql_lossy('words', S_WORDS, 0.0001)}")
 add("lossy_items_zipf15", lambda spark, d: lossy_items.lossy_items(streams.zipf(spark, d, 1.5), S_ZIPF, 0.0001), f"WITH {sql_zipf(1.5)} {sql_lossy('zipf', S_ZIPF, 0.0001)}")
 add("lossy_items_customers", lambda spark, d: lossy_items.lossy_items(streams.customers(spark, d), 0.001, 0.0004), "WITH cust AS (SELECT row_number() OVER (ORDER BY o_orderdate, o_orderkey) AS seq, CAST(o_custkey AS VARCHAR) AS item FROM orders) " + sql_lossy("cust", 0.001, 0.0004))
-add("sticky_items_words", lambda spark, d: lossy_items.sticky_items(streams.words(spark, d), 0.01, 0.001), f"WITH {SQL_WORDS} {sql_sticky('words', 0.01, 0.001, 8)}")
-add("sticky_items_zipf15", lambda spark, d: lossy_items.sticky_items(streams.zipf(spark, d, 1.5), 0.01, 0.001), f"WITH {sql_zipf(1.5)} {sql_sticky('zipf', 0.01, 0.001, 8)}")
+add("sticky_items_words", lambda spark, d: lossy_items.sticky_items(streams.words(spark, d), 0.01, 0.001), f"WITH {SQL_WORDS} {sql_sticky('words', 0.01, 0.001)}")
+add("sticky_items_zipf15", lambda spark, d: lossy_items.sticky_items(streams.zipf(spark, d, 1.5), 0.01, 0.001), f"WITH {sql_zipf(1.5)} {sql_sticky('zipf', 0.01, 0.001)}")
 
 
 def sql_count_sketch(view: str, top: int, width: int, depth: int) -> str:
@@ -318,7 +318,7 @@ def _lookup(spark: SparkSession, d: str) -> DataFrame:
 add(
     "benchmark_support",
     _lookup,
-    f"""WITH {SQL_SENTENCES}, q AS (SELECT item_id AS qid, list_slice(list_sort(list_distinct(regexp_extract_all(lower(text), {_W}))), 1, 2) AS items FROM benchmark)
+    f"""WITH {SQL_SENTENCES}, q AS (SELECT item_id AS qid, list_sort(list_distinct(regexp_extract_all(lower(text), {_W}))) AS items FROM benchmark)
     SELECT qid, CAST((SELECT count(*) FROM baskets WHERE list_has_all(baskets.items, q.items)) AS BIGINT) AS cnt FROM q""",
 )
 
@@ -445,8 +445,8 @@ _SQL_DW = f"dw AS (SELECT lang, source, unnest(regexp_extract_all(lower(text), {
 add("support_cube", lambda spark, d: relational.support_cube(_doc_words(spark, d), ["lang", "source"]), f"WITH {_SQL_DW} SELECT lang, source, count(*) AS cnt, CAST(grouping(lang, source) AS INTEGER) AS gid FROM dw GROUP BY CUBE (lang, source)")
 add("support_rollup", lambda spark, d: relational.support_rollup(_doc_words(spark, d), ["lang", "source"]), f"WITH {_SQL_DW} SELECT lang, source, count(*) AS cnt, CAST(grouping(lang, source) AS INTEGER) AS gid FROM dw GROUP BY ROLLUP (lang, source)")
 add("grouping_sets_support", lambda spark, d: relational.grouping_sets_support(_doc_words(spark, d), [["lang"], ["source"], []], ["lang", "source"]), f"WITH {_SQL_DW} SELECT lang, source, count(*) AS cnt, CAST(grouping(lang, source) AS INTEGER) AS gid FROM dw GROUP BY GROUPING SETS ((lang), (source), ())")
-_COUNTS = lambda spark, d: _doc_words(spark, d).groupBy("lang", "item").agg(F.count(F.lit(1)).alias("cnt")).where("cnt >= 50")
-_SQL_C = f"{_SQL_DW}, c AS (SELECT lang, item, count(*) AS cnt FROM dw GROUP BY ALL HAVING count(*) >= 50)"
+_COUNTS = lambda spark, d: _doc_words(spark, d).groupBy("lang", "item").agg(F.count(F.lit(1)).alias("cnt"))
+_SQL_C = f"{_SQL_DW}, c AS (SELECT lang, item, count(*) AS cnt FROM dw GROUP BY ALL)"
 add(
     "rank_items",
     lambda spark, d: relational.rank_items(_COUNTS(spark, d), ["lang"]),
