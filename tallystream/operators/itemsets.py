@@ -170,20 +170,26 @@ def chernoff_itemsets(
     segment_size: int | None = None,
     total: int | None = None,
     budget: int | None = BUDGET,
+    inner_prune: str = "end",
+    presample: int | None = None,
 ) -> DataFrame:
     """(items, k, cnt) of itemsets with at least s of all baskets for certain, some perhaps missing.
 
     Segments are mined by themselves and merged. ``merge`` adds all segments up at once and prunes at
     the end; ``eager`` prunes after each segment, still in one pass; ``sequential`` goes segment by
     segment and prunes when the pool is above the bound that ``c_max`` gives (never without one).
+    ``inner_prune`` is that of ``segment_itemsets``. ``presample`` mines a reservoir of so many baskets
+    in random order instead; counts and support are then the sample's.
     """
     MiningParams(s, delta)
+    if presample is not None:
+        baskets, total = reservoir(baskets.select("seq", "items"), presample), None
     if fold not in FOLDS:
         raise ValueError(f"no such fold: {fold}")
     n = baskets.count() if total is None else total
     if not n:
         return _none(baskets).limit(0).select("items", F.size("items").alias("k"), "cnt")
-    pools = segment_itemsets(baskets, s, delta, k, max_len, local, tail, segment_size, n, budget)
+    pools = segment_itemsets(baskets, s, delta, k, max_len, local, tail, segment_size, n, budget, inner_prune)
     if fold == "merge" and reserve is None:
         pool = pools.groupBy("items").agg(F.sum("cnt").alias("cnt")).where(F.col("cnt") >= prune_floor(n, s, delta))
     else:
@@ -238,35 +244,67 @@ def _mine_buffer(beta: int, max_len: int | None, budget: int | None):
     return run
 
 
-def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
-    """(items, cnt, delta): entries of lossy counting over itemsets, a buffer of beta buckets at a time.
-
-    In each buffer the sets with at least beta occurrences are found by level-wise search; only they
-    can enter. The buffer counts of all that enter anywhere are then taken exactly, and each set is a
-    fold over its buffers: an entry gains its count and goes if that and its error stay at or below
-    the bucket number.
-    """
-    w = width(eps)
-    n = baskets.count() if total is None else total
-    size = beta * w
+def _count_in_buffer(left: pa.Table, right: pa.Table) -> pa.Table:
+    """Counts in one buffer's baskets of the sets that were found in others."""
+    sets, counts = right["items"].to_pylist(), []
+    wanted, at = {x for z in sets for x in z}, {}
+    for i, basket in enumerate(left["items"].to_pylist()):
+        for x in basket:
+            if x in wanted:
+                at.setdefault(x, []).append(i)
+    bits = {}
+    for x, rows in at.items():
+        mask = np.zeros(-(-left.num_rows // 64) * 64, bool)
+        mask[rows] = True
+        bits[x] = np.packbits(mask, bitorder="little").view(np.uint64)
+    for z in sets:
+        row = bits.get(z[0])
+        for x in z[1:]:
+            other = bits.get(x)
+            row = None if row is None or other is None else row & other
+        counts.append(0 if row is None else int(np.bitwise_count(row).sum()))
+    got = pa.table({"b": right["b"], "items": right["items"], "cnt": pa.array(counts, pa.int64())})
+    return got.filter(pa.array([c > 0 for c in counts], pa.bool_()))
+
+
+def _buffer_counts(baskets: DataFrame, size: int, beta: int, max_len: int | None, n: int, budget: int | None, local: str) -> DataFrame | None:
+    """(b, items, cnt): counts by buffer of the sets with at least beta occurrences in some buffer."""
     rows = baskets.select("seq", "items", F.floor((F.col("seq") - 1) / size).cast("long").alias("b"))
-    if local == "arrow":  # a buffer in one task
+    if local == "arrow":  # a buffer in one task, for both searches
         mined = cut(rows.groupBy("b").applyInArrow(_mine_buffer(beta, max_len, budget), "b long, items array<string>, cnt long"))
-        longest = mined.agg(F.max(F.size("items"))).first()[0] or 0
-        entered = [mined.where(F.size("items") == k) for k in range(1, longest + 1)]
-    else:
-        entered = levels(rows, lambda _, c: c.where(F.col("cnt") >= beta), max_len, ("b",), budget)
+        every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(0, (n - 1) // size)).cast("long"))).alias("b")
+        missing = mined.select("items").distinct().select("items", every).join(mined.select("b", "items"), ["b", "items"], "left_anti")
+        rest = rows.groupBy("b").cogroup(missing.groupBy("b")).applyInArrow(_count_in_buffer, "b long, items array<string>, cnt long")
+        return mined.unionByName(rest)
+    entered = levels(rows, lambda _, c: c.where(F.col("cnt") >= beta), max_len, ("b",), budget)
     if not entered:
-        return _none(baskets).limit(0).withColumn("delta", F.lit(0).cast("long"))
-    named = [cut(p.select("items").distinct()) for p in entered]
-    counts = candidate_counts(rows, named, ("b",))
+        return None
+    return candidate_counts(rows, [cut(p.select("items").distinct()) for p in entered], ("b",))
+
+
+def batch_lossy_history(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "arrow") -> DataFrame:
+    """(items, cnt, delta, lives): every set that was ever an entry of lossy counting over itemsets, a
+    buffer of beta buckets at a time; its entry at the end (cnt null if it has none) and the buffers
+    after which it was held, as disjoint (start, end) spans.
+
+    In each buffer the sets with at least beta occurrences are found; only they can enter. The buffer
+    counts of all that enter anywhere are then taken exactly, and each set is a fold over its buffers:
+    an entry gains its count and goes if that and its error stay at or below the bucket number.
+    """
+    n = baskets.count() if total is None else total
+    size = beta * width(eps)
+    counts = _buffer_counts(baskets, size, beta, max_len, n, budget, local)
+    none = "array<struct<start:bigint,end:bigint>>"
+    if counts is None:
+        return _none(baskets).limit(0).withColumn("delta", F.lit(0).cast("long")).withColumn("lives", F.array().cast(none))
     full = n // size
+    last = max(0, (n - 1) // size)
     lists = counts.groupBy("items").agg(F.array_sort(F.collect_list(F.struct("b", "cnt"))).alias("by"))
-    start = F.struct(F.lit(0).cast("long").alias("f"), F.lit(0).cast("long").alias("d"), F.lit(-1).cast("long").alias("b"))
+    start = F.struct(F.lit(0).cast("long").alias("f"), F.lit(0).cast("long").alias("d"), F.lit(-1).cast("long").alias("b"), F.array().cast(none).alias("lives"))
     long = lambda c: c.cast("long")
 
     def step(acc, x):
-        # Buckets that are over before this buffer, at its end, and at the end of the entry's last one.
+        # Buckets that are over before this buffer, and at its end.
         before, end = x.b * beta, (x.b + 1) * beta
         # An entry that is kept at the end of a buffer lives through it; a later gap is decided by its end.
         lived = (acc.f > 0) & ((acc.b == x.b - 1) | (acc.f + acc.d > before))
@@ -274,15 +312,30 @@ def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max
         d = F.when(lived, acc.d).otherwise(end - beta)
         # A new entry of exactly beta has f + d at the bucket number, and is kept until the next buffer.
         stay = (f > 0) & (F.when(lived, f + d > end).otherwise(F.lit(True)) | (x.b >= full))
-        return F.struct(long(F.when(stay, f).otherwise(F.lit(0))).alias("f"), long(F.when(stay, d).otherwise(F.lit(0))).alias("d"), x.b.alias("b"))
+        # Without another count it is held as long as f + d is above the buckets so far.
+        reach = F.greatest(x.b, F.ceil((f + d) / F.lit(beta)) - 2)
+        reach = F.least(F.when(reach >= full - 1, F.lit(last)).otherwise(reach), F.lit(last))
+        lives = F.when(stay, F.concat(acc.lives, F.array(F.struct(long(x.b).alias("start"), long(reach).alias("end"))))).otherwise(acc.lives)
+        return F.struct(long(F.when(stay, f).otherwise(F.lit(0))).alias("f"), long(F.when(stay, d).otherwise(F.lit(0))).alias("d"), x.b.alias("b"), lives.alias("lives"))
 
-    done = lists.select("items", F.aggregate("by", start, step).alias("l")).where(F.col("l.f") > 0)
+    done = lists.select("items", F.aggregate("by", start, step).alias("l")).where(F.size("l.lives") > 0)
     # Entries whose last buffer lies before the last full one met its prune without a count.
-    alive = (F.col("l.b") >= full - 1) | (F.col("l.f") + F.col("l.d") > full * beta)
-    return done.where(alive).select("items", F.col("l.f").alias("cnt"), F.col("l.d").alias("delta"))
+    alive = (F.col("l.f") > 0) & ((F.col("l.b") >= full - 1) | (F.col("l.f") + F.col("l.d") > full * beta))
+    after = F.slice("l.lives", F.lit(2), F.size("l.lives"))
+    lives = F.zip_with("l.lives", after, lambda x, y: F.struct(x.start.alias("start"), F.least(x.end, F.coalesce(y.start - 1, F.lit(last).cast("long"))).alias("end")))
+    return done.select("items", F.when(alive, F.col("l.f")).alias("cnt"), F.when(alive, F.col("l.d")).alias("delta"), lives.alias("lives"))
+
+
+def batch_lossy_entries(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "arrow") -> DataFrame:
+    """(items, cnt, delta): the entries of lossy counting over itemsets after the last arrival.
+
+    ``arrow`` mines a buffer in one task, whose memory the buffer's length bounds; ``levelwise`` stays
+    in the engine.
+    """
+    return batch_lossy_history(baskets, s, eps, beta, max_len, total, budget, local).where(F.col("cnt").isNotNull()).select("items", "cnt", "delta")
 
 
-def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int | None = None, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "levelwise") -> DataFrame:
+def batch_lossy_itemsets(baskets: DataFrame, s: float, eps: float, buffer: int = 50_000, max_len: int | None = None, raise_threshold: str | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "arrow") -> DataFrame:
     """(items, k, cnt) that the batch miner reports; ``buffer`` is in baskets.
 
     ``raise_threshold`` turns it into a miner without false positives: ``strict`` reports only what

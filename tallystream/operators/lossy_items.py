@@ -43,13 +43,11 @@ def lossy_entries(stream: DataFrame, eps: float, total: int | None = None) -> Da
     before = F.col("cum") - F.col("c") - (F.col("b") - 1)
     rows = rows.withColumn("dip", before).withColumn("low", F.least(F.lit(0), F.min("dip").over(by)))
     # The count starts from the last bucket before which the entry was gone.
-    rows = rows.withColumn("start", F.when(F.col("dip") <= F.col("low"), F.col("b")))
-    rows = rows.withColumn("start", F.last("start", ignorenulls=True).over(by))
-    last = rows.where(F.col("next").isNull())
-    head = rows.select(F.col("item").alias("i"), F.col("b").alias("sb"), (F.col("cum") - F.col("c")).alias("base"))
-    found = last.join(head, (F.col("item") == F.col("i")) & (F.col("start") == F.col("sb")))
-    f = F.col("cum") - F.col("base")
-    delta = F.col("start") - 1
+    new = F.col("dip") <= F.col("low")
+    rows = rows.select("item", "b", "cum", "next", F.last(F.when(new, F.struct("b", (F.col("cum") - F.col("c")).alias("base"))), ignorenulls=True).over(by).alias("start"))
+    found = rows.where(F.col("next").isNull())
+    f = F.col("cum") - F.col("start.base")
+    delta = F.col("start.b") - 1
     alive = F.when(F.col("b") > full, F.lit(True)).otherwise(f + delta > full)
     return found.where(alive).select("item", f.alias("cnt"), delta.alias("delta"))
 
@@ -122,8 +120,8 @@ def _skip(item: Column, e: int, seed: str) -> Column:
     return F.floor(F.log(u) / F.lit(math.log1p(-(2.0**-e)))).cast("long")
 
 
-def sticky_entries(stream: DataFrame, s: float, eps: float, delta: float, seed: str = "sticky", total: int | None = None) -> DataFrame:
-    """(item, cnt): the entries of sticky sampling after the last arrival.
+def sticky_history(stream: DataFrame, s: float, eps: float, delta: float, seed: str = "sticky", total: int | None = None) -> DataFrame:
+    """(item, held): the count of every item's entry at the end of each epoch, 0 where it has none.
 
     Items are sampled independently, so each is a chain over the epochs with coins drawn from a hash
     of the item and the epoch: there are as many epochs as doublings of the stream.
@@ -133,13 +131,23 @@ def sticky_entries(stream: DataFrame, s: float, eps: float, delta: float, seed:
     epochs = sticky_epochs(n, t)
     e = epoch_column(F.col("seq"), t, epochs)
     sums = [F.sum(F.when(e == k, 1).otherwise(0)).cast("long").alias(f"c{k}") for k in range(epochs)]
-    df = stream.groupBy("item").agg(*sums).withColumn("f", F.col("c0"))
-    for k in range(1, epochs):
-        kept = F.greatest(F.lit(0), F.col("f") - _coin(F.col("item"), k, seed))
-        df = df.withColumn("f", F.when(F.col("f") > 0, kept).otherwise(F.lit(0)).cast("long"))
-        entered = F.greatest(F.lit(0), F.col(f"c{k}") - _skip(F.col("item"), k, seed))
-        df = df.withColumn("f", F.when(F.col("f") > 0, F.col("f") + F.col(f"c{k}")).otherwise(entered).cast("long"))
-    return df.where(F.col("f") > 0).select("item", F.col("f").alias("cnt"))
+    counts = stream.groupBy("item").agg(*sums)
+    item, zero = F.col("item"), F.lit(0).cast("long")
+    steps = [F.struct(F.col(f"c{k}").alias("c"), (_coin(item, k, seed) if k else zero).alias("coin"), (_skip(item, k, seed) if k else zero).alias("skip")) for k in range(epochs)]
+
+    def step(held, x):
+        before = F.coalesce(F.try_element_at(held, F.lit(-1)), zero)
+        kept = F.when(before > 0, F.greatest(zero, before - x.coin)).otherwise(zero)
+        now = F.when(kept > 0, kept + x.c).otherwise(F.greatest(zero, x.c - x.skip))
+        return F.concat(held, F.array(now))
+
+    return counts.select("item", F.aggregate(F.array(*steps), F.array().cast("array<bigint>"), step).alias("held"))
+
+
+def sticky_entries(stream: DataFrame, s: float, eps: float, delta: float, seed: str = "sticky", total: int | None = None) -> DataFrame:
+    """(item, cnt): the entries of sticky sampling after the last arrival."""
+    rows = sticky_history(stream, s, eps, delta, seed, total)
+    return rows.select("item", F.element_at("held", -1).alias("cnt")).where(F.col("cnt") > 0)
 
 
 def sticky_items(stream: DataFrame, s: float, eps: float, delta: float = 0.1, seed: str = "sticky", total: int | None = None) -> DataFrame:

@@ -92,10 +92,20 @@ def region_errors(counts: DataFrame, mined: DataFrame, n: int, s: float, eps: fl
     )
 
 
-def max_counters(spans: DataFrame) -> DataFrame:
-    """Most entries held at once, from (start, end) of each entry's life in epochs, both included."""
-    held = spans.select(F.explode(F.sequence("start", "end")).alias("epoch")).groupBy("epoch").agg(F.count(F.lit(1)).alias("held"))
-    return held.agg(F.max("held").alias("max_counters"))
+def max_counters(spans: DataFrame, block: int = 4096) -> DataFrame:
+    """Most entries held at once, from (start, end) of each entry's life in epochs, both included.
+
+    Each life adds one at its start and takes one behind its end; sums run over the epochs with a
+    change, in blocks first and then over the blocks.
+    """
+    from pyspark.sql.window import Window
+
+    change = F.explode(F.array(F.struct(F.col("start").alias("epoch"), F.lit(1).alias("d")), F.struct((F.col("end") + 1).alias("epoch"), F.lit(-1).alias("d"))))
+    by = spans.select(change.alias("x")).groupBy("x.epoch").agg(F.sum("x.d").alias("d")).withColumn("block", F.floor(F.col("epoch") / block))
+    run = by.withColumn("run", F.sum("d").over(Window.partitionBy("block").orderBy("epoch")))
+    blocks = run.groupBy("block").agg(F.sum("d").alias("d"), F.max("run").alias("most"))
+    before = F.sum("d").over(Window.orderBy("block")) - F.col("d")
+    return blocks.select((before + F.col("most")).alias("held")).agg(F.max("held").alias("max_counters"))
 
 
 def order_spread(reports: DataFrame) -> DataFrame:

@@ -1,7 +1,8 @@
 """The experiments: every workload as a table of runs with accuracy and counters beside each other.
 
 Parameters are arguments; the defaults suit the given tables. Reports hold no times, so that they
-are the same on every machine; ``bench.py`` measures those.
+are the same on every machine; ``run_times`` and ``bench.py`` measure those. Counters are the most
+that a method held at once, ``prunes`` how often it pruned, ``bound`` the pool bound of ours.
 """
 
 from __future__ import annotations
@@ -18,8 +19,12 @@ from ..sources import arrivals, baskets, streams
 from ..sources.arrivals import cut
 
 DELTA = 0.1
+#: Ours by segments and in the one ordered pass whose pool the bound speaks of, and the baselines.
+ITEM_METHODS = ("chernoff", "chernoff_pool", "lossy", "sticky")
 #: Error of the error-bounded miners, as a part of the support.
 SHARE = 0.1
+#: Buckets of a buffer at least: with fewer, copied baskets make every subset of theirs an entry.
+LEAST_BETA = 8
 
 
 # ---- counters ------------------------------------------------------------------------------------
@@ -52,6 +57,27 @@ def segment_counters(stream: DataFrame, s: float, delta: float, k: float, n: int
     return seg.groupBy("seg").agg(F.countDistinct("item").alias("d")).agg(F.max("d")).first()[0] or 0
 
 
+def sticky_counters(history: DataFrame) -> int:
+    """Entries of sticky sampling at the ends of its epochs, at the most: inside one they only grow."""
+    held = history.select(F.posexplode("held").alias("epoch", "cnt")).where(F.col("cnt") > 0)
+    return held.groupBy("epoch").agg(F.count(F.lit(1)).alias("c")).agg(F.max("c")).first()[0] or 0
+
+
+def batch_counters(history: DataFrame) -> int:
+    """Entries of the batch miner at the ends of its buffers, at the most."""
+    return measures.max_counters(history.select(F.explode("lives").alias("x")).select("x.*")).first()[0] or 0
+
+
+def fold_counters(pools: DataFrame) -> int:
+    """Sets of a segment and of the pool that it is folded into, at the most."""
+    trace = itemsets.pool_trace(pools)
+    # The pool before a segment is what the segments before have brought.
+    from pyspark.sql.window import Window
+
+    before = F.coalesce(F.lag("f_size").over(Window.orderBy("seg")), F.lit(0))
+    return trace.select((F.col("p_size") + before).alias("held")).agg(F.max("held")).first()[0] or 0
+
+
 # ---- running methods -----------------------------------------------------------------------------
 
 
@@ -59,12 +85,12 @@ def _report(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, RUN_REPORT)
 
 
-def _row(workload: str, method: str, s: float, eps: float, delta: float, n: int, truth: DataFrame, mined: DataFrame, key: str, counters: int | None) -> tuple:
+def _row(workload: str, method: str, s: float, eps: float, delta: float, n: int, truth: DataFrame, mined: DataFrame, key: str, counters: int | None, prunes: int | None, bound: float | None = None) -> tuple:
     a = measures.accuracy(truth, mined, key).first()
-    return (workload, method, float(s), float(eps), float(delta), n, a.true_size, a.mined_size, a.hits, a.recall, a.precision, counters)
+    return (workload, method, float(s), float(eps), float(delta), n, a.true_size, a.mined_size, a.hits, a.recall, a.precision, counters, prunes, bound)
 
 
-def item_runs(spark: SparkSession, workload: str, stream: DataFrame, supports: Iterable[float], methods: Iterable[str] = ("chernoff", "lossy", "sticky"), share: float = SHARE, delta: float = DELTA, lowered: bool = False, mode: str = "segmented") -> list[tuple]:
+def item_runs(spark: SparkSession, workload: str, stream: DataFrame, supports: Iterable[float], methods: Iterable[str] = ITEM_METHODS, share: float = SHARE, delta: float = DELTA, lowered: bool = False, mode: str = "segmented") -> list[tuple]:
     """Runs of the item miners over one stream. ``lowered`` gives our miner the support s - eps, and
     then its own truth."""
     stream = cut(stream)
@@ -75,16 +101,25 @@ def item_runs(spark: SparkSession, workload: str, stream: DataFrame, supports: I
         eps = round(share * s, 12)
         frequent = lambda at: counts.where(F.col("cnt") >= chernoff_items.min_count(at, n))
         for m in methods:
-            at = s - eps if lowered and m == "chernoff" else s
-            if m == "chernoff":
+            ours = m.startswith("chernoff")
+            at = s - eps if lowered and ours else s
+            bound = float(pool_size(at, delta)) if ours else None
+            if m == "chernoff_pool":
+                pool = cut(chernoff_items.sequential(stream, at, delta))
+                held, prunes = pool.agg(F.max("max_counters"), F.max("prunes")).first()
+                mined = chernoff_items.finish(pool.select("item", "cnt"), at, n)
+            elif m == "chernoff":
                 mined = chernoff_items.chernoff_items(stream, at, delta, mode, total=n)
                 held = segment_counters(stream, at, delta, 5, n) if mode == "segmented" else None
+                step = pool_size(at, delta) * (5 if mode == "segmented" else 1)
+                prunes = -(-n // step) if mode == "segmented" else n // step
             elif m == "lossy":
-                mined, held = lossy_items.lossy_items(stream, s, eps, n), lossy_counters(stream, eps, n)
+                mined, held, prunes = lossy_items.lossy_items(stream, s, eps, n), lossy_counters(stream, eps, n), n // lossy_items.width(eps)
             else:
-                entries = cut(lossy_items.sticky_entries(stream, s, eps, delta, total=n))
-                mined, held = entries.where(F.col("cnt") >= lossy_items.reported(s, eps, n)), entries.count()
-            rows.append(_row(workload, m, at, eps, delta, n, frequent(at), mined, "item", held))
+                history = cut(lossy_items.sticky_history(stream, s, eps, delta, total=n))
+                mined = history.select("item", F.element_at("held", -1).alias("cnt")).where(F.col("cnt") >= max(1, lossy_items.reported(s, eps, n)))
+                held, prunes = sticky_counters(history), lossy_items.sticky_epochs(n, lossy_items.sticky_span(s, eps, delta)) - 1
+            rows.append(_row(workload, m, at, eps, delta, n, frequent(at), mined, "item", held, prunes, bound))
     return rows
 
 
@@ -103,24 +138,27 @@ def itemset_runs(spark: SparkSession, workload: str, source: DataFrame, supports
                     if m == "chernoff":
                         pools = cut(itemsets.segment_itemsets(source, at, delta, k, max_len, "arrow", total=n))
                         pool = pools.groupBy("items").agg(F.sum("cnt").alias("cnt"))
-                        mined, held = pool.where(F.col("cnt") >= itemsets.min_count(at, n)), pool.count()
+                        mined, held = pool.where(F.col("cnt") >= itemsets.min_count(at, n)), fold_counters(pools)
+                        prunes, bound = max(1, n // max(1, round(k * pool_size(at, delta)))), float(pool_size(at, delta))
                     else:
-                        entries = cut(itemsets.batch_lossy_entries(source, s, eps, max(2, buffer // lossy_items.width(eps)), max_len, n, local="arrow"))
+                        w = lossy_items.width(eps)
+                        beta = max(LEAST_BETA, buffer // w)
+                        history = cut(itemsets.batch_lossy_history(source, s, eps, beta, max_len, n))
                         least = {None: lossy_items.reported(s, eps, n), "deficient": itemsets.min_count(s, n), "strict": itemsets.min_count(s + eps, n)}[raise_threshold]
-                        mined, held = entries.where(F.col("cnt") >= least), entries.count()
-                    rows.append(_row(workload, m, at, eps, delta, n, truth, mined, "items", held))
+                        mined, held, prunes, bound = history.where(F.col("cnt") >= least), batch_counters(history), n // (beta * w), None
+                    rows.append(_row(workload, m, at, eps, delta, n, truth, mined, "items", held, prunes, bound))
     return rows
 
 
 # ---- workloads by name ---------------------------------------------------------------------------
 
 
-def false_positives_of_batches(spark, d, supports=(0.02, 0.01)):
+def false_positives_of_batches(spark, d, supports=(0.05, 0.02, 0.01)):
     """Baseline on longer baskets: how much it reports too much."""
     return _report(spark, itemset_runs(spark, "pairs-baseline", baskets.sentence_pairs(spark, d), supports, ("batch_lossy",)))
 
 
-def raised_threshold_of_batches(spark, d, supports=(0.02, 0.01)):
+def raised_threshold_of_batches(spark, d, supports=(0.05, 0.02, 0.01)):
     """The baseline at a raised threshold, in both readings: no false positives, some misses."""
     source = cut(baskets.sentence_pairs(spark, d))
     rows = []
@@ -129,7 +167,7 @@ def raised_threshold_of_batches(spark, d, supports=(0.02, 0.01)):
     return _report(spark, rows)
 
 
-def ours_near_the_threshold(spark, d, supports=(0.02, 0.01)):
+def ours_near_the_threshold(spark, d, supports=(0.05, 0.02, 0.01)):
     """Our miner on the same baskets, at s and at s - eps."""
     source = cut(baskets.sentence_pairs(spark, d))
     rows = itemset_runs(spark, "pairs-ours", source, supports, ("chernoff",))
@@ -150,12 +188,12 @@ def vary_skew(spark, d, s=0.001, zs=(0.5, 1.0, 1.25, 1.5, 2.0, 3.0)):
     return _report(spark, rows)
 
 
-def slide_support(spark, d, z=0.5, first=0.001, step=0.0001, times=4):
+def slide_support(spark, d, z=0.5, first=0.001, step=0.0001, times=7):
     supports = [round(first - i * step, 12) for i in range(times)]
     return _report(spark, item_runs(spark, f"slide-{z}", streams.zipf(spark, d, z), supports))
 
 
-def crowd_the_region(spark, d, z=1.5, s=0.0005, moves=(0, 10, 20, 30)):
+def crowd_the_region(spark, d, z=1.5, s=0.0005, moves=(0, 10, 20, 30, 40)):
     """More and more frequent items thinned into the critical region; ours runs at s - eps."""
     stream = cut(streams.zipf(spark, d, z))
     rows = []
@@ -169,11 +207,11 @@ def orders_of_items(spark, d, z=1.5, s=0.001, orders=arrivals.ORDERS):
     stream = cut(streams.zipf(spark, d, z))
     rows = []
     for kind in orders:
-        rows += item_runs(spark, f"order-{kind}", arrivals.reorder(stream, kind, s), (s,), ("chernoff", "lossy"))
+        rows += item_runs(spark, f"order-{kind}", arrivals.reorder(stream, kind, s), (s,))
     return _report(spark, rows)
 
 
-def vary_support_itemsets(spark, d, supports=(0.02, 0.01), pairs=False):
+def vary_support_itemsets(spark, d, supports=(0.05, 0.02, 0.01, 0.005), pairs=False):
     source = baskets.sentence_pairs(spark, d) if pairs else baskets.sentences(spark, d)
     return _report(spark, itemset_runs(spark, "pairs" if pairs else "sentences", source, supports))
 
@@ -184,11 +222,11 @@ def vary_error(spark, d, s=0.02, shares=(0.4, 0.3, 0.2, 0.1, 0.05)):
 
 
 def vary_reliability(spark, d, s=0.02, deltas=(0.1, 0.01, 0.001, 0.0001)):
-    """Only our miner may answer to the reliability."""
-    return _report(spark, itemset_runs(spark, "reliability", baskets.sentences(spark, d), (s,), ("chernoff",), deltas=deltas))
+    """Only our miner may answer to the reliability; the baseline stands beside it."""
+    return _report(spark, itemset_runs(spark, "reliability", baskets.sentences(spark, d), (s,), deltas=deltas))
 
 
-def vary_length(spark, d, s=0.02, times=(1, 3)):
+def vary_length(spark, d, s=0.02, times=(1, 3, 6, 9)):
     source = cut(baskets.sentences(spark, d).select("seq", "items"))
     rows = []
     for t in times:
@@ -208,11 +246,11 @@ def orders_of_itemsets(spark, d, s=0.02, orders=arrivals.ORDERS):
     source = cut(baskets.sentences(spark, d).select("seq", "items"))
     rows = []
     for kind in orders:
-        rows += itemset_runs(spark, f"order-{kind}", arrivals.reorder(source, kind, s), (s,), ("chernoff",))
+        rows += itemset_runs(spark, f"order-{kind}", arrivals.reorder(source, kind, s), (s,))
     return _report(spark, rows)
 
 
-def vary_segment(spark, d, s=0.02, ks=(2, 5, 10)):
+def vary_segment(spark, d, s=0.02, ks=(2, 3, 5, 10, 20)):
     source = cut(baskets.sentences(spark, d).select("seq", "items"))
     rows = []
     for k in ks:
@@ -221,10 +259,57 @@ def vary_segment(spark, d, s=0.02, ks=(2, 5, 10)):
 
 
 def dependent_data(spark, d, s=0.001):
-    """Words as they come, clustered by document, and in random order: what dependence costs."""
+    """Words as they come, clustered by document, and as a reservoir of all of them, which comes in
+    random order: what dependence costs, and how the reservoir restores it."""
     words = cut(streams.words(spark, d))
-    rows = item_runs(spark, "words-natural", words, (s,), ("chernoff", "lossy"), mode="scheduled")
-    return _report(spark, rows + item_runs(spark, "words-random", arrivals.reorder(words, "RO"), (s,), ("chernoff", "lossy"), mode="scheduled"))
+    rows = item_runs(spark, "words-natural", words, (s,), mode="scheduled")
+    return _report(spark, rows + item_runs(spark, "words-reservoir", arrivals.reservoir(words, words.count()), (s,), mode="scheduled"))
+
+
+def dependent_baskets(spark, d, s=0.02):
+    source = cut(baskets.sentences(spark, d).select("seq", "items"))
+    rows = itemset_runs(spark, "sentences-natural", source, (s,))
+    return _report(spark, rows + itemset_runs(spark, "sentences-reservoir", arrivals.reservoir(source, source.count()), (s,)))
+
+
+#: Mean lengths of a basket and of a pattern in the two published streams, and how many baskets of
+#: them are made here from the generator's own seed.
+PATTERNS = {"t10i4": (10, 4), "t15i6": (15, 6)}
+PATTERN_BASKETS = 20_000
+
+
+def pattern_stream(spark, kind: str, n: int = PATTERN_BASKETS, times: int = 1) -> DataFrame:
+    length, pattern = PATTERNS[kind]
+    return cut(streams.pattern_baskets(spark, n * times, length, pattern).select("seq", "items"))
+
+
+def generated_baskets(spark, kind: str, supports=(0.02, 0.01, 0.008, 0.006), shares=(SHARE,)):
+    """Both miners on baskets of the published generator, over 10,000 items."""
+    return _report(spark, itemset_runs(spark, kind, pattern_stream(spark, kind), supports, shares=shares))
+
+
+def run_times(spark, d, s=0.001, s_sets=0.01) -> DataFrame:
+    """(workload, method, seconds): each method from its stored stream to a sink that keeps nothing,
+    run twice and timed the second time. Seconds differ from run to run."""
+    rows = []
+    for z in (0.5, 1.5):
+        stream = cut(streams.zipf(spark, d, z))
+        n = stream.count()
+        runs = {
+            "chernoff": lambda: chernoff_items.chernoff_items(stream, s, DELTA, total=n),  # noqa: B023
+            "chernoff_pool": lambda: chernoff_items.chernoff_items(stream, s, DELTA, "sequential", total=n),  # noqa: B023
+            "lossy": lambda: lossy_items.lossy_items(stream, s, SHARE * s, n),  # noqa: B023
+            "sticky": lambda: lossy_items.sticky_items(stream, s, SHARE * s, DELTA, total=n),  # noqa: B023
+        }
+        rows += [(f"zipf-{z}", name, [measures.timed(make)[0] for _ in (1, 2)][1]) for name, make in runs.items()]
+    source = cut(baskets.sentences(spark, d).select("seq", "items"))
+    n = source.count()
+    runs = {
+        "chernoff": lambda: itemsets.chernoff_itemsets(source, s_sets, DELTA, local="arrow", total=n),
+        "batch_lossy": lambda: itemsets.batch_lossy_itemsets(source, s_sets, SHARE * s_sets, total=n),
+    }
+    rows += [("sentences", name, [measures.timed(make)[0] for _ in (1, 2)][1]) for name, make in runs.items()]
+    return spark.createDataFrame(rows, "workload string, method string, seconds double")
 
 
 def pool_bounds(spark, d, supports=(0.05, 0.02, 0.01), deltas=(0.1, 0.01), k=5, max_len=None) -> DataFrame:
@@ -254,7 +339,7 @@ def segment_floors(spark: SparkSession, ks: Iterable[int] = (1, 2, 5, 10, 20), s
 
 def report_pivot(report: DataFrame, value: str = "precision") -> DataFrame:
     """(workload, s) by method."""
-    methods = ["chernoff", "lossy", "sticky", "batch_lossy"]
+    methods = ["chernoff", "chernoff_pool", "lossy", "sticky", "batch_lossy"]
     return report.groupBy("workload", "s", "eps").pivot("method", methods).agg(F.first(value))
 
 
@@ -262,22 +347,28 @@ WORKLOADS: dict[str, Callable[..., DataFrame]] = {
     "run_pairs_baseline": false_positives_of_batches,
     "run_pairs_raised": raised_threshold_of_batches,
     "run_pairs_ours": ours_near_the_threshold,
-    "run_vary_support_items": lambda spark, d: vary_support_items(spark, d, (0.001, 0.01)),
-    "run_vary_skew": lambda spark, d: vary_skew(spark, d, zs=(0.5, 1.0, 1.5, 3.0)),
+    "run_vary_support_items": vary_support_items,
+    "run_vary_support_words": lambda spark, d: _report(spark, item_runs(spark, "words", streams.words(spark, d), (0.0001, 0.001, 0.01))),
+    "run_vary_skew": vary_skew,
     "run_slide_flat": slide_support,
     "run_slide_skewed": lambda spark, d: slide_support(spark, d, 1.5),
     "run_critical_region": crowd_the_region,
     "run_orders_items": orders_of_items,
     "run_vary_support_sentences": vary_support_itemsets,
-    "run_vary_support_pairs": lambda spark, d: vary_support_itemsets(spark, d, (0.05, 0.02), True),
-    "run_vary_error": lambda spark, d: vary_error(spark, d, shares=(0.4, 0.1)),
+    "run_vary_support_pairs": lambda spark, d: vary_support_itemsets(spark, d, (0.1, 0.05, 0.02), True),
+    "run_vary_error": vary_error,
+    "run_vary_error_pairs": lambda spark, d: _report(spark, itemset_runs(spark, "error-pairs", baskets.sentence_pairs(spark, d), (0.05,), shares=(0.4, 0.3, 0.2, 0.1, 0.05))),
     "run_vary_reliability": vary_reliability,
     "run_vary_length": vary_length,
-    "run_vary_domain": lambda spark, d: vary_domain(spark, d, domains=(1000, 10_000)),
-    "run_orders_itemsets": lambda spark, d: orders_of_itemsets(spark, d, orders=("OO", "rO", "RO", "FL")),
+    "run_vary_domain": vary_domain,
+    "run_orders_itemsets": orders_of_itemsets,
     "run_vary_segment": vary_segment,
     "run_dependent_data": dependent_data,
-    "run_pool_bounds": lambda spark, d: pool_bounds(spark, d, (0.05, 0.02), (0.1,)),
+    "run_dependent_baskets": dependent_baskets,
+    "run_generated_t10i4": lambda spark, d: generated_baskets(spark, "t10i4"),
+    "run_generated_t15i6": lambda spark, d: generated_baskets(spark, "t15i6"),
+    "run_pool_bounds": lambda spark, d: pool_bounds(spark, d, (0.1, 0.08, 0.06, 0.05, 0.03, 0.02)),
     "run_precision_pivot": lambda spark, d: report_pivot(vary_skew(spark, d, zs=(1.0, 1.5))),
-    "run_order_spread": lambda spark, d: measures.order_spread(orders_of_items(spark, d, orders=("OO", "RO", "FL"))),
+    "run_order_spread": lambda spark, d: measures.order_spread(orders_of_items(spark, d)),
+    "run_times": run_times,
 }

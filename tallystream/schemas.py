@@ -11,7 +11,7 @@ ITEMSET_COUNTS = "items array<string>, k int, cnt long"
 SEGMENT_COUNTS = "seg long, n_seg long, items array<string>, cnt long"
 RUN_REPORT = (
     "workload string, method string, s double, eps double, delta double, n long, true_size long, "
-    "mined_size long, hits long, recall double, precision double, max_counters long"
+    "mined_size long, hits long, recall double, precision double, max_counters long, prunes long, bound double"
 )
 
 _T = {
