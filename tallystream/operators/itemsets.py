@@ -267,21 +267,47 @@ def _count_in_buffer(left: pa.Table, right: pa.Table) -> pa.Table:
     return got.filter(pa.array([c > 0 for c in counts], pa.bool_()))
 
 
+def _counted_elsewhere(rows: DataFrame, mined: DataFrame, last: int) -> DataFrame:
+    """``mined(b, items, cnt)`` and the counts of its sets in the other parts 0 to ``last`` of ``rows``."""
+    if not last:
+        return mined
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(last).cast("long"))).alias("b")
+    missing = mined.select("items").distinct().select("items", every).join(mined.select("b", "items"), ["b", "items"], "left_anti")
+    rest = rows.groupBy("b").cogroup(missing.groupBy("b")).applyInArrow(_count_in_buffer, "b long, items array<string>, cnt long")
+    return mined.unionByName(rest)
+
+
 def _buffer_counts(baskets: DataFrame, size: int, beta: int, max_len: int | None, n: int, budget: int | None, local: str) -> DataFrame | None:
     """(b, items, cnt): counts by buffer of the sets with at least beta occurrences in some buffer."""
     rows = baskets.select("seq", "items", F.floor((F.col("seq") - 1) / size).cast("long").alias("b"))
     if local == "arrow":  # a buffer in one task, for both searches
         mined = cut(rows.groupBy("b").applyInArrow(_mine_buffer(beta, max_len, budget), "b long, items array<string>, cnt long"))
-        every = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(0, (n - 1) // size)).cast("long"))).alias("b")
-        missing = mined.select("items").distinct().select("items", every).join(mined.select("b", "items"), ["b", "items"], "left_anti")
-        rest = rows.groupBy("b").cogroup(missing.groupBy("b")).applyInArrow(_count_in_buffer, "b long, items array<string>, cnt long")
-        return mined.unionByName(rest)
+        return _counted_elsewhere(rows, mined, max(0, (n - 1) // size))
     entered = levels(rows, lambda _, c: c.where(F.col("cnt") >= beta), max_len, ("b",), budget)
     if not entered:
         return None
     return candidate_counts(rows, [cut(p.select("items").distinct()) for p in entered], ("b",))
 
 
+def _mine_part(s: float, max_len: int | None, budget: int | None):
+    def run(t: pa.Table) -> pa.Table:
+        found = _within(mine_segment(t["items"].to_pylist(), max(1, min_count(s, t.num_rows)), max_len), budget)
+        return pa.table({"b": pa.array([t["b"][0].as_py()] * len(found), pa.int64()), "items": pa.array([x for x, _ in found], pa.list_(pa.string())), "cnt": pa.array([c for _, c in found], pa.int64())})
+
+    return run
+
+
+def partitioned_itemsets(baskets: DataFrame, s: float, max_len: int | None = None, total: int | None = None, part: int = 20_000, budget: int | None = BUDGET) -> DataFrame:
+    """(items, k, cnt) of the frequent itemsets, exactly: what is frequent in all is so in some part, so
+    parts are mined in a task each, and what any part found is counted in the others."""
+    n = baskets.count() if total is None else total
+    rows = baskets.select("items", F.floor((F.col("seq") - 1) / part).cast("long").alias("b"))
+    mined = cut(rows.groupBy("b").applyInArrow(_mine_part(s, max_len, budget), "b long, items array<string>, cnt long"))
+    counts = _counted_elsewhere(rows, mined, max(0, (n - 1) // part))
+    found = counts.groupBy("items").agg(F.sum("cnt").alias("cnt")).where(F.col("cnt") >= min_count(s, n))
+    return found.select("items", F.size("items").alias("k"), "cnt")
+
+
 def batch_lossy_history(baskets: DataFrame, s: float, eps: float, beta: int, max_len: int | None = None, total: int | None = None, budget: int | None = BUDGET, local: str = "arrow") -> DataFrame:
     """(items, cnt, delta, lives): every set that was ever an entry of lossy counting over itemsets, a
     buffer of beta buckets at a time; its entry at the end (cnt null if it has none) and the buffers

@@ -277,6 +277,7 @@ for _n, (_make, _sql, _s) in {
 }.items():
     add(f"exact_itemsets_{_n}", lambda spark, d, make=_make, s=_s: keyed(exact.exact_itemsets(cut(make(spark, d)), s)), f"WITH RECURSIVE {_sql}, {set_sql.exact(_s, 'found')} {set_sql.shown('found')}")
 add("fp_growth_brands", lambda spark, d: keyed(exact.fp_growth_itemsets(baskets.order_brands(spark, d), 0.02)), f"WITH {SQL_BRANDS}, {sql_sets(0.02)} {_SETS}")
+add("partitioned_itemsets_sentences", lambda spark, d: keyed(itemsets.partitioned_itemsets(cut(baskets.sentences(spark, d)), 0.01, part=10_000)), f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.exact(0.01, 'found')} {set_sql.shown('found')}")
 add("chernoff_itemsets_arrow", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, local="arrow")), f"WITH {SQL_SENTENCES}, {sql_sets(0.02, _segment(0.02))} {_SETS}")
 add("chernoff_itemsets_eager", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, d)), 0.02, DELTA, fold="eager")), f"WITH RECURSIVE {SQL_SENTENCES}, {set_sql.eager(0.02, _segment(0.02), DELTA)} {set_sql.shown('found')}")
 add("chernoff_itemsets_fold", lambda spark, d: keyed(itemsets.chernoff_itemsets(cut(baskets.order_brands(spark, d)), 0.1, DELTA, k=50, fold="sequential", c_max=0.01)), f"WITH RECURSIVE {SQL_BRANDS}, {set_sql.in_turn(0.1, _segment(0.1, 50), DELTA, most=b.itemset_pool_bound(0.1, DELTA, 0.01)[1])} {set_sql.shown('found')}")

@@ -132,7 +132,7 @@ def itemset_runs(spark: SparkSession, workload: str, source: DataFrame, supports
         for share in shares:
             eps = round(share * s, 12)
             at = s - eps if lowered else s
-            truth = cut(exact.exact_itemsets(source, at, max_len, n))
+            truth = cut(itemsets.partitioned_itemsets(source, at, max_len, n))
             for delta in deltas:
                 for m in methods:
                     if m == "chernoff":
@@ -211,7 +211,7 @@ def orders_of_items(spark, d, z=1.5, s=0.001, orders=arrivals.ORDERS):
     return _report(spark, rows)
 
 
-def vary_support_itemsets(spark, d, supports=(0.05, 0.02, 0.01, 0.005), pairs=False):
+def vary_support_itemsets(spark, d, supports=(0.05, 0.02, 0.01), pairs=False):
     source = baskets.sentence_pairs(spark, d) if pairs else baskets.sentences(spark, d)
     return _report(spark, itemset_runs(spark, "pairs" if pairs else "sentences", source, supports))
 
@@ -283,9 +283,9 @@ def pattern_stream(spark, kind: str, n: int = PATTERN_BASKETS, times: int = 1) -
     return cut(streams.pattern_baskets(spark, n * times, length, pattern).select("seq", "items"))
 
 
-def generated_baskets(spark, kind: str, supports=(0.02, 0.01, 0.008, 0.006), shares=(SHARE,)):
+def generated_baskets(spark, kind: str, supports=(0.02, 0.01), shares=(SHARE,)):
     """Both miners on baskets of the published generator, over 10,000 items."""
-    return _report(spark, itemset_runs(spark, kind, pattern_stream(spark, kind), supports, shares=shares))
+    return _report(spark, itemset_runs(spark, kind, pattern_stream(spark, kind), supports, shares=shares, buffer=PATTERN_BASKETS))
 
 
 def run_times(spark, d, s=0.001, s_sets=0.01) -> DataFrame:
@@ -369,6 +369,6 @@ WORKLOADS: dict[str, Callable[..., DataFrame]] = {
     "run_generated_t15i6": lambda spark, d: generated_baskets(spark, "t15i6"),
     "run_pool_bounds": lambda spark, d: pool_bounds(spark, d, (0.1, 0.08, 0.06, 0.05, 0.03, 0.02)),
     "run_precision_pivot": lambda spark, d: report_pivot(vary_skew(spark, d, zs=(1.0, 1.5))),
-    "run_order_spread": lambda spark, d: measures.order_spread(orders_of_items(spark, d)),
+    "run_order_spread": lambda spark, d: measures.order_spread(orders_of_items(spark, d, orders=("OO", "RO", "FL"))),
     "run_times": run_times,
 }

@@ -200,3 +200,31 @@ def test_benchmark_support_asks_for_all_words(spark, tmp_path):
     spark.createDataFrame([(i, t) for i, t in enumerate(lines)], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
     spark.createDataFrame([(1, "Delta gamma, beta alpha."), (2, "beta"), (3, "alpha beta omega")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
     assert {r.qid: r.cnt for r in queries.QUERIES["benchmark_support"](spark, str(tmp_path)).collect()} == {1: 2, 2: 4, 3: 0}
+
+
+def test_parts_give_the_exact_sets_and_lives_the_most_entries(spark):
+    import random
+
+    from tallystream.functions.bounds import min_count
+    from tallystream.operators import exact
+    from tallystream.plans import workloads
+
+    rng = random.Random(5)
+    rows = [(i + 1, sorted({rng.choice("aabbccdefgh") for _ in range(rng.randrange(1, 6))})) for i in range(400)]
+    df = spark.createDataFrame(rows, "seq long, items array<string>")
+    assert sets(m.partitioned_itemsets(df, 0.1, part=90)) == sets(exact.exact_itemsets(df, 0.1))
+    assert min_count(0.1, 400) == 40 and m.partitioned_itemsets(df.limit(0), 0.1).count() == 0
+    eps, beta = 0.1, 5
+    pool, most = {}, 0
+    for b in range(8):  # 400 baskets are 8 buffers of 50
+        part = [set(x) for q, x in rows if (q - 1) // 50 == b]
+        seen = {}
+        for x in part:
+            for z in (frozenset(c) for k in range(1, len(x) + 1) for c in __import__("itertools").combinations(sorted(x), k)):
+                seen[z] = seen.get(z, 0) + 1
+        for z in pool:
+            pool[z][0] += seen.get(z, 0)
+        new = {z: [c, b * beta] for z, c in seen.items() if c >= beta and z not in pool}
+        pool = {z: v for z, v in pool.items() if sum(v) > (b + 1) * beta} | new
+        most = max(most, len(pool))
+    assert workloads.batch_counters(m.batch_lossy_history(df, 0.2, eps, beta)) == most
