@@ -54,7 +54,8 @@ BASE = (
 )
 #: Kinds with a prefix or frame of their own.
 MORE = (
-    Rule("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----[A-Za-z0-9+/=\s]{0,20000}-----END [A-Z ]{0,40}PRIVATE KEY-----"),
+    # Headers and a body of any length, up to the next frame.
+    Rule("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----(?:[A-Za-z0-9+/=\s:,.]|-(?!----))*-----END [A-Z ]{0,40}PRIVATE KEY-----", version=2),
     Rule("jwt", r"\beyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
     Rule("hosted", r"\b(?:gh[pousr]_[A-Za-z0-9]{36}|glpat-[A-Za-z0-9_-]{20}|xox[abprs]-[A-Za-z0-9-]{10,}|sk_live_[A-Za-z0-9]{24,})"),
     Rule("bearer", r"\b[Bb]earer\x20+[A-Za-z0-9+/_.=-]{20,}"),

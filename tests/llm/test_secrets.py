@@ -50,3 +50,12 @@ def test_added_kinds():
     assert by["jwt"].spans("x eyJhbGciOiJI.eyJzdWIiOiIx.c2lnbmF0dXJl y") == [(2, 40)]
     assert len(by["pem"].spans("-----BEGIN RSA PRIVATE KEY-----\nMIIE\n-----END RSA PRIVATE KEY-----")) == 1
     assert by["bearer"].spans("Bearer short") == []
+
+
+def test_private_keys_of_any_length_and_with_headers():
+    rule = next(r for r in s.RULES if r.kind == "pem")
+    head, tail = "-----BEGIN RSA PRIVATE KEY-----\n", "\n-----END RSA PRIVATE KEY-----"
+    long = head + "Proc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,0A1B\n\n" + "QUJD\n" * 60_000 + tail
+    assert rule.spans("x " + long + " y") == [(2, 2 + len(long))]
+    assert rule.spans(head + "QUJD\n" + long) == [(len(head) + 5, len(head) + 5 + len(long))]
+    assert rule.spans((head + "QUJD ") * 2000) == []
