@@ -30,7 +30,7 @@ TILE = 2048
 #: Units up to this size are compared by shifting the sorted column against itself.
 SHIFTS = 48
 WORDS = 3
-#: A fingerprint with more rows than this, and more than one in HOT_SHARE, is hot.
+#: A fingerprint or component with more rows than this, and more than one in HOT_SHARE, is hot.
 HOT, HOT_SHARE = 500, 1000
 
 
@@ -189,21 +189,28 @@ def links(prints: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFram
     return dealt.mapInArrow(_compare(radius), "u long, v long")
 
 
+def _spread(rows: DataFrame, few: DataFrame, key: str, total: int) -> DataFrame:
+    """``rows`` with the columns of ``few(key, ..., n)``, which has each key once; n is its rows.
+
+    A key of many rows would send them all to one task: these few go to the rows instead. No more
+    than HOT_SHARE of them can have that part of the rows each.
+    """
+    least = max(HOT, total // HOT_SHARE)
+    hot = F.broadcast(cut(few.where(F.col("n") > least).drop("n")))
+    rest = rows.join(hot, key, "left_anti").join(few.where(F.col("n") <= least).drop("n"), key)
+    return rows.join(hot, key).unionByName(rest)
+
+
 def near_duplicates(docs: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
     """(doc_id, th, fp, component_id) of every row of ``docs(doc_id, text)``."""
     prints = cut(fingerprints(docs))
     nodes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")))
     roots = connected_components(links(nodes.select("fp"), radius, tile))
-    linked = roots.join(nodes, roots.node == nodes.fp).select("node", "root", "first")
-    low = linked.groupBy("root").agg(F.min("first").alias("low"))
-    of = linked.join(low, "root").select(F.col("node").alias("fp"), "low")
+    linked = cut(roots.join(nodes, roots.node == nodes.fp).select("fp", "root", "first"))
+    low = linked.groupBy("root").agg(F.min("first").alias("low"), F.count(F.lit(1)).alias("n"))
+    of = _spread(linked.select("fp", "root"), low, "root", linked.count()).select("fp", "low")
     ids = nodes.join(of, "fp", "left").select("fp", F.coalesce("low", "first").alias("component_id"), "n")
-    # A fingerprint of many rows would send them all to one task: these few go to the rows instead.
-    # No more than HOT_SHARE of them can have that part of the rows each.
-    least = max(HOT, prints.count() // HOT_SHARE)
-    hot = F.broadcast(cut(ids.where(F.col("n") > least).select("fp", "component_id")))
-    rest = prints.join(hot, "fp", "left_anti").join(ids.where(F.col("n") <= least).drop("n"), "fp")
-    return prints.join(hot, "fp").unionByName(rest).select("doc_id", "th", "fp", "component_id")
+    return _spread(prints, ids, "fp", prints.count()).select("doc_id", "th", "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:

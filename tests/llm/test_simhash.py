@@ -71,6 +71,25 @@ def test_documents_with_nulls_ties_and_odd_columns(spark):
     assert simhash.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_hot_fingerprints_and_components_give_the_same(spark, monkeypatch):
+    rng = random.Random(6)
+    words = [str(rng.randrange(10**6)) for _ in range(300)]
+    texts = []
+    for _ in range(60):  # near copies of one text, some of them exact
+        own = list(words)
+        own[rng.randrange(4)] = "x"
+        texts.append(" ".join(own))
+    texts += [" ".join(str(rng.randrange(10**6)) for _ in range(30)) for _ in range(20)]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    run = lambda: sorted(tuple(r) for r in simhash.near_duplicates(df).collect())
+    cold = run()
+    for hot in (0, 5):
+        monkeypatch.setattr(simhash, "HOT", hot)
+        assert run() == cold
+    prints = [brute_print(t) for t in texts]
+    assert [r[-1] for r in cold] == brute_components(prints) and len(set(brute_components(prints))) < 80
+
+
 def test_components_of_a_long_chain(spark):
     n = 200
     edges = spark.createDataFrame([(i, i + 1) for i in range(n)] + [(500, 500), (None, 3)], "u long, v long")
