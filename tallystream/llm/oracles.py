@@ -9,7 +9,7 @@ _ITEM_WORD = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
 _FOLD = "translate({0}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
 OP6 = f"""
-WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t, coalesce(source, chr(1)) AS host FROM documents),
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t, coalesce('=' || source, '') AS host FROM documents),
 w AS (SELECT rid, regexp_extract_all(t, {_WORD}) AS ws, list_filter(string_split(t, chr(10)), lambda l: regexp_matches(l, {_WORD})) AS ls, length(t) - length(translate(t, '{quality.SYMBOLS}', '')) AS n_symbols FROM d),
 win AS (SELECT rid, i, list_slice(ws, i, i + {quality.WINDOW - 1}) AS g FROM (SELECT rid, ws, unnest(range(1, len(ws) - {quality.WINDOW - 2})) AS i FROM w)),
 rep AS (SELECT rid, i FROM (SELECT rid, i, count(*) OVER (PARTITION BY rid, g) AS n FROM win) WHERE n > 1),

@@ -98,7 +98,8 @@ def frequent_lines(lines: DataFrame, line_docs: int = LINE_DOCS, line_share: flo
 
 def _key(df: DataFrame, host: str) -> list[Column]:
     text = F.coalesce(F.col("text"), F.lit(""))
-    return [F.coalesce(F.col(escaped(host)).cast("string"), F.lit("\0")).alias("host"), F.xxhash64(text).alias("t1"), F.crc32(text.cast("binary")).alias("t2")]
+    named = F.concat(F.lit("="), F.col(escaped(host)).cast("string"))
+    return [F.coalesce(named, F.lit("")).alias("host"), F.xxhash64(text).alias("t1"), F.crc32(text.cast("binary")).alias("t2")]
 
 
 def judged(docs: DataFrame, host: str = "source", line_docs: int = LINE_DOCS, line_share: float = LINE_SHARE, line_most: int = LINE_MOST) -> DataFrame:
