@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, octets
+from .common import cut, escaped, free_name, octets
 
 ROW_BYTES = 16
 #: Blocks that an old shard is cut into.
@@ -114,7 +114,7 @@ def plan(blocks: list[Block], shards: int) -> dict[tuple[int, int], int]:
                 want[j] -= b.size
                 to[b.old, b.block] = j
                 free[j] -= b.size
-            elif o < shards and free[o] >= b.size:
+            elif 0 <= o < shards and free[o] >= b.size:
                 to[b.old, b.block] = o
                 free[o] -= b.size
             else:
@@ -126,16 +126,22 @@ def plan(blocks: list[Block], shards: int) -> dict[tuple[int, int], int]:
     return to
 
 
+def _of_row(old_shard) -> dict:
+    """What a row is known by: its id, size and checksum, and its old shard, -1 for null."""
+    return {
+        "doc_id": F.col("doc_id").cast("long"),
+        "size": octets(F.col("text")) + ROW_BYTES,
+        "text_crc32": F.crc32(F.coalesce(F.col("text"), F.lit("")).cast("binary")),
+        "old": F.coalesce(old_shard.cast("int"), F.lit(-1)),
+    }
+
+
 def sized(docs: DataFrame, old_shard, blocks: int = BLOCKS) -> DataFrame:
-    """(doc_id, size, text_crc32, old, block) of every row; ``old_shard`` is a column of ``docs``."""
+    """(doc_id, size, text_crc32, old, block) of every row; ``old_shard`` is a column of ``docs``,
+    and a row of none (null) comes from outside: shard -1."""
     text = F.coalesce(F.col("text"), F.lit("")).cast("binary")
-    return docs.select(
-        F.col("doc_id").cast("long").alias("doc_id"),
-        (octets(F.col("text")) + ROW_BYTES).alias("size"),
-        F.crc32(text).alias("text_crc32"),
-        old_shard.cast("int").alias("old"),
-        F.pmod(F.xxhash64("doc_id", text), F.lit(blocks)).cast("int").alias("block"),
-    )
+    block = F.pmod(F.xxhash64("doc_id", text), F.lit(blocks)).cast("int")
+    return docs.select(*[c.alias(k) for k, c in _of_row(old_shard).items()], block.alias("block"))
 
 
 def reshard(rows: DataFrame, shards: int) -> DataFrame:
@@ -159,13 +165,33 @@ def reshard(rows: DataFrame, shards: int) -> DataFrame:
     return placed.withColumn("slot", F.col("base") + F.col("rank")).drop("base", "rank")
 
 
-def rewrite(docs: DataFrame, placed: DataFrame, path: str) -> DataFrame:
-    """Writes the texts of the shards that lose or gain a row under ``path``, a folder for each, and
-    returns (shard, n_rows, n_bytes) of those; other shards' files can stay as they are. Rows are
-    found again by id, which must be distinct here."""
+def _numbered(df: DataFrame, by: list[str], name: str) -> DataFrame:
+    return df.withColumn(name, F.row_number().over(Window.partitionBy(*by).orderBy(F.lit(0))))
+
+
+def rewrite(docs: DataFrame, placed: DataFrame, path: str, old_shard=None) -> DataFrame:
+    """Writes the rows of the shards that lose or gain a row under ``path``, a folder for each, and
+    returns (shard, n_rows, n_bytes) of those; other shards' files can stay as they are.
+
+    A row is found again by id, size and checksum, null ids among them; of rows equal in these each
+    takes one of their places. Where such rows lie in several old shards, ``old_shard`` says in which,
+    as it did in ``sized``. Columns named shard or slot stay: the new ones then get an underscore.
+    """
+    key = ["doc_id", "size", "text_crc32"] + (["old"] if old_shard is not None else [])
     moved = placed.where(F.col("old") != F.col("shard"))
     hit = moved.select(F.col("old").alias("shard")).union(moved.select("shard")).distinct()
-    rows = placed.join(F.broadcast(hit), "shard", "left_semi").select("doc_id", "shard", "slot", "size")
-    full = docs.join(rows, "doc_id").repartition("shard", F.floor(F.col("slot") / 100_000))
-    full.sortWithinPartitions("shard", "slot").drop("size").write.partitionBy("shard").mode("overwrite").parquet(path)
+    rows = _numbered(placed, key, "nth").join(F.broadcast(hit), "shard", "left_semi")
+    names: dict[str, str] = {}
+    used = docs
+    for c in (*key, "nth", "shard", "slot"):
+        names[c] = free_name(used, c if c in ("shard", "slot") else f"r_{c}")
+        used = used.withColumn(names[c], F.lit(None))
+    own = _of_row(F.lit(0) if old_shard is None else old_shard)
+    keyed = docs.select("*", *[own[k].alias(names[k]) for k in key])
+    keyed = _numbered(keyed, [names[c] for c in key], names["nth"])
+    places = rows.select(*[F.col(c).alias(f"to_{c}") for c in (*key, "nth", "shard", "slot")])
+    met = [F.col(names[c]).eqNullSafe(F.col(f"to_{c}")) for c in (*key, "nth")]
+    full = keyed.join(places, met).select(*[F.col(escaped(c)) for c in docs.columns], *[F.col(f"to_{c}").alias(names[c]) for c in ("shard", "slot")])
+    full = full.repartition(names["shard"], F.floor(F.col(names["slot"]) / 100_000)).sortWithinPartitions(names["shard"], names["slot"])
+    full.write.partitionBy(names["shard"]).mode("overwrite").parquet(path)
     return rows.groupBy("shard").agg(F.count(F.lit(1)).alias("n_rows"), F.sum("size").alias("n_bytes"))

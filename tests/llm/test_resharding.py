@@ -63,3 +63,19 @@ def test_rows_get_gapless_slots(spark, tmp_path):
     back = spark.read.parquet(str(tmp_path / "out")).groupBy("shard").count().collect()
     assert sorted((x.shard, x.n_rows) for x in report.collect()) == sorted((x.shard, x["count"]) for x in back)
     assert r.reshard(r.sized(df.limit(0), F.lit(0)), 5).count() == 0
+
+
+def test_rewritten_shards_keep_null_and_repeated_ids(spark, tmp_path):
+    docs = [(i, "x" * (i % 90), i % 4, "a") for i in range(300)]
+    docs += [(None, "é", 0, "b"), (None, "é", 1, "c"), (None, None, None, "d"), (7, "x" * 7, 3, "e"), (7, "x" * 7, 3, "e"), (7, "other", 3, "f"), (8, "", None, "g")]
+    df = spark.createDataFrame(docs, "doc_id long, text string, was int, Slot string")
+    placed = r.reshard(r.sized(df, F.col("was"), 64).cache(), 6).cache()
+    assert placed.count() == len(docs)
+    report = {x.shard: (x.n_rows, x.n_bytes) for x in r.rewrite(df, placed, str(tmp_path / "out"), F.col("was")).collect()}
+    back = spark.read.parquet(str(tmp_path / "out")).collect()
+    assert set(report) == set(range(6))  # two shards are new, and each old one loses rows
+    key = lambda i, t, w, s: (str(i), str(t), str(w), s)
+    assert sorted(key(x.doc_id, x.text, x.was, x.Slot) for x in back) == sorted(key(*d) for d in docs)
+    where = sorted((x.shard, x._slot, str(x.doc_id), len((x.text or "").encode()) + 16) for x in back)
+    assert where == sorted((x.shard, x.slot, str(x.doc_id), x["size"]) for x in placed.collect())
+    assert {j: (n, sum(w[3] for w in where if w[0] == j)) for j, n in ((j, sum(w[0] == j for w in where)) for j in range(6))} == report
