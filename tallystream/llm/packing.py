@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from .common import cut, sent_in_parts, worker_store
 
@@ -222,7 +223,14 @@ def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group: int
 
 
 def sequences(docs: DataFrame, places: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
-    """(sequence_id, ids): the packed ids themselves, of documents with distinct ids."""
+    """(sequence_id, ids): the packed ids themselves.
+
+    A piece is found again by document, number and checksum, null ids among them; of pieces equal in
+    these each takes one of their places.
+    """
+
+    key = ["doc_id", "piece", "ids_crc32"]
+    nth = F.row_number().over(Window.partitionBy(*key).orderBy(F.lit(0)))
 
     def cut_ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids = WordIds(tokenizer)
@@ -231,11 +239,15 @@ def sequences(docs: DataFrame, places: DataFrame, tokenizer: str, capacity: int
             words = [(t.as_py() or b"").split() for t in b.column(0)]
             for doc, got in zip(b.column(1).to_pylist(), ids.of(words), strict=True):
                 got = np.frombuffer(got + struct.pack("<I", SEPARATOR), "<u4").astype(np.int32)
-                rows += [(doc, p, got[lo : lo + capacity]) for p, lo in enumerate(range(0, len(got), capacity))]
-            cols = list(zip(*rows, strict=True)) if rows else [(), (), ()]
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.list_(pa.int32()))], ["doc_id", "piece", "ids"])
+                parts = [got[lo : lo + capacity] for lo in range(0, len(got), capacity)]
+                rows += [(doc, p, zlib.crc32(x.tobytes()), x) for p, x in enumerate(parts)]
+            cols = list(zip(*rows, strict=True)) if rows else [(), (), (), ()]
+            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(cols, kinds, strict=True)], [*key, "ids"])
 
     cols = docs.select(F.col("text").cast("binary"), F.col("doc_id").cast("long"))
-    parts = sent_in_parts(cols).mapInArrow(cut_ids, "doc_id long, piece int, ids array<int>").join(places, ["doc_id", "piece"])
+    parts = sent_in_parts(cols).mapInArrow(cut_ids, "doc_id long, piece int, ids_crc32 long, ids array<int>").withColumn("nth", nth)
+    to = places.withColumn("nth", nth).select("sequence_id", "offset", *[F.col(c).alias(f"to_{c}") for c in (*key, "nth")])
+    parts = parts.join(to, [F.col(c).eqNullSafe(F.col(f"to_{c}")) for c in (*key, "nth")])
     parts = parts.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "ids"))).alias("parts"))
     return parts.select("sequence_id", F.flatten("parts.ids").alias("ids"))

@@ -73,3 +73,12 @@ def test_sequences_hold_the_ids(spark):
     df = spark.createDataFrame([(1, "a b c"), (2, "d"), (3, None)], "doc_id long, text string")
     got = packing.sequences(df, packing.packed(df, PATH, 8), PATH, 8).collect()
     assert sum(len(r.ids) for r in got) == 7 and sum(x == 0 for r in got for x in r.ids) == 3
+
+
+def test_sequences_keep_null_and_repeated_ids(spark):
+    t = Tokenizer.from_file(PATH)
+    docs = [(None, "a b c"), (None, "a b c"), (None, "d"), (4, "one two three four five six seven"), (4, "one two three four five six seven"), (4, "other"), (5, None)]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    got = packing.sequences(df, packing.packed(df, PATH, 8).cache(), PATH, 8).collect()
+    want = sorted(x for _, text in docs for x in t.encode(text or "", add_special_tokens=False).ids + [0])
+    assert sorted(x for r in got for x in r.ids) == want and all(len(r.ids) <= 8 for r in got)
