@@ -219,7 +219,8 @@ def pseudonym(value: Column, key: str) -> Column:
 
 
 def pseudonymise(docs: DataFrame, key: str, column: str = "text", count: str | None = None) -> DataFrame:
-    """``docs`` with every valid value in ``column`` replaced; ``count`` names a column for how many."""
+    """``docs`` with every valid value in ``column`` replaced; ``count`` names a column for how many,
+    for which one that has this name already gives way."""
     text = F.col(escaped(column))
     a, b = free_name(docs, "p_found"), free_name(docs, "p_new")
     found = F.when(text.rlike("[0-9@]"), F.regexp_extract_all(text, F.lit(PATTERN), 0))
@@ -229,5 +230,6 @@ def pseudonymise(docs: DataFrame, key: str, column: str = "text", count: str | N
     whole = F.array_join(F.zip_with(gaps, F.col(b), lambda g, v: F.concat(g, F.coalesce(v, F.lit("")))), "")
     new = F.when(F.size(a) > 0, whole).otherwise(text)
     changed = F.size(F.filter(F.zip_with(a, b, lambda x, y: x != y), lambda x: x)).cast("long")
-    cols = [new.alias(c) if c == column else F.col(escaped(c)) for c in docs.columns]
+    stay = [c for c in docs.columns if count is None or c.lower() != count.lower()]
+    cols = [new.alias(c) if c == column else F.col(escaped(c)) for c in stay]
     return df.select(*cols, *([changed.alias(count)] if count else []))

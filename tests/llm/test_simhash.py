@@ -105,3 +105,23 @@ def test_one_row_of_each_group_stays(spark):
     assert out.columns == df.columns
     assert sorted([(r.doc_id, r.text) for r in out.collect()], key=str) == sorted([(3, base), (None, "alone " * 3), (8, ""), (6, "quite other words here")], key=str)
     assert simhash.one_of_each(df.limit(0)).count() == 0
+
+
+def test_tile_pairs_of_far_population_counts_are_skipped(monkeypatch):
+    rng = random.Random(7)
+    near = [sum(1 << b for b in rng.sample(range(64), k)) for k in [4] * 64 + [30] * 64 + [60] * 64]
+    compared = []
+
+    class Counting:
+        def __getattr__(self, name):
+            return getattr(np, name)
+
+        def bitwise_count(self, x):
+            compared.append(x.shape) if x.ndim == 2 else None
+            return np.bitwise_count(x)
+
+    monkeypatch.setattr(simhash, "np", Counting())
+    found = simhash._grid(np.array(near, np.uint64), None, 3, step=64)
+    assert compared == [(64, 64)] * 3  # of six pairs of tiles
+    got = {frozenset((int(a), int(b))) for x, y in found for a, b in zip(x, y, strict=True)}
+    assert got == {frozenset((a, b)) for i, a in enumerate(near) for b in near[:i] if (a ^ b).bit_count() <= 3}
