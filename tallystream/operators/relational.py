@@ -102,9 +102,17 @@ def encode_items(stream: DataFrame) -> tuple[DataFrame, DataFrame]:
     return stream.join(book, "item").drop("item"), book
 
 
-def sampled(df: DataFrame, share: float, by: str | None = None, seed: int = 7) -> DataFrame:
-    """Bernoulli sample, or the same share of each stratum."""
-    if by is None:
+def sampled(df: DataFrame, share: float | dict, by: str | None = None, seed: int = 7) -> DataFrame:
+    """Bernoulli sample: one share for all rows, or a share for each value of ``by``.
+
+    One share holds in every stratum, however many there are, null among them; of a dict, strata that
+    it does not name are left out.
+    """
+    if not isinstance(share, dict):
         return df.sample(False, share, seed)
-    values = [r[0] for r in df.select(by).distinct().limit(1000).collect()]  # strata are few by design
-    return df.sampleBy(by, {v: share for v in values}, seed)
+    if by is None:
+        raise ValueError("shares by stratum need the column that tells the strata")
+    wanted = F.create_map(*[F.lit(x) for k, v in share.items() if k is not None for x in (k, float(v))]) if set(share) - {None} else None
+    own = F.lit(0.0) if wanted is None else F.coalesce(F.element_at(wanted, F.col(by)), F.lit(0.0))
+    return df.where(F.rand(seed) < F.when(F.col(by).isNull(), float(share.get(None, 0.0))).otherwise(own))
+

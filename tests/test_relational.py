@@ -61,3 +61,12 @@ def test_cubes_and_ranks(spark):
     assert cube[None, None] == 3 and cube["x", None] == 2 and cube[None, "p"] == 2 and len(cube) == 8
     c = df.groupBy("a", F.col("b").alias("item")).agg(F.count(F.lit(1)).alias("cnt"))
     assert r.top_per_group(c, ["a"], 1).count() == 2 and r.rank_items(c, ["a"]).count() == 3
+
+
+def test_a_share_holds_in_all_strata(spark):
+    df = spark.range(6000).selectExpr("id", "nullif(id % 3000, 0) AS g")
+    assert r.sampled(df, 1.0, "g").count() == 6000
+    assert 2700 < r.sampled(df, 0.5, "g").count() < 3300
+    some = r.sampled(df, {1: 1.0, 2: 0.0, None: 1.0}, "g").groupBy("g").count().collect()
+    assert {x.g: x["count"] for x in some} == {1: 2, None: 2}
+    assert r.sampled(df, {None: 1.0}, "g").count() == 2
