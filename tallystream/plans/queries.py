@@ -608,3 +608,25 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return keyed(itemsets.chernoff_itemsets(cut(baskets.sentences(spark, sf_dir)), 0.02, DELTA))
 
 
+# ---- statistics ----------------------------------------------------------------------------------
+
+
+def _price_statistics(spark: SparkSession, d: str) -> DataFrame:
+    """Regression, correlation and exact percentiles of prices, by flag."""
+    x, y = F.col("l_quantity"), F.col("l_extendedprice")
+    return table(spark, d, "lineitem").groupBy("l_returnflag").agg(
+        F.regr_count(y, x).alias("n"),
+        F.round(F.regr_slope(y, x), 3).alias("slope"),
+        F.round(F.regr_intercept(y, x), 2).alias("intercept"),
+        F.round(F.corr(x, y), 6).alias("corr"),
+        F.round(F.percentile(y, 0.5), 4).alias("median"),
+        F.round(F.percentile(y, 0.9), 4).alias("p90"),
+    )
+
+
+add(
+    "price_statistics",
+    _price_statistics,
+    "SELECT l_returnflag, CAST(regr_count(l_extendedprice, l_quantity) AS BIGINT) AS n, round(regr_slope(l_extendedprice, l_quantity), 3) AS slope, round(regr_intercept(l_extendedprice, l_quantity), 2) AS intercept, "
+    "round(corr(l_quantity, l_extendedprice), 6) AS corr, round(quantile_cont(l_extendedprice, 0.5), 4) AS median, round(quantile_cont(l_extendedprice, 0.9), 4) AS p90 FROM lineitem GROUP BY l_returnflag",
+)

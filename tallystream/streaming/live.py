@@ -8,6 +8,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.query import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.bounds import min_count, pool_bound, pool_size, prune_floor
@@ -118,8 +119,27 @@ def deduplicated(events: DataFrame) -> DataFrame:
     return events.dropDuplicatesWithinWatermark(["event_id"])
 
 
-def replay(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what there is now and returns its output."""
+def replayed(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> StreamingQuery:
+    """Runs a stream over what there is now, into the table ``name``; the query has its progress."""
     q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
+    return q
+
+
+def replay(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
+    """Runs a stream over what there is now and returns its output."""
+    replayed(df, name, checkpoint, mode)
     return df.sparkSession.table(name)
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a finished query dropped as later than its watermark, counted by its operators.
+
+    An operator behind a partial aggregate counts groups: put ``deduplicated`` first to count rows.
+    Spark keeps the progress of a limited number of batches; a longer run is an error.
+    """
+    most = int(SparkSession.active().conf.get("spark.sql.streaming.numRecentProgressUpdates"))
+    seen = query.recentProgress
+    if len(seen) >= most:
+        raise RuntimeError("more batches than Spark keeps the progress of: raise spark.sql.streaming.numRecentProgressUpdates")
+    return sum(op["numRowsDroppedByWatermark"] for p in seen for op in p["stateOperators"])

@@ -63,3 +63,17 @@ def test_late_rows_do_not_open_closed_windows(spark, tmp_path):
     assert {str(r.start)[:10]: r.cnt for r in out.collect()}["2024-01-01"] == 1
     twice = live.timed_events(spark.readStream.schema(kinds).parquet(path), "10 days")
     assert live.replay(live.deduplicated(twice.unionByName(twice)), "dup", str(tmp_path / "state2")).count() == 6
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    path = str(tmp_path / "in")
+    batches = [["2024-01-01 10:00:00"], ["2024-01-03 10:00:00"], ["2024-01-03 12:00:00"], ["2024-01-01 11:00:00"] * 3, ["2024-01-05 10:00:00"]]
+    k = 0
+    for ts in batches:
+        rows = [(k + i, t) for i, t in enumerate(ts)]
+        k += len(ts)
+        spark.createDataFrame(rows, "event_id long, ts string").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(path)
+    df = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
+    q = live.replayed(live.deduplicated(live.timed_events(df)), "late_counted", str(tmp_path / "state"))
+    kept = spark.table("late_counted").count()
+    assert live.late_rows(q) == 3 and kept == k - 3
