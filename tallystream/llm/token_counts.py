@@ -16,10 +16,8 @@ their rows. Sections of a document are its lines, each with the line break that
 
 from __future__ import annotations
 
-import re
-import struct
 from collections.abc import Callable, Iterator
-from itertools import accumulate, chain
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -28,8 +26,6 @@ from pyspark.sql import functions as F
 
 from .common import sent_in_parts, worker_store
 
-#: Words of which a worker remembers the spans.
-REMEMBERED = 500_000
 RULES = ("start", "majority", "share")
 Spans = list[tuple[int, int]]
 
@@ -79,59 +75,21 @@ def attribute(tokens: np.ndarray, sections: np.ndarray, rule: str = "majority")
 
 
 class TokenSpans:
-    """Character spans of the tokens of whole texts, those of a byte-level tokenizer.
-
-    Such a tokenizer cuts a text before every space and line break that stands alone between other
-    characters, so a text whose white space is all of that kind has the spans of its words, moved to
-    their places; words met before are looked up, and a worker keeps the first that it met. A text
-    with any other white space is encoded by the tokenizer as it is.
-    """
-
-    #: White space by which a text cannot be cut into words that the tokenizer treats alone.
-    hard = re.compile(r"[^\S \n]|[\x1c-\x1f]|[ \n][ \n]|^[ \n]|[ \n]$|\S{20000}")
-    cut = re.compile(r" ?[^ \n]+|\n")
+    """Character spans of the tokens of whole texts, each encoded once and as it is."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         store = worker_store("token_counts")
         if ("spans", path) not in store:
-            tok = Tokenizer.from_file(path)
-            tok.encode_special_tokens = True  # their strings in a text are text
-            store["spans", path] = (tok, {})
-        self.tokenizer, self.known = store["spans", path]
-
-    def _learn(self, new: list[str]) -> dict[str, bytes]:
-        split, model, pack, out = self.tokenizer.pre_tokenizer.pre_tokenize_str, self.tokenizer.model.tokenize, struct.pack, {}
-        for w in new:
-            plain = w.isascii() and w.strip(" ").isalpha()
-            parts = [w.replace(" ", "\u0120")] if plain else [p for p, _ in split(w)]
-            edges = [0, *accumulate(len(t.value) for p in parts for t in model(p))]
-            start, end = edges[:-1], edges[1:]
-            if not w.isascii():  # from bytes to the characters that hold them
-                char = list(accumulate(c & 0xC0 != 0x80 for c in w.encode()))
-                start, end = [char[x] - 1 for x in start], [char[x - 1] for x in end]
-            out[w] = pack(f"<{2 * len(start)}h", *chain.from_iterable(zip(start, end, strict=True)))
-        return out
+            store["spans", path] = Tokenizer.from_file(path)
+            store["spans", path].encode_special_tokens = True  # their strings in a text are text
+        self.tokenizer = store["spans", path]
 
     def of(self, texts: list[str]) -> Iterator[np.ndarray]:
-        easy = [not self.hard.search(t) for t in texts]
-        words = [self.cut.findall(t) if e else [] for t, e in zip(texts, easy, strict=True)]
-        learned = self._learn(list(set().union(*words) - self.known.keys()))
-        if len(self.known) + len(learned) <= REMEMBERED:
-            self.known.update(learned)
-            learned = {}
-        first, second = self.known.get, learned.get
-        for t, e, w in zip(texts, easy, words, strict=True):
-            if not e:
-                yield np.array(self.tokenizer.encode(t, add_special_tokens=False).offsets, np.int64).reshape(-1, 2)
-                continue
-            blobs = [first(x) or second(x) for x in w]
-            size = np.fromiter(map(len, w), np.int64, len(w))
-            many = np.fromiter(map(len, blobs), np.int64, len(w)) >> 2
-            spans = np.frombuffer(b"".join(blobs), "<i2").reshape(-1, 2).astype(np.int64)
-            spans += np.repeat(np.cumsum(size) - size, many)[:, None]
-            yield spans
+        for t in texts:
+            offsets = self.tokenizer.encode(t, add_special_tokens=False).offsets
+            yield np.fromiter(chain.from_iterable(offsets), np.int64, 2 * len(offsets)).reshape(-1, 2)
 
 
 def _count(tokenizer: str, split: Callable[[str], Spans], rule: str):
