@@ -27,7 +27,7 @@ from .components import connected_components
 RADIUS = 3
 #: Fingerprints of a unit that is compared whole, and of a tile of a larger one.
 TILE = 2048
-#: Units up to this size are compared by shifting the sorted column against itself.
+#: Units up to this size are compared many at a time, by distance in the order of population counts.
 SHIFTS = 48
 WORDS = 3
 #: A fingerprint or component with more rows than this, and more than one in HOT_SHARE, is hot.
@@ -111,6 +111,28 @@ def _grid(fp: np.ndarray, other: np.ndarray | None, radius: int, step: int = 512
     return out
 
 
+def _near(unit: np.ndarray, side: np.ndarray, fp: np.ndarray, radius: int) -> list:
+    """Pairs within the radius of many small units; rows of a side of 0 or more are met across only.
+
+    Rows go by unit and population count, so the tiles that a row's tile meets end where the counts
+    are more than the radius above its own: rows are compared at growing distance up to there.
+    """
+    pop = np.bitwise_count(fp).astype(np.int64)
+    order = np.lexsort((pop, unit))
+    side, fp = side[order], fp[order]
+    rank = (unit.astype(np.int64) * 128 + pop)[order]
+    reach = np.searchsorted(rank, rank + radius, "right")
+    out = []
+    at, d = np.arange(len(fp)), 1
+    while len(at := at[at + d < reach[at]]):
+        hit = np.bitwise_count(fp[at] ^ fp[at + d]) <= radius
+        hit &= (side[at] < 0) | (side[at] != side[at + d])
+        if hit.any():
+            out.append((fp[at[hit]], fp[at[hit] + d]))
+        d += 1
+    return out
+
+
 def _compare(radius: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def emit(found: list) -> Iterator[pa.RecordBatch]:
@@ -119,20 +141,12 @@ def _compare(radius: int):
                 yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)) for x in (a, b)], ["u", "v"])
 
         def units(key, code, side, fp) -> Iterator[pa.RecordBatch]:
-            found = []
             cuts = np.flatnonzero((np.diff(key) != 0) | (np.diff(code) != 0)) + 1
             start, end = np.r_[0, cuts], np.r_[cuts, len(key)]
             size = end - start
             unit = np.repeat(np.arange(len(size)), size)
             small = (size <= SHIFTS)[unit]
-            v, u, s = fp[small], unit[small], side[small]
-            for d in range(1, min(SHIFTS, int(size[size <= SHIFTS].max(initial=1)))):
-                # Rows of two sides are met across only; rows of one side (-1) with each other.
-                hit = (u[d:] == u[:-d]) & ((s[d:] < 0) | (s[d:] != s[:-d]))
-                hit &= np.bitwise_count(v[d:] ^ v[:-d]) <= radius
-                at = np.flatnonzero(hit)
-                if len(at):
-                    found.append((v[at], v[at + d]))
+            found = _near(unit[small], side[small], fp[small], radius)
             for k in np.flatnonzero(size > SHIFTS):
                 f, s1 = fp[start[k] : end[k]], side[start[k] : end[k]]
                 if s1[0] < 0:

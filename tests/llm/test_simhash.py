@@ -125,3 +125,29 @@ def test_tile_pairs_of_far_population_counts_are_skipped(monkeypatch):
     assert compared == [(64, 64)] * 3  # of six pairs of tiles
     got = {frozenset((int(a), int(b))) for x, y in found for a, b in zip(x, y, strict=True)}
     assert got == {frozenset((a, b)) for i, a in enumerate(near) for b in near[:i] if (a ^ b).bit_count() <= 3}
+
+
+def test_small_units_skip_tiles_of_far_population_counts(monkeypatch):
+    rng = random.Random(8)
+    fp = [sum(1 << b for b in rng.sample(range(64), k)) for k in [4] * 9 + [6] * 9 + [30] * 9 + [60] * 9]
+    fp += [x ^ 1 << rng.randrange(64) for x in fp]
+    unit = [rng.randrange(3) for _ in fp]
+    for side in ([-1] * len(fp), [rng.randrange(2) for _ in fp]):
+        compared = []
+
+        class Counting:
+            def __getattr__(self, name):
+                return getattr(np, name)
+
+            def bitwise_count(self, x, to=compared):
+                to.append(len(x))
+                return np.bitwise_count(x)
+
+        monkeypatch.setattr(simhash, "np", Counting())
+        found = simhash._near(np.array(unit), np.array(side), np.array(fp, np.uint64), 3)
+        monkeypatch.undo()
+        got = sorted(tuple(sorted((int(a), int(b)))) for x, y in found for a, b in zip(x, y, strict=True))
+        pairs = [(i, j) for i in range(len(fp)) for j in range(i) if unit[i] == unit[j]]
+        met = [(i, j) for i, j in pairs if side[i] < 0 or side[i] != side[j]]
+        assert got == sorted(tuple(sorted((fp[i], fp[j]))) for i, j in met if (fp[i] ^ fp[j]).bit_count() <= 3)
+        assert sum(compared[1:]) == sum(abs(fp[i].bit_count() - fp[j].bit_count()) <= 3 for i, j in pairs) < len(pairs)
