@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 import corpus_pipeline
 
 from . import decontaminate, licenses, oracles, packing, pseudonyms, quality, repeats, resharding, secrets, simhash, token_counts
-from .common import PSEUDONYM_KEY, TOKENIZERS, cut, table
+from .common import PSEUDONYM_KEY, TOKENIZERS, cut, octets, shared_folder, table
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -69,12 +70,13 @@ OLD_SHARDS, SHARDS = 32, 40
 @query
 def op4_resharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    rows = cut(resharding.sized(docs, F.pmod(F.xxhash64("doc_id"), F.lit(OLD_SHARDS))))
-    placed = resharding.reshard(rows, SHARDS)
+    old = F.pmod(F.xxhash64("doc_id"), F.lit(OLD_SHARDS))
+    files = f"{shared_folder(spark)}/shards-{uuid.uuid4().hex}"
+    placed = resharding.resharded(docs, old, SHARDS, files)
     return placed.select(
         "doc_id",
-        "size",
-        "text_crc32",
+        (octets(F.col("text")) + resharding.ROW_BYTES).alias("size"),
+        F.crc32(F.coalesce("text", F.lit("")).cast("binary")).alias("text_crc32"),
         F.lit("bytes").alias("law"),
         "shard",
         "slot",

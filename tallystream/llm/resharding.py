@@ -25,6 +25,8 @@ from .common import cut, escaped, free_name, octets
 ROW_BYTES = 16
 #: Blocks that an old shard is cut into.
 BLOCKS = 1024
+#: Rows of a file, about.
+ROWS_A_FILE = 100_000
 
 
 def min_cost_flow(supply: list[int], room: list[int], cost: list[list[int]]) -> list[dict[int, int]]:
@@ -136,19 +138,19 @@ def _of_row(old_shard) -> dict:
     }
 
 
+def _block(blocks: int) -> dict:
+    text = F.coalesce(F.col("text"), F.lit("")).cast("binary")
+    return {"block": F.pmod(F.xxhash64("doc_id", text), F.lit(blocks)).cast("int")}
+
+
 def sized(docs: DataFrame, old_shard, blocks: int = BLOCKS) -> DataFrame:
     """(doc_id, size, text_crc32, old, block) of every row; ``old_shard`` is a column of ``docs``,
     and a row of none (null) comes from outside: shard -1."""
-    text = F.coalesce(F.col("text"), F.lit("")).cast("binary")
-    block = F.pmod(F.xxhash64("doc_id", text), F.lit(blocks)).cast("int")
-    return docs.select(*[c.alias(k) for k, c in _of_row(old_shard).items()], block.alias("block"))
+    return docs.select(*[c.alias(k) for k, c in (_of_row(old_shard) | _block(blocks)).items()])
 
 
-def reshard(rows: DataFrame, shards: int) -> DataFrame:
-    """Adds shard and slot to ``rows(doc_id, size, text_crc32, old, block)``, which is read twice.
-
-    Slots are gapless in each shard from 0: blocks lie one after another, rows in a block by id.
-    """
+def _places(rows: DataFrame, shards: int) -> list[tuple[int, int, int, int]]:
+    """(old, block, shard, first slot) of every block: a fixed number for each old shard."""
     seen = rows.groupBy("old", "block").agg(F.sum("size").alias("size"), F.count(F.lit(1)).alias("n")).collect()
     blocks = sorted((Block(r.old, r.block, r["size"], r.n) for r in seen), key=lambda b: (b.old, b.block))
     to = plan(blocks, shards) if blocks else {}
@@ -157,14 +159,57 @@ def reshard(rows: DataFrame, shards: int) -> DataFrame:
         j = to[b.old, b.block]
         base.append((b.old, b.block, j, at[j]))
         at[j] += b.rows
-    # As many rows as there are blocks: a fixed number for each old shard.
-    places = rows.sparkSession.createDataFrame(base, "old int, block int, shard int, base long")
-    order = Window.partitionBy("old", "block").orderBy("doc_id", "text_crc32", "size")
-    ranked = rows.withColumn("rank", F.row_number().over(order) - 1)
+    return base
+
+
+_PLACE = "old int, block int, shard int, base long"
+_ORDER = ("doc_id", "text_crc32", "size")
+
+
+def reshard(rows: DataFrame, shards: int) -> DataFrame:
+    """Adds shard and slot to ``rows(doc_id, size, text_crc32, old, block)``, which is read twice.
+
+    Slots are gapless in each shard from 0: blocks lie one after another, rows in a block by id.
+    """
+    places = rows.sparkSession.createDataFrame(_places(rows, shards), _PLACE)
+    ranked = rows.withColumn("rank", F.row_number().over(Window.partitionBy("old", "block").orderBy(*_ORDER)) - 1)
     placed = ranked.join(F.broadcast(places), ["old", "block"])
     return placed.withColumn("slot", F.col("base") + F.col("rank")).drop("base", "rank")
 
 
+def resharded(docs: DataFrame, old_shard, shards: int, path: str, blocks: int = BLOCKS) -> DataFrame:
+    """Solves the flow, writes the files of the shards that lose or gain a block under ``path``, and
+    returns every row of ``docs`` with its shard and slot: those of written shards as read back from
+    there, the others from where they are.
+
+    Shard and slot are those of ``reshard``. A block says where its rows go, so a text is shuffled
+    once, to the task that writes it, and no row is looked up again. Columns named shard or slot
+    stay: the new ones then get an underscore. Files of a shard are ordered by slot in themselves.
+    """
+    shard, slot = free_name(docs, "shard"), free_name(docs, "slot")
+    key = sized(docs, old_shard, blocks)
+    places = _places(key.select("old", "block", "size"), shards)
+    moved = sorted({j for o, _, n, _ in places if o != n for j in (o, n) if j >= 0})
+    known = _of_row(old_shard) | _block(blocks)
+    own = {c: free_name(docs, f"p_{c}") for c in (*known, "base", "part")}
+    base, part = own["base"], own["part"]
+    to = docs.sparkSession.createDataFrame(places, _PLACE)
+    to = to.select(F.col("old").alias(own["old"]), F.col("block").alias(own["block"]), F.col("shard").alias(shard), F.col("base").alias(base))
+    rows = docs.select("*", *[c.alias(own[k]) for k, c in known.items()]).join(F.broadcast(to), [own["old"], own["block"]])
+
+    def ranked(rows: DataFrame, by: list[str]) -> DataFrame:
+        order = Window.partitionBy(*by, own["old"], own["block"]).orderBy(*[own[c] for c in _ORDER])
+        rows = rows.withColumn(slot, F.col(base) + F.row_number().over(order) - 1)
+        return rows.select(*[F.col(escaped(c)) for c in docs.columns], shard, slot)
+
+    # Blocks that start near each other in a shard share a task.
+    new = rows.where(F.col(shard).isin(moved)).withColumn(part, F.floor(F.col(base) / ROWS_A_FILE))
+    new = ranked(new.repartition(shard, part), [shard, part]).sortWithinPartitions(shard, slot)
+    new.write.partitionBy(shard).mode("overwrite").parquet(path)
+    back = docs.sparkSession.read.schema(new.schema).parquet(path).select(*[F.col(escaped(c)) for c in new.columns])
+    return back.unionByName(ranked(rows.where(~F.col(shard).isin(moved)), []))
+
+
 def _numbered(df: DataFrame, by: list[str], name: str) -> DataFrame:
     return df.withColumn(name, F.row_number().over(Window.partitionBy(*by).orderBy(F.lit(0))))
 
@@ -192,6 +237,6 @@ def rewrite(docs: DataFrame, placed: DataFrame, path: str, old_shard=None) -> Da
     places = rows.select(*[F.col(c).alias(f"to_{c}") for c in (*key, "nth", "shard", "slot")])
     met = [F.col(names[c]).eqNullSafe(F.col(f"to_{c}")) for c in (*key, "nth")]
     full = keyed.join(places, met).select(*[F.col(escaped(c)) for c in docs.columns], *[F.col(f"to_{c}").alias(names[c]) for c in ("shard", "slot")])
-    full = full.repartition(names["shard"], F.floor(F.col(names["slot"]) / 100_000)).sortWithinPartitions(names["shard"], names["slot"])
+    full = full.repartition(names["shard"], F.floor(F.col(names["slot"]) / ROWS_A_FILE)).sortWithinPartitions(names["shard"], names["slot"])
     full.write.partitionBy(names["shard"]).mode("overwrite").parquet(path)
     return rows.groupBy("shard").agg(F.count(F.lit(1)).alias("n_rows"), F.sum("size").alias("n_bytes"))

@@ -79,3 +79,28 @@ def test_rewritten_shards_keep_null_and_repeated_ids(spark, tmp_path):
     where = sorted((x.shard, x._slot, str(x.doc_id), len((x.text or "").encode()) + 16) for x in back)
     assert where == sorted((x.shard, x.slot, str(x.doc_id), x["size"]) for x in placed.collect())
     assert {j: (n, sum(w[3] for w in where if w[0] == j)) for j, n in ((j, sum(w[0] == j for w in where)) for j in range(6))} == report
+
+
+def test_resharded_rows_are_read_back_from_their_files(spark, tmp_path):
+    docs = [(i, "x" * (i % 90), i % 4, "a") for i in range(300)]
+    docs += [(None, "é", 0, "b"), (None, None, None, "d"), (7, "x" * 7, 3, "e"), (7, "x" * 7, 3, "e"), (9, "long " * 9000, 1, "g")]
+    df = spark.createDataFrame(docs, "doc_id long, text string, was int, Slot string")
+    want = r.reshard(r.sized(df, F.col("was"), 64), 6).collect()
+    got = r.resharded(df, F.col("was"), 6, str(tmp_path / "a"), 64)
+    assert got.columns == [*df.columns, "shard", "_slot"]
+    got = got.collect()
+    size = lambda t: len((t or "").encode()) + 16
+    assert sorted((x.shard, x._slot, str(x.doc_id), size(x.text)) for x in got) == sorted((x.shard, x.slot, str(x.doc_id), x["size"]) for x in want)
+    assert sorted(map(str, ((x.doc_id, x.text, x.was, x.Slot) for x in got))) == sorted(map(str, docs))
+    assert r.resharded(df.limit(0), F.col("was"), 6, str(tmp_path / "b")).count() == 0
+
+
+def test_shards_that_keep_their_rows_are_not_written(spark, tmp_path):
+    # Shards 0 and 1 share out what is over in the first; shard 2 has its capacity already.
+    docs = [(i, "x" * 84, 0) for i in range(40)] + [(100 + i, "x" * 84, 2) for i in range(20)]
+    df = spark.createDataFrame(docs, "doc_id long, text string, was int")
+    got = r.resharded(df, F.col("was"), 3, str(tmp_path / "a"), 4096).collect()
+    assert sorted({p.name for p in (tmp_path / "a").iterdir() if p.is_dir()}) == ["shard=0", "shard=1"]
+    assert sorted(x.doc_id for x in got if x.shard == 2) == list(range(100, 120))
+    for j in range(3):
+        assert sorted(x.slot for x in got if x.shard == j) == list(range(20))
