@@ -168,3 +168,32 @@ def test_shift_keeps_the_length(spark):
     assert exact.exact_items(after, s).count() == before - 10
     region = exact.item_counts(after).where((F.col("cnt") >= math.ceil((s - eps) * 20_000)) & (F.col("cnt") < s * 20_000)).count()
     assert region >= 10
+
+
+@pytest.mark.parametrize("strict", [True, False])
+@pytest.mark.parametrize("eager", [None, 37])
+def test_many_arrivals_at_once_are_the_arrivals_one_by_one(strict, eager):
+    for size in (None, 12.0, 12.5):
+        one, many = (c.Pool(0.05, 0.1, size, strict, eager) for _ in range(2))
+        items, rng, at = skewed(9000, 3, 900), random.Random(8), 0
+        for x in items:
+            one.add(x)
+        while at < len(items):
+            many.extend(items[at : at + (step := rng.randrange(1, 700))])
+            at += step
+        assert dict(many.count) == dict(one.count)
+        assert (many.n, many.largest, many.prunes) == (one.n, one.largest, one.prunes) and one.prunes
+
+
+def test_the_ordered_pass_takes_streams_of_any_length_and_order(spark):
+    n = 21_000_000  # more than it refused before
+    df = spark.range(1, n + 1).select(F.col("id").alias("seq"), (F.col("id") % 13).cast("string").alias("item"))
+    got = c.sequential(df, 0.05, 0.1).collect()
+    assert {r["item"]: r.cnt for r in got} == {str(k): n // 13 + (0 < k <= n % 13) for k in range(13)} and got[0].at_n == n
+    items = skewed(9000, 4, 900)
+    pool = c.Pool(0.02, 0.1)
+    for x in items:
+        pool.add(x)
+    for df in (stream(spark, items), stream(spark, items).orderBy("seq"), stream(spark, items).repartition(7, "item")):
+        got = c.sequential(df, 0.02, 0.1).collect()
+        assert {r["item"]: r.cnt for r in got} == dict(pool.count) and got[0].prunes == pool.prunes > 0
