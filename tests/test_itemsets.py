@@ -228,3 +228,34 @@ def test_parts_give_the_exact_sets_and_lives_the_most_entries(spark):
         pool = {z: v for z, v in pool.items() if sum(v) > (b + 1) * beta} | new
         most = max(most, len(pool))
     assert workloads.batch_counters(m.batch_lossy_history(df, 0.2, eps, beta)) == most
+
+
+def test_copies_of_a_long_basket_are_no_explosion(spark):
+    rows = [(i + 1, sorted(f"w{k:02}" for k in range(40)) if i < 30 else ["a", "b"] if i % 2 else ["a"]) for i in range(4000)]
+    df = spark.createDataFrame(rows, "seq long, items array<string>")
+    for how in (None, "strict", "deficient"):
+        # 30 copies are more than the 20 buckets of a buffer, so each of their 2**40 sets would enter.
+        assert set(sets(m.batch_lossy_itemsets(df, 0.2, 0.02, 1000, raise_threshold=how))) == {"a", "b", "ab"}
+    assert set(sets(m.chernoff_itemsets(df, 0.1, 0.9, segment_size=60, tail="own"))) == {"a", "b", "ab"}
+
+
+def test_a_short_last_part_is_none(spark):
+    rows = [(i + 1, ["a", "b"] if i < 180 else sorted(f"w{k:02}" for k in range(30))) for i in range(185)]
+    df = spark.createDataFrame(rows, "seq long, items array<string>")
+    assert sets(m.partitioned_itemsets(df, 0.02, part=90, max_len=1)).keys() == {"a", "b", *[f"w{k:02}" for k in range(30)]}
+    assert sets(m.partitioned_itemsets(df, 0.1, part=90)) == {"a": 180, "b": 180, "ab": 180}
+
+
+def test_baskets_are_kept_in_less_room_than_their_words(spark, tmp_path):
+    import os
+
+    from tallystream.sources import arrivals, baskets as sources
+
+    words = ["word" + chr(97 + k // 26) + chr(97 + k % 26) for k in range(300)]
+    text = " ".join(words) + "."
+    spark.createDataFrame([(i, text) for i in range(2000)], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    folder = arrivals.checkpoint_folder(spark).removeprefix("file:")
+    size = lambda: sum(os.path.getsize(os.path.join(p, f)) for p, _, fs in os.walk(folder) for f in fs)
+    before = size()
+    found = exact.exact_itemsets(sources.sentences(spark, str(tmp_path)), 0.5, 1)
+    assert found.count() == 300 and size() - before < 2000 * len(text)
