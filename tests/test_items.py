@@ -197,3 +197,19 @@ def test_the_ordered_pass_takes_streams_of_any_length_and_order(spark):
     for df in (stream(spark, items), stream(spark, items).orderBy("seq"), stream(spark, items).repartition(7, "item")):
         got = c.sequential(df, 0.02, 0.1).collect()
         assert {r["item"]: r.cnt for r in got} == dict(pool.count) and got[0].prunes == pool.prunes > 0
+
+
+def test_counters_of_runs_take_one_plan_for_any_number_of_runs(spark):
+    items = skewed(5000, 6, 900)
+    best, m = {}, 20
+    for r in range(0, 5000, 10):
+        new = {}
+        for x in items[r : r + 10]:
+            if x in best or x in new or len(new) < (m // 2 if r else m):
+                held = best if x in best else new
+                held[x] = held.get(x, 0) + 1
+        best = dict(sorted((best | new).items(), key=lambda x: (-x[1], x[0]))[: m // 2])
+    df = stream(spark, items)
+    before = spark.sparkContext._jsc.sc().dagScheduler().nextJobId()
+    assert pairs(c.inplace_topk_items(df, m, 10)) == best
+    assert spark.sparkContext._jsc.sc().dagScheduler().nextJobId() - before < 20  # there are 500 runs
