@@ -49,3 +49,25 @@ def test_parameters_are_checked():
     for bad in ((0, 0.1, 0), (1, 0.1, 0), (0.1, 0, 0), (0.1, 1, 0), (0.1, 0.1, 0.1), (0.1, 0.1, -1)):
         with pytest.raises(ValueError):
             b.MiningParams(*bad)
+
+
+def test_queries_of_bounds_read_the_given_streams(spark, tmp_path):
+    from tallystream.plans import queries, workloads
+
+    with pytest.raises(Exception, match="lineitem"):
+        workloads.segment_floors(spark, str(tmp_path))
+    spark.range(20_000).selectExpr("id % 50 AS l_partkey").write.parquet(str(tmp_path / "lineitem.parquet"))
+    run = lambda name: [tuple(r) for r in queries.QUERIES[name](spark, str(tmp_path)).collect()]
+    assert [(k, n) for k, _, _, n in run("segment_floors")] == [(1, 2), (2, 1), (5, 0), (10, 0), (20, 0)]
+    assert dict(run("bounds_examples"))["prune_floor n=parts"] == b.prune_floor(20_000, 0.001, 0.1)
+    assert {x[0]: x[2] for x in run("memory_bounds")}["lossy"] == round(math.log(2) / 0.0001)
+
+
+def test_runs_of_the_published_streams_are_on_given_baskets(spark, tmp_path):
+    from tallystream.plans import workloads
+
+    spark.range(40_000).selectExpr("id div 4 AS l_orderkey", "id % 4 AS l_partkey").write.parquet(str(tmp_path / "lineitem.parquet"))
+    spark.range(4).selectExpr("id AS p_partkey", "concat('b', id) AS p_brand", "'t' AS p_type").write.parquet(str(tmp_path / "part.parquet"))
+    for kind in workloads.GIVEN:
+        for r in workloads.given_baskets(spark, str(tmp_path), kind, (0.1,)).collect():
+            assert (r.n, r.true_size, r.mined_size, r.hits) == (10_000, 15, 15, 15)
