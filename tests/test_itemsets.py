@@ -259,3 +259,19 @@ def test_baskets_are_kept_in_less_room_than_their_words(spark, tmp_path):
     before = size()
     found = exact.exact_itemsets(sources.sentences(spark, str(tmp_path)), 0.5, 1)
     assert found.count() == 300 and size() - before < 2000 * len(text)
+
+
+def test_pools_of_copied_lines_are_counted_without_naming_their_sets(spark):
+    from tallystream.plans import workloads
+
+    df = baskets(spark, random_rows(3000, 2))
+    s, d = 0.05, 0.5
+    want = m.pool_trace(m.segment_itemsets(df, s, d, 3, local="arrow")).orderBy("seg").collect()
+    assert [tuple(r) for r in m.pool_sizes(df, s, d, 3).orderBy("seg").collect()] == [tuple(r) for r in want]
+    line, other = [f"w{k:02}" for k in range(40)], [f"w{k:02}" for k in range(30, 50)]
+    rows = [(i + 1, line if i % 800 < 60 else other if i < 800 and i % 800 < 120 else [f"x{i}"]) for i in range(1600)]
+    df = spark.createDataFrame(rows, "seq long, items array<string>")
+    both = 2**40 + 2**20 - 2**10 - 1
+    assert [tuple(r) for r in m.pool_sizes(df, 0.05, 0.1).orderBy("seg").collect()] == [(0, both, both), (1, 2**40 - 1, both)]
+    (r,) = workloads.itemset_runs(spark, "copies", df, (0.2,), ("chernoff",))
+    assert r[6] == r[7] == 0 and r[11] >= 2**40 - 1
