@@ -213,3 +213,14 @@ def test_counters_of_runs_take_one_plan_for_any_number_of_runs(spark):
     before = spark.sparkContext._jsc.sc().dagScheduler().nextJobId()
     assert pairs(c.inplace_topk_items(df, m, 10)) == best
     assert spark.sparkContext._jsc.sc().dagScheduler().nextJobId() - before < 20  # there are 500 runs
+
+
+def test_a_reservoir_is_sorted_and_no_task_holds_all_of_it(spark, monkeypatch):
+    import hashlib
+
+    df = spark.range(1, 5001).select(F.col("id").alias("seq"), F.concat(F.lit("i"), "id").alias("item"))
+    monkeypatch.setattr(type(df), "limit", lambda *_: pytest.fail("a limit keeps its rows in the heap of a task"))
+    want = sorted(range(1, 5001), key=lambda x: hashlib.md5(f"reservoir:{x}".encode()).hexdigest())
+    for n in (0, 1, 700, 5000, 9000):
+        got = sorted(map(tuple, arrivals.reservoir(df, n).collect()))
+        assert got == [(k + 1, f"i{x}") for k, x in enumerate(want[:n])], n
