@@ -224,3 +224,28 @@ def test_a_reservoir_is_sorted_and_no_task_holds_all_of_it(spark, monkeypatch):
     for n in (0, 1, 700, 5000, 9000):
         got = sorted(map(tuple, arrivals.reservoir(df, n).collect()))
         assert got == [(k + 1, f"i{x}") for k, x in enumerate(want[:n])], n
+
+
+@pytest.mark.parametrize("z, eps, pack", [(1.5, 0.013, 700), (0.5, 0.002, 1 << 20), (3.0, 0.2, 100)])
+def test_packed_counts_give_the_entries_and_how_many_are_held(spark, monkeypatch, z, eps, pack):
+    monkeypatch.setattr(lossy_items, "PACK", pack)
+    df = streams.zipf_stream(spark, 5003, z, 500).repartition(3)
+    history = lossy_items.lossy_history(df, eps).collect()
+    want = {(r["item"], r.cnt, r.delta) for r in lossy_items.lossy_sequential(df, eps).collect()}
+    assert {(r["item"], r.cnt, r.delta) for r in history if r.cnt is not None} == want
+    # Entries at the ends of buckets, counted by a pass over each of the shorter streams.
+    w, held, most = lossy_items.width(eps), 0, {}
+    for r in history:
+        if r.cnt is None:
+            most[r.epoch] = most.get(r.epoch, 0) + r.d
+    for e in range(5003 // w + 1):
+        held += most.get(e, 0)
+        if e in (1, 2, 5003 // w):
+            assert held == lossy_items.lossy_sequential(df.where(F.col("seq") <= e * w), eps).count()
+
+
+def test_a_stream_packed_or_counted_once_serves_many_runs(spark):
+    df = streams.zipf_stream(spark, 5000, 1.0, 500)
+    packed, counted = c.packed(df).cache(), c.segment_counts(df, 0.02, 0.1, total=5000)
+    assert sorted(c.sequential(packed, 0.02, 0.1).collect()) == sorted(c.sequential(df, 0.02, 0.1).collect())
+    assert sorted(c.chernoff_items(counted, 0.02, total=5000).collect()) == sorted(c.chernoff_items(df, 0.02).collect())
