@@ -78,3 +78,18 @@ def test_fields(spark):
     df = spark.createDataFrame([(1, "a b", "c d e"), (2, None, "x")], "doc_id long, title string, body string")
     got = {(r.doc_id, r.field): r.n_tokens for r in c.field_counts(df, ["title", "body"], PATH).collect()}
     assert got[1, "title"] == 2 and got[1, "body"] == 3 and got[1, None] == 1
+
+
+def test_spans_from_bytes_are_taken_only_where_tokens_are_the_text():
+    spans = c.TokenSpans(PATH)
+    assert spans.bytes is not None
+    for text in ("", "plain words\n\n and more", "é́ 😀😀 ＡＢ\x85ß", "<|endoftext|>", "\x00﻿￿" + "z" * 5000):
+        assert spans.by_bytes(text).tolist() == [list(x) for x in spans.tokenizer.encode(text, add_special_tokens=False).offsets], repr(text)
+    other = c.TokenSpans(_tokenizer_assets.path("word_bpe_49k.json"))
+    texts = ["Some words, été", "  a\n\nb "]
+    assert [x.tolist() for x in other.of(texts)] == [[list(y) for y in other.tokenizer.encode(t, add_special_tokens=False).offsets] for t in texts]
+    added = Tokenizer.from_file(PATH)
+    added.add_tokens(["été"])  # of three characters and five bytes
+    assert c.token_bytes(added) is None
+    spans.bytes = spans.bytes + 1  # what does not add up is encoded with offsets
+    assert spans.by_bytes("some text") is None and [x.tolist() for x in spans.of(["some text"])] == [[[0, 4], [4, 9]]]
