@@ -2,6 +2,7 @@ import itertools
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -275,3 +276,41 @@ def test_pools_of_copied_lines_are_counted_without_naming_their_sets(spark):
     assert [tuple(r) for r in m.pool_sizes(df, 0.05, 0.1).orderBy("seg").collect()] == [(0, both, both), (1, 2**40 - 1, both)]
     (r,) = workloads.itemset_runs(spark, "copies", df, (0.2,), ("chernoff",))
     assert r[6] == r[7] == 0 and r[11] >= 2**40 - 1
+
+
+@pytest.mark.parametrize(("beta", "n"), [(2, 400), (3, 400), (4, 430), (5, 37), (12, 430)])
+def test_entries_are_counted_as_they_are_listed(spark, beta, n):
+    from tallystream.plans import workloads
+
+    rows = random_rows(n, 3)
+    # Bursts of copies, some of exactly beta in buffers that follow one another.
+    for q in range(0, n - 60, 60):
+        for k in range(beta + q // 60 % 3):
+            rows[q + 2 * k] = "defghij"[: 4 + q // 60 % 4]
+    df = baskets(spark, rows)
+    listed = m.batch_lossy_history(df, 0.2, 0.1, beta)
+    assert m.batch_lossy_most(df, 0.1, beta) == workloads.batch_counters(listed)
+
+
+def test_a_larger_entry_outlives_a_smaller_one_of_exactly_beta():
+    # ab enters with exactly beta in the first buffer and goes with exactly beta in the second, where abc enters.
+    buffers = [0] * 3 + [1] * 3 + [2] * 2
+    places = [np.arange(8), np.array([0, 1, 3, 4, 5])]
+    # a and b are in all baskets: a and ab enter and go; ac and abc enter in the second buffer.
+    assert m.entries_held(np.array(buffers), places, 3, 9, 8) == {0: 2, 1: 2}
+
+
+def test_an_entry_outlives_its_last_basket():
+    # Nine of each in the first buffer of three buckets: held after the second one too, and not after the third.
+    assert m.entries_held(np.zeros(9, int), [np.arange(9)], 3, 9, 8) == {0: 2, 1: 2}
+
+
+def test_most_entries_of_copies_of_a_long_basket_are_counted(spark):
+    from tallystream.plans import workloads
+
+    rows = [(i + 1, sorted(f"w{k:02}" for k in range(40)) if i < 30 else ["a", "b"] if i % 2 else ["a"]) for i in range(4000)]
+    df = spark.createDataFrame(rows, "seq long, items array<string>")
+    # All subsets of the copies enter in the first buffer of 1,000; a, b and ab are entries too.
+    assert m.batch_lossy_most(df, 0.02, 20) == 2**40 - 1 + 3
+    got = {r[1]: (r[7], r[8], r[11]) for r in workloads.itemset_runs(spark, "copies", df, (0.2,), ("batch_lossy",), buffer=1000)}
+    assert got == {"batch_lossy": (3, 3, 2**40 - 1 + 3)}
