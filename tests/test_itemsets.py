@@ -314,3 +314,26 @@ def test_most_entries_of_copies_of_a_long_basket_are_counted(spark):
     assert m.batch_lossy_most(df, 0.02, 20) == 2**40 - 1 + 3
     got = {r[1]: (r[7], r[8], r[11]) for r in workloads.itemset_runs(spark, "copies", df, (0.2,), ("batch_lossy",), buffer=1000)}
     assert got == {"batch_lossy": (3, 3, 2**40 - 1 + 3)}
+
+
+def test_sets_of_a_column_are_counted_by_their_rarest_items():
+    import pyarrow as pa
+
+    rng = random.Random(5)
+    rows = [sorted(rng.sample("abcdefghijklm", rng.randint(1, 7))) for _ in range(300)]
+    column = pa.table({"items": pa.array([["z"], *rows])}).slice(1)["items"]
+    names, found = m.maximal_sets(column, 18)
+    of = [frozenset(names[k] for k in m.places(x)) for x in found]
+    mined = [frozenset(x) for x, _ in m.mine_segment(column, 18)]
+    assert set(of) == {x for x in mined if not any(x < y for y in mined)} and len(of) > 20
+    assert m.family_size(found) == len(mined) == len(set(mined))
+    assert m.family_size([2**60 - 1, 2**62 - 4]) == 2 * (2**60 - 1) - (2**58 - 1)
+    assert m.family_size([]) == 0 and m.maximal_sets(column, 301) == ([], [])
+
+
+def test_what_a_segment_adds_is_counted_item_by_item():
+    import pyarrow as pa
+
+    t = pa.table({"x": pa.array([0] * 4, pa.int32()), "rest": pa.array([[1, 2], [], [2, 3], [1, 2, 3]], pa.list_(pa.int32())), "seg": [3, 3, 4, 9]})
+    # The item alone, with 1, 2 and both; then 3 and 23; then 13 and 123.
+    assert m._new_with_item(t).to_pydict() == {"seg": [3, 4, 9], "new": [4, 2, 2]}
