@@ -337,3 +337,37 @@ def test_what_a_segment_adds_is_counted_item_by_item():
     t = pa.table({"x": pa.array([0] * 4, pa.int32()), "rest": pa.array([[1, 2], [], [2, 3], [1, 2, 3]], pa.list_(pa.int32())), "seg": [3, 3, 4, 9]})
     # The item alone, with 1, 2 and both; then 3 and 23; then 13 and 123.
     assert m._new_with_item(t).to_pydict() == {"seg": [3, 4, 9], "new": [4, 2, 2]}
+
+
+def test_items_of_many_buffers_are_followed_together():
+    import pyarrow as pa
+
+    rng = np.random.default_rng(3)
+    counts = rng.integers(0, 6, (1500, 200)) * (rng.random((1500, 200)) < 0.1)
+    lists = [[{"b": b, "cnt": int(row[b])} for b in np.flatnonzero(row)] for row in counts]
+    t = pa.record_batch([pa.array([f"i{k:04}" for k in range(1500)]), pa.array(lists, pa.list_(pa.struct([("b", pa.int64()), ("cnt", pa.int64())])))], ["item", "by"])
+    import time
+
+    began = time.process_time()
+    (got,) = m._may_live(4, 200, 199)(iter([t]))
+    assert time.process_time() - began < 2
+    want = [(f"i{k:04}", int(row.sum()), a, z) for k, row in enumerate(counts) for a, z in m._spans(m._alive(row[None, :], 4, 0, 200)[1][0])]
+    assert list(zip(*(c.to_pylist() for c in got.columns), strict=True)) == want
+
+
+def test_what_is_dealt_by_item_is_a_row_of_each_item_and_batch():
+    import pyarrow as pa
+
+    t = pa.record_batch([pa.array([0, 0, 1], pa.int64()), pa.array([["a", "b", "c"], ["b", "c", "z"], ["a", "c"]])], ["b", "items"])
+    (got,) = m._dealt_by_item(["c", "b", "a"], [(0, 0, 2), (1, 0, 2), (2, 0, 1)], 1)(iter([t]))
+    assert got.to_pylist() == [{"x": 0, "b": [0, 0, 1], "size": [2, 1, 0], "rest": [1, 2, 1]}, {"x": 1, "b": [0, 0], "size": [1, 0], "rest": [2]}, {"x": 2, "b": [0], "size": [0], "rest": []}]
+
+
+def test_baskets_of_frequent_items_come_last_without_a_join(spark, monkeypatch):
+    from tallystream.sources import arrivals
+
+    df = baskets(spark, ["ab", "xa", "abc", "c", "ab", "y"])
+    monkeypatch.delattr(type(df), "join")
+    got = [r.tid for r in arrivals.reorder(df, "FL", 0.5).orderBy("seq").collect()]
+    assert got == ["1", "3", "5", "0", "2", "4"]
+    assert [r.tid for r in arrivals.reorder(df, "FF", 0.9).orderBy("seq").collect()] == [str(k) for k in range(6)]
